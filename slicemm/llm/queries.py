@@ -7,6 +7,7 @@ from importlib import import_module
 NAMES = {
     "op2_decontaminate": "decontaminate",
     "op4_best_fit_packing": "packing",
+    "op8_minhash_dedup": "minhash",
 }
 
 
