@@ -5,6 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 NAMES = {
+    "op1_quality_rules": "quality",
     "op2_decontaminate": "decontaminate",
     "op4_best_fit_packing": "packing",
     "op8_minhash_dedup": "minhash",
