@@ -8,7 +8,9 @@ NAMES = {
     "op1_quality_rules": "quality",
     "op2_decontaminate": "decontaminate",
     "op4_best_fit_packing": "packing",
+    "op7_secret_scan": "secrets",
     "op8_minhash_dedup": "minhash",
+    "op10_pii": "pii",
 }
 
 
