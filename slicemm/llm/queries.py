@@ -7,6 +7,7 @@ from importlib import import_module
 NAMES = {
     "op1_quality_rules": "quality",
     "op2_decontaminate": "decontaminate",
+    "op3_substring_dedup": "substring",
     "op4_best_fit_packing": "packing",
     "op7_secret_scan": "secrets",
     "op8_minhash_dedup": "minhash",
