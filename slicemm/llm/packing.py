@@ -17,6 +17,7 @@ empty table gives no rows; every piece has 1..capacity tokens.
 
 from __future__ import annotations
 
+import os
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
@@ -28,13 +29,14 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE_WORDS, Words, documents, materialise, slices, small
+from .common import SPACE_WORDS, Words, documents, materialise, ranges, slices, small
 
 CAPACITY = 2048
 GROUPS = (24, 48, 96)
 WASTE = (0.005, 0.02, 1.0)
 LARGE = 8  # lengths above capacity / LARGE count as large
-CACHE_WORDS = 400_000
+CACHE_WORDS = 2_500_000
+SEPARATOR, WORDS_IN_CALL = "<|endoftext|>", 20_000
 
 
 # ---------------------------------------------------------------- tokens
@@ -46,7 +48,9 @@ class ChunkTokens:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # Spark's tasks are the parallelism
         self.tokenizer = Tokenizer.from_file(path)
+        self.mark = self.tokenizer.token_to_id(SEPARATOR)
         self.clear()
 
     def clear(self) -> None:
@@ -59,6 +63,28 @@ class ChunkTokens:
             cls.held[path] = cls(path)
         return cls.held[path]
 
+    def encode(self, words: Words, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and their number for each of these words: many words a call, with a special token between them."""
+        mark = np.frombuffer(SEPARATOR.encode(), np.uint8)
+        ids, sizes = [], []
+        for k in range(0, len(which), WORDS_IN_CALL):
+            part = which[k : k + WORDS_IN_CALL]
+            size = words.end[part] - words.start[part]
+            ends = np.cumsum(size + len(mark))
+            text = np.empty(int(ends[-1]), np.uint8)
+            text[ranges(ends - size - len(mark), size)] = words.data[ranges(words.start[part], size)]
+            text[ranges(ends - len(mark), np.full(len(part), len(mark)))] = np.tile(mark, len(part))
+            got = np.array(self.tokenizer.encode_batch_fast([text.tobytes().decode()], add_special_tokens=False)[0].ids, np.uint32)
+            bounds = np.flatnonzero(got == self.mark)
+            if len(bounds) == len(part):
+                ids.append(got[got != self.mark])
+                sizes.append(np.diff(bounds, prepend=-1) - 1)
+            else:  # a text holds the separator itself
+                found = [e.ids for e in self.tokenizer.encode_batch_fast([words.word(i).decode() for i in part], add_special_tokens=False)]
+                ids.append(np.array([x for f in found for x in f], np.uint32))
+                sizes.append(np.array([len(f) for f in found], np.int64))
+        return np.concatenate(ids), np.concatenate(sizes)
+
     def ids(self, words: Words) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all words of a batch, on end, and how many each word has."""
         unique, where, inverse = np.unique(words.hash, return_index=True, return_inverse=True)
@@ -69,17 +95,13 @@ class ChunkTokens:
         known = self.keys[slot] == unique if len(self.keys) else np.zeros(len(unique), bool)
         new = np.flatnonzero(~known)
         if len(new):
-            found = [e.ids for e in self.tokenizer.encode_batch_fast([words.word(i).decode() for i in where[new]], add_special_tokens=False)]
-            size = np.fromiter(map(len, found), np.int64, len(found))
-            total = int(size.sum())
-            if self.used + total > len(self.pool):
-                self.pool = np.concatenate([self.pool[: self.used], np.zeros(self.used + 2 * total, np.uint32)])
-            self.pool[self.used : self.used + total] = np.fromiter((x for f in found for x in f), np.uint32, total)
-            keys, at = np.concatenate([self.keys, unique[new]]), np.concatenate([self.at, self.used + np.cumsum(size) - size])
-            size = np.concatenate([self.size, size])
-            self.used += total
-            order = np.argsort(keys)
-            self.keys, self.at, self.size = keys[order], at[order], size[order]
+            ids, size = self.encode(words, where[new])
+            if self.used + len(ids) > len(self.pool):
+                self.pool = np.concatenate([self.pool[: self.used], np.zeros(self.used + 2 * len(ids), np.uint32)])
+            self.pool[self.used : self.used + len(ids)] = ids
+            place = np.searchsorted(self.keys, unique[new])
+            self.keys, self.at, self.size = (np.insert(x, place, y) for x, y in ((self.keys, unique[new]), (self.at, self.used + np.cumsum(size) - size), (self.size, size)))
+            self.used += len(ids)
             slot = np.searchsorted(self.keys, unique)
         at, size = self.at[slot][inverse], self.size[slot][inverse]
         begin = np.cumsum(size) - size
