@@ -11,6 +11,7 @@ NAMES = {
     "op4_best_fit_packing": "packing",
     "op7_secret_scan": "secrets",
     "op8_minhash_dedup": "minhash",
+    "op9_toxicity": "toxicity",
     "op10_pii": "pii",
 }
 
