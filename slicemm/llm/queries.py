@@ -9,6 +9,7 @@ NAMES = {
     "op2_decontaminate": "decontaminate",
     "op3_substring_dedup": "substring",
     "op4_best_fit_packing": "packing",
+    "op5_lm_scoring": "language_model",
     "op7_secret_scan": "secrets",
     "op8_minhash_dedup": "minhash",
     "op9_toxicity": "toxicity",
