@@ -10,6 +10,7 @@ NAMES = {
     "op3_substring_dedup": "substring",
     "op4_best_fit_packing": "packing",
     "op5_lm_scoring": "language_model",
+    "op6_line_dedup": "line_dedup",
     "op7_secret_scan": "secrets",
     "op8_minhash_dedup": "minhash",
     "op9_toxicity": "toxicity",
