@@ -2,10 +2,10 @@
 
 1. Each document's distinct shingles give `hashes` minima of multiply-add hashes, and a 128-bit fingerprint of the set.
 2. Documents with equal sets form a class; only its smallest id goes on.
-3. Minima are banded into buckets.  Pairs inside a bucket are never all listed: in each round every bucket names pivots,
-   and only (pivot, member) pairs from different components are compared.  Buckets whose members already share a component
-   leave.  After the pivot rounds, pairs still open (other components, not yet compared) are compared one by one, so no link
-   between components is lost; in a group of copies next to nothing is open by then.
+3. Minima are banded into buckets.  Pairs inside a bucket are never all listed: each bucket compares its members with its
+   smallest one, and buckets whose members then share a component leave.  For members of the others, pairs from different
+   components are still open; those that share an item of their rare-item prefixes (an exact test, see rarity.py) are
+   compared one by one, so no link between components is lost.
 4. A pair must agree in enough of its signature, then is confirmed on the full sets.
 5. Components by alternating stars.
 
@@ -27,9 +27,9 @@ from pyspark.sql import types as T
 
 from .common import ODD, SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, release, signed, slices, small
 from .components import connected_components
+from .rarity import bin_counts, may_reach, prefixes
 
 HASHES, ROWS, SEED = 128, 4, 7
-PIVOTS = (1, 8)
 IDS_IN_BROADCAST = 500_000
 
 
@@ -152,32 +152,23 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     links = confirm(tested, nodes, docs, doc_id, text, k, percent, hashes)
     component = connected_components(links)
     release(spark)
-    open_rows = members.select("bucket", "node", "n")
-    for step in (*PIVOTS[1:], None):
-        component = materialise(component, "components")
-        labelled = open_rows.join(component, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        labelled = materialise(labelled, "labelled")
-        mixed = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("size")).where("low < high and size > 2")
-        mixed = materialise(mixed.select("bucket"), "mixed")
-        open_rows = materialise(labelled.join(small(mixed, IDS_IN_BROADCAST), "bucket", "left_semi"), "open")
-        if not open_rows.take(1):
-            break
-        if step:  # some pivots of each bucket, chosen by a hash
-            rank = F.xxhash64("node", F.lit(step))
-            chosen = open_rows.groupBy("bucket", F.pmod(rank, F.lit(step)).alias("salt")).agg(F.min(F.struct(rank.alias("r"), "node", "n", "component")).alias("p")).select("bucket", "p.node", "p.n", "p.component")
-        else:
-            chosen = open_rows
-        chosen = chosen.select("bucket", F.col("node").alias("other"), F.col("n").alias("m"), F.col("component").alias("theirs"))
-        found = open_rows.join(chosen, "bucket").where((F.col("component") != F.col("theirs")) & near)
-        if not step:
-            found = found.where("node < other")
-        pairs = found.select(F.least("node", "other").alias("u"), F.greatest("node", "other").alias("v")).distinct().join(tested, ["u", "v"], "left_anti")
-        pairs = materialise(pairs, "pairs")
-        more = confirm(pairs, nodes, docs, doc_id, text, k, percent, hashes)
-        links, tested = links.union(more), tested.union(pairs)
+    component = materialise(component, "components")
+    labelled = materialise(members.select("bucket", "node").join(component, "node", "left").withColumn("component", F.coalesce("component", "node")), "labelled")
+    mixed = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("size")).where("low < high and size > 2")
+    mixed = materialise(mixed.select("bucket"), "mixed")
+    rest = materialise(labelled.join(small(mixed, IDS_IN_BROADCAST), "bucket", "left_semi").select("node", "component").distinct(), "open")
+    if rest.take(1):
+        of = docs.select(F.col(doc_id).cast("long").alias("node"), F.col(text).alias("body")).join(small(rest.select("node"), IDS_IN_BROADCAST), "node", "left_semi")
+        sets = materialise(shingle_sets(of, "node", "body", k).dropDuplicates(["node"]), "open-sets")
+        entries = materialise(prefixes(sets, "node", "items", bin_counts(sets, "items"), percent).join(small(rest, IDS_IN_BROADCAST), "node"), "prefixes")
+        mixed = entries.groupBy("item").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("item")
+        entries = materialise(entries.join(small(materialise(mixed, "items"), IDS_IN_BROADCAST), "item", "left_semi"), "entries")
+        other = entries.select("item", F.col("node").alias("other"), F.col("n").alias("m"), F.col("at").alias("other_at"), F.col("component").alias("theirs"))
+        found = entries.join(other, "item").where((F.col("node") < F.col("other")) & (F.col("component") != F.col("theirs")) & may_reach("n", "m", "at", "other_at", percent))
+        pairs = found.select(F.col("node").alias("u"), F.col("other").alias("v")).distinct().join(tested, ["u", "v"], "left_anti")
+        links = links.union(confirm(materialise(pairs, "pairs"), nodes, docs, doc_id, text, k, percent, hashes))
         component = connected_components(links)
-        open_rows = open_rows.select("bucket", "node", "n")
-        release(spark)
+    release(spark)
     component = component.select(F.col("node").alias("class_id"), "component")
     of_doc = signed_docs.select("doc_id", *key).join(nodes.select(*key, F.col("node").alias("class_id")), key, "left").withColumn("class_id", F.coalesce("class_id", "doc_id"))
     out = of_doc.join(component, "class_id", "left")
