@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
+from . import products
 from .operators import relational
 from .sources.io import read_table
 
 
 def queries() -> dict:
-    out = {}
+    out = dict(products.QUERIES)
     for name, (f, _) in relational.CATALOGUE.items():
         out[name] = lambda spark, sf_dir, f=f: f(spark, lambda t: read_table(spark, sf_dir, t))
     return out
 
 
 def oracle_sql() -> dict[str, str]:
-    return {name: sql for name, (_, sql) in relational.CATALOGUE.items() if sql}
+    return products.SQL | {name: sql for name, (_, sql) in relational.CATALOGUE.items() if sql}
