@@ -1,8 +1,9 @@
 """Language-model scoring of whole documents.
 
-1. One scan writes, for each chunk of documents (bounded by bytes), its distinct words with their counts in training
-   documents, and each document as places in that list.  Word counts of the corpus are sums over chunks; every chunk gets
-   the counts of its own words back by a join, so no dictionary of the corpus is ever in one place.
+1. One scan writes, for each chunk of documents (bounded by bytes), its distinct words with their uses in training
+   documents, and each document as places in that list.  A word list goes in as many pieces as there are parts of the hash
+   range; each part adds up its words over all chunks and gives every piece the corpus counts back.  So no dictionary of the
+   corpus is ever in one place, and rows are pieces, not words.
 2. The most frequent words form the vocabulary of the recurrent model (see gru.py); all others are open classes, in which a
    word has its smoothed share of the class's corpus count.
 3. Training: every training document once.  A first part of the documents warms the model up, then the rest goes through it;
@@ -47,52 +48,100 @@ def open_class(words: Words) -> np.ndarray:
     return (mix(last * np.uint64(256) + before) % np.uint64(OPEN)).astype(np.int16)
 
 
-CHUNKS = T.StructType([T.StructField("chunk", T.LongType()), T.StructField("doc_id", T.LongType()), T.StructField("held_out", T.BooleanType()), T.StructField("places", T.ArrayType(T.IntegerType()))])
+ROWS = T.StructType([T.StructField("chunk", T.LongType()), T.StructField("part", T.IntegerType()), T.StructField("doc_id", T.LongType()), T.StructField("held_out", T.BooleanType()), T.StructField("places", T.ArrayType(T.IntegerType())), T.StructField("hash", T.ArrayType(T.LongType())), T.StructField("uses", T.ArrayType(T.LongType())), T.StructField("open", T.ArrayType(T.ShortType()))])
 
 
-def scan(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """Rows of two kinds: words of a chunk (places null; hash, uses, open class), and documents (places in that list)."""
-    schema = T.StructType([*CHUNKS.fields, T.StructField("hash", T.LongType()), T.StructField("uses", T.LongType()), T.StructField("open", T.ShortType())])
+def listed(values: np.ndarray, bounds: np.ndarray, kind: pa.DataType) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(values).cast(kind))
+
+
+def scan(docs: DataFrame, doc_id: str, text: str, parts: int) -> DataFrame:
+    """Rows of two kinds: pieces of a chunk's word list (part; hash, uses, open class), and documents (places in the list).
+
+    Words are in the order of their unsigned hash, so a part is a run of them; the end of a text is one of the words.
+    """
+    edges = np.arange(parts + 1, dtype=object) * (1 << 64) // parts
+    inner = np.array(edges[1:-1], np.uint64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, seq = TaskContext.get().partitionId(), 0
+        task, seq = TaskContext.get().partitionId(), 0
         for whole in batches:
             for batch in slices(whole, text, CHUNK):
-                chunk = (part << 24) | seq
+                chunk = (task << 24) | seq
                 seq += 1
                 words = Words(batch.column(1), SPACE_WORDS, lower=True)
-                unique, at, places = np.unique(words.hash, return_index=True, return_inverse=True)
-                keys = batch.column(0)
+                keys, k = batch.column(0), batch.num_rows
                 held = held_out(keys.to_pylist())
-                uses = np.bincount(places, np.repeat(~held, words.n), len(unique)).astype(np.int64)
-                unique, uses = np.append(unique, END_HASH), np.append(uses, (~held).sum())
-                chosen = words.start[at], words.end[at]
-                words.start, words.end = chosen
-                n, k = len(unique), batch.num_rows
-                nothing = lambda kind, m: pa.nulls(m, kind)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, chunk)), nothing(pa.int64(), n), nothing(pa.bool_(), n), nothing(pa.list_(pa.int32()), n), pa.array(signed(unique)), pa.array(uses), pa.array(np.append(open_class(words), np.int16(0)))], names=schema.fieldNames())
-                lists = pa.ListArray.from_arrays(pa.array(words.first.astype(np.int32)), pa.array(places.astype(np.int32)))
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(k, chunk)), keys, pa.array(held), lists, nothing(pa.int64(), k), nothing(pa.int64(), k), nothing(pa.int16(), k)], names=schema.fieldNames())
+                first = words.first + np.arange(k + 1)
+                hashes, opened = np.insert(words.hash, words.first[1:], END_HASH), np.insert(open_class(words), words.first[1:], 0)
+                unique, at, places = np.unique(hashes, return_index=True, return_inverse=True)
+                uses = np.bincount(places, np.repeat(~held, np.diff(first)), len(unique)).astype(np.int64)
+                bounds = np.concatenate([[0], np.searchsorted(unique, inner), [len(unique)]])
+                none = lambda kind, n: pa.nulls(n, kind)
+                lists = [listed(signed(unique), bounds, pa.int64()), listed(uses, bounds, pa.int64()), listed(opened[at], bounds, pa.int16())]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(parts, chunk)), pa.array(np.arange(parts, dtype=np.int32)), none(pa.int64(), parts), none(pa.bool_(), parts), none(pa.list_(pa.int32()), parts), *lists], names=ROWS.fieldNames())
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(k, chunk)), pa.array(np.full(k, parts, np.int32)), keys, pa.array(held), listed(places, first, pa.int32()), none(pa.list_(pa.int64()), k), none(pa.list_(pa.int64()), k), none(pa.list_(pa.int16()), k)], names=ROWS.fieldNames())
+
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), text).mapInArrow(run, ROWS)
+
+
+def added_up(pieces: DataFrame) -> DataFrame:
+    """Pieces with `uses` of the whole corpus; and for each part two rows without a chunk: its most frequent words (part
+    as it is), and tokens and words of each open class (part negative)."""
+    pieces = pieces.select("chunk", "part", "hash", "uses", "open")
+    names, schema = pieces.columns, pieces.schema
+
+    def solve(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        t = pa.Table.from_batches(held).combine_chunks()
+        lists = [t.column(c).chunk(0) for c in ("hash", "uses", "open")]
+        bounds = lists[0].offsets.to_numpy() - lists[0].offsets.to_numpy()[0]
+        h, c, o = (x.flatten().to_numpy() for x in lists)
+        unique, at, place = np.unique(h, return_index=True, return_inverse=True)
+        total = np.bincount(place, c, len(unique)).astype(np.int64)
+        yield pa.RecordBatch.from_arrays([t.column("chunk").chunk(0), t.column("part").chunk(0), lists[0], listed(total[place], bounds, pa.int64()), lists[2]], names=names)
+        part = t.column("part")[0].as_py()
+        opened, seen = o[at], total > 0
+        top = np.lexsort((unique, -total))[: WORDS + 1]
+        sums = np.concatenate([np.bincount(opened, total, OPEN), np.bincount(opened[seen], minlength=OPEN)]).astype(np.int64)
+        for number, (x, y, z) in ((part, (unique[top], total[top], opened[top])), (-1 - part, (sums, sums, np.zeros(2 * OPEN, np.int16)))):
+            one = np.array([0, len(x)])
+            yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.array([number], pa.int32()), listed(x, one, pa.int64()), listed(y, one, pa.int64()), listed(z, one, pa.int16())], names=names)
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), text).mapInArrow(run, schema)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1)
+                if held and held[-1].column(1)[0] != row.column(1)[0]:
+                    yield from solve(held)
+                    held = []
+                held.append(row)
+        if held:
+            yield from solve(held)
+
+    return pieces.repartition("part").sortWithinPartitions("part").mapInArrow(run, schema)
 
 
 class Lexicon:
     """Vocabulary by hash, corpus totals, and totals of the open classes."""
 
-    def __init__(self, counts: DataFrame):
-        total = counts.agg(F.sum("c"), F.count(F.lit(1)), F.max(F.when(F.col("hash") == int(signed(END_HASH)[0]), F.col("c")))).first()
-        self.tokens, self.distinct = int(total[0] or 0), int(total[1] or 0)
-        top = counts.where(F.col("hash") != int(signed(END_HASH)[0])).orderBy(F.desc("c"), "hash").limit(WORDS - 1).collect()
-        hashes = np.array([int(signed(END_HASH)[0])] + [r.hash for r in top], np.int64)
-        uses = np.zeros(WORDS)
-        uses[: len(hashes)] = [total[2] or 0] + [r.c for r in top]
+    def __init__(self, summed: DataFrame):
+        end = int(signed(END_HASH)[0])
+        own = summed.where("chunk is null")
+        words = own.where("part >= 0").select(F.explode(F.arrays_zip("hash", "uses", "open")).alias("w")).select("w.*").where("uses > 0")
+        ends = words.where(F.col("hash") == end).select("uses").first()
+        ends = ends.uses if ends else 0
+        top = words.where(F.col("hash") != end).orderBy(F.desc("uses"), "hash").limit(WORDS - 1).collect()
         self.count = np.zeros((2, OPEN))
-        for r in counts.groupBy("open").agg(F.sum("c").alias("c"), F.count(F.lit(1)).alias("v")).collect():
-            self.count[:, r.open] = r.c, r.v
+        for i, n in own.where("part < 0").select(F.posexplode("uses").alias("i", "n")).groupBy("i").agg(F.sum("n")).collect():
+            self.count[i // OPEN, i % OPEN] = n
+        self.tokens, self.distinct = (int(x) for x in self.count.sum(1))
+        hashes = np.array([end] + [r.hash for r in top], np.int64)
+        uses = np.zeros(WORDS)
+        uses[: len(hashes)] = [ends] + [r.uses for r in top]
         for r in top:
-            self.count[:, r.open] -= r.c, 1
-        self.count[:, 0] -= total[2] or 0, bool(total[2])
+            self.count[:, r.open] -= r.uses, 1
+        self.count[:, 0] -= ends, bool(ends)
         self.order = np.argsort(hashes)
         self.hashes = hashes[self.order]
         self.share = np.log(self.count[0] + self.count[1] + 1)  # one more for words never seen
@@ -165,29 +214,23 @@ SCORES = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("hel
 
 
 def score_chunks(rows: DataFrame, lexicon: Lexicon, weights: dict) -> DataFrame:
-    """rows: documents and word lists, whole chunks in a task, each chunk's word list first and by hash."""
+    """rows: documents and word lists, whole chunks in a task, each chunk's pieces first and in order."""
     shared = rows.sparkSession.sparkContext.broadcast((lexicon, weights))
 
-    def solve(lexicon: Lexicon, p: dict, listed: pa.Table, docs: pa.Table) -> pa.RecordBatch:
-        h, c, opened = (listed.column(n).to_numpy() for n in ("hash", "c", "open"))
-        # places follow the order of unsigned hashes; the end comes last
-        end = int(signed(END_HASH)[0])
-        own = h != end
-        rank = np.argsort(h[own].view(np.uint64))
-        h, c, opened = np.append(h[own][rank], end), np.append(c[own][rank], c[~own]), np.append(opened[own][rank], 0)
+    def solve(lexicon: Lexicon, p: dict, pieces: pa.Table, docs: pa.Table) -> pa.RecordBatch:
+        h, c, opened = (np.concatenate([x.flatten().to_numpy() for x in pieces.column(n).chunks]) for n in ("hash", "uses", "open"))
         token = lexicon.tokens_of(h, opened)
         base = np.log10((c + 1) / (lexicon.tokens + lexicon.distinct + 1))
         rare = np.where(token >= WORDS, np.log(c + 1) - lexicon.share[opened], 0.0)
-        lists = docs.column("places").combine_chunks()
-        lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
+        lists = docs.column("places").chunk(0)
         size = np.diff(lists.offsets.to_numpy())
         first = np.concatenate([[0], np.cumsum(size)])
-        place, first = np.insert(lists.flatten().to_numpy(), first[1:], len(h) - 1), first + np.arange(len(first))
-        doc = np.repeat(np.arange(len(size)), size + 1)
+        place = lists.flatten().to_numpy()
+        doc = np.repeat(np.arange(len(size)), size)
         total = lambda x: np.bincount(doc, x[place], len(size))
         score = (log_probabilities(p, Run(token[place], first)) + total(rare)) / LOG10
         n = len(size)
-        return pa.RecordBatch.from_arrays([docs.column("doc_id").combine_chunks(), docs.column("held_out").combine_chunks(), pa.array(size + 1, pa.int64()), pa.array(total((c > 0).astype(float)).astype(np.int64)), pa.array(np.full(n, lexicon.tokens)), pa.array(total(base)), pa.array(score)], names=SCORES.fieldNames())
+        return pa.RecordBatch.from_arrays([docs.column("doc_id").chunk(0), docs.column("held_out").chunk(0), pa.array(size, pa.int64()), pa.array(total((c > 0).astype(float)).astype(np.int64)), pa.array(np.full(n, lexicon.tokens)), pa.array(total(base)), pa.array(score)], names=SCORES.fieldNames())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lexicon, p = shared.value
@@ -200,7 +243,7 @@ def score_chunks(rows: DataFrame, lexicon: Lexicon, weights: dict) -> DataFrame:
                 is_doc = pa.compute.is_valid(table.column("places"))
                 docs = table.filter(is_doc)
                 if docs.num_rows:
-                    yield solve(lexicon, p, table.filter(pa.compute.invert(is_doc)).combine_chunks(), docs.combine_chunks())
+                    yield solve(lexicon, p, table.filter(pa.compute.invert(is_doc)), docs.combine_chunks())
                 held.clear()
 
         for batch in batches:
@@ -222,15 +265,16 @@ def score_chunks(rows: DataFrame, lexicon: Lexicon, weights: dict) -> DataFrame:
 
 def score_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     spark = docs.sparkSession
-    seen = materialise(scan(docs, doc_id, text), "chunks")
-    words = seen.where("places is null").select("chunk", "hash", "uses", "open")
-    counts = materialise(words.groupBy("hash").agg(F.sum("uses").alias("c"), F.max("open").alias("open")).where("c > 0"), "counts")
+    parts = 1 << min(12, (int(spark.conf.get("spark.sql.shuffle.partitions")) - 1).bit_length())
+    seen = materialise(scan(docs, doc_id, text, parts), "chunks")
+    summed = materialise(added_up(seen.where("places is null")), "summed")
     release(spark)
-    lexicon = Lexicon(counts)
+    lexicon = Lexicon(summed)
     weights = train(docs, lexicon, doc_id, text)
-    known = words.join(counts.select("hash", "c"), "hash", "left").select("chunk", F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("boolean").alias("held_out"), F.lit(None).cast("array<int>").alias("places"), "hash", F.coalesce("c", F.lit(0)).alias("c"), "open")
-    rows = seen.where("places is not null").select("chunk", "doc_id", "held_out", "places", "hash", F.lit(0).cast("long").alias("c"), "open").unionByName(known)
-    return score_chunks(rows.repartition("chunk").sortWithinPartitions("chunk"), lexicon, weights)
+    of_docs = seen.where("places is not null").select("chunk", "part", "doc_id", "held_out", "places", "hash", "uses", "open")
+    of_words = summed.where("chunk is not null").select("chunk", "part", F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("boolean").alias("held_out"), F.lit(None).cast("array<int>").alias("places"), "hash", "uses", "open")
+    rows = of_docs.unionByName(of_words)
+    return score_chunks(rows.repartition("chunk").sortWithinPartitions("chunk", "part"), lexicon, weights)
 
 
 def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
