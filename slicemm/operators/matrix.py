@@ -17,7 +17,7 @@ class RelMatrix:
     n_cols: int | None = None
 
     @staticmethod
-    def of(df: DataFrame, row: Column | str, col: Column | str, value: Column | str = F.lit(1.0), dims: tuple[int, int] | None = None) -> RelMatrix:
+    def of(df: DataFrame, row: Column | str, col: Column | str, value: Column | str = "1.0d", dims: tuple[int, int] | None = None) -> RelMatrix:
         """Build from any table: cells that occur twice are summed; rows with a null index have no cell."""
         expr = lambda e: F.expr(e) if isinstance(e, str) else e
         cells = df.select(expr(row).cast("long").alias("row"), expr(col).cast("long").alias("col"), expr(value).alias("v"))

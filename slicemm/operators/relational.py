@@ -143,15 +143,20 @@ add("O52_unpivot", "select s_suppkey, 'nation' as what, cast(s_nationkey as doub
 add("O53_having", "select l_partkey, sum(l_quantity) as q from lineitem group by 1 having sum(l_quantity) > 900")(lambda s, t: t("lineitem").groupBy("l_partkey").agg(F.sum("l_quantity").alias("q")).where("q > 900"))
 
 # ---------------------------------------------------------------- windows
-_OC = W.partitionBy("o_custkey").orderBy("o_orderkey")
+
+
+def _oc():
+    return W.partitionBy("o_custkey").orderBy("o_orderkey")
+
+
 _ow = "over (partition by o_custkey order by o_orderkey"
-add("O60_ranks", f"select o_orderkey, row_number() {_ow}) as rn, rank() over (partition by o_custkey order by o_orderpriority) as rk, dense_rank() over (partition by o_custkey order by o_orderpriority) as dr from orders")(lambda s, t: t("orders").select("o_orderkey", F.row_number().over(_OC).alias("rn"), F.rank().over(W.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("rk"), F.dense_rank().over(W.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr")))
-add("O61_distribution_ranks", f"select o_orderkey, ntile(4) {_ow}) as quarter, round(percent_rank() {_ow}), 6) as pr, round(cume_dist() {_ow}), 6) as cd from orders")(lambda s, t: t("orders").select("o_orderkey", F.ntile(4).over(_OC).alias("quarter"), F.round(F.percent_rank().over(_OC), 6).alias("pr"), F.round(F.cume_dist().over(_OC), 6).alias("cd")))
-add("O62_lag_lead", f"select o_orderkey, lag(o_orderkey) {_ow}) as before, lead(o_orderkey, 2, -1) {_ow}) as after from orders")(lambda s, t: t("orders").select("o_orderkey", F.lag("o_orderkey").over(_OC).alias("before"), F.lead("o_orderkey", 2, -1).over(_OC).alias("after")))
+add("O60_ranks", f"select o_orderkey, row_number() {_ow}) as rn, rank() over (partition by o_custkey order by o_orderpriority) as rk, dense_rank() over (partition by o_custkey order by o_orderpriority) as dr from orders")(lambda s, t: t("orders").select("o_orderkey", F.row_number().over(_oc()).alias("rn"), F.rank().over(W.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("rk"), F.dense_rank().over(W.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr")))
+add("O61_distribution_ranks", f"select o_orderkey, ntile(4) {_ow}) as quarter, round(percent_rank() {_ow}), 6) as pr, round(cume_dist() {_ow}), 6) as cd from orders")(lambda s, t: t("orders").select("o_orderkey", F.ntile(4).over(_oc()).alias("quarter"), F.round(F.percent_rank().over(_oc()), 6).alias("pr"), F.round(F.cume_dist().over(_oc()), 6).alias("cd")))
+add("O62_lag_lead", f"select o_orderkey, lag(o_orderkey) {_ow}) as before, lead(o_orderkey, 2, -1) {_ow}) as after from orders")(lambda s, t: t("orders").select("o_orderkey", F.lag("o_orderkey").over(_oc()).alias("before"), F.lead("o_orderkey", 2, -1).over(_oc()).alias("after")))
 _full = "rows between unbounded preceding and unbounded following)"
-add("O63_first_last_nth", f"select o_orderkey, first_value(o_orderkey) {_ow} {_full} as f, last_value(o_orderkey) {_ow} {_full} as l, nth_value(o_orderkey, 2) {_ow} {_full} as n from orders")(lambda s, t: (lambda w: t("orders").select("o_orderkey", F.first("o_orderkey").over(w).alias("f"), F.last("o_orderkey").over(w).alias("l"), F.nth_value("o_orderkey", 2).over(w).alias("n")))(_OC.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)))
+add("O63_first_last_nth", f"select o_orderkey, first_value(o_orderkey) {_ow} {_full} as f, last_value(o_orderkey) {_ow} {_full} as l, nth_value(o_orderkey, 2) {_ow} {_full} as n from orders")(lambda s, t: (lambda w: t("orders").select("o_orderkey", F.first("o_orderkey").over(w).alias("f"), F.last("o_orderkey").over(w).alias("l"), F.nth_value("o_orderkey", 2).over(w).alias("n")))(_oc().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)))
 add("O64_running_sum", "select l_orderkey, l_linenumber, l_partkey, sum(l_quantity) over (partition by l_orderkey order by l_linenumber, l_partkey, l_suppkey, l_quantity rows unbounded preceding) as run from lineitem")(lambda s, t: t("lineitem").select("l_orderkey", "l_linenumber", "l_partkey", F.sum("l_quantity").over(W.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity").rowsBetween(W.unboundedPreceding, 0)).alias("run")))
-add("O65_moving_average", f"select o_orderkey, round(avg(o_custkey * 1.0 + o_orderkey) {_ow} rows between 2 preceding and 2 following), 6) as m from orders")(lambda s, t: t("orders").select("o_orderkey", F.round(F.avg(C("o_custkey").cast("double") + C("o_orderkey")).over(_OC.rowsBetween(-2, 2)), 6).alias("m")))
+add("O65_moving_average", f"select o_orderkey, round(avg(o_custkey * 1.0 + o_orderkey) {_ow} rows between 2 preceding and 2 following), 6) as m from orders")(lambda s, t: t("orders").select("o_orderkey", F.round(F.avg(C("o_custkey").cast("double") + C("o_orderkey")).over(_oc().rowsBetween(-2, 2)), 6).alias("m")))
 add("O66_range_frame", "select event_id, count(*) over (partition by user_id order by cast(floor(epoch(ts)) as bigint) range between 3600 preceding and current row) as last_hour from events")(lambda s, t: t("events").select("event_id", F.count(F.lit(1)).over(W.partitionBy("user_id").orderBy(F.unix_seconds(C("ts").cast("timestamp"))).rangeBetween(-3600, 0)).alias("last_hour")))
 
 # ---------------------------------------------------------------- order, top-k, set operations
