@@ -227,10 +227,10 @@ def with_spans(docs: DataFrame, found: DataFrame, doc_id: str) -> DataFrame:
 
 
 def cut(docs: DataFrame, found: DataFrame, doc_id: str, text: str, digest: bool) -> DataFrame:
-    """docs with `text` replaced by its kept words (or, with digest, dropped) and n_words, n_removed, kept_sha256 added."""
+    """docs with `text` replaced by its kept words (or, with digest, dropped) and __n_words, __n_removed, __kept_sha256 added."""
     df = with_spans(docs, found, doc_id)
     fields = [f for f in docs.schema.fields if not (digest and f.name == text)]
-    schema = T.StructType([*fields, T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType())])
+    schema = T.StructType([*fields, T.StructField("__n_words", T.LongType()), T.StructField("__n_removed", T.LongType()), T.StructField("__kept_sha256", T.StringType())])
     names = [f.name for f in docs.schema.fields]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -268,4 +268,4 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
 
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir, "doc_id", "text")
-    return cut(docs, repeats(docs), "doc_id", "text", digest=True)
+    return cut(docs, repeats(docs), "doc_id", "text", digest=True).select("doc_id", *[F.col(f"__{c}").alias(c) for c in ("n_words", "n_removed", "kept_sha256")])

@@ -1,0 +1,183 @@
+"""Operators against brute force on a corpus with nulls, empty and long texts, ties, repeats and clashing column names."""
+
+import hashlib
+import re
+import zlib
+from collections import Counter
+
+import numpy as np
+import pytest
+from tokenizers import Tokenizer
+
+from slicemm.llm import decontaminate, line_dedup, minhash, packing, quality, substring
+from slicemm.llm.components import connected_components
+
+SPACE = re.compile(r"[^\x20\x09-\x0D]+")
+ALNUM = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+LOW = str.maketrans({chr(i): chr(i + 32) for i in range(65, 91)})
+
+
+def union_find(edges, nodes):
+    up = {n: n for n in nodes}
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a, b in edges:
+        a, b = find(a), find(b)
+        up[max(a, b)] = min(a, b)
+    return {n: find(n) for n in nodes}
+
+
+def test_quality_counts(docs, texts):
+    got = {r.doc_id: r for r in quality.judge(docs).collect()}
+    assert set(got) == set(texts)
+    for i, t in texts.items():
+        w = SPACE.findall(t or "")
+        runs = Counter(tuple(w[j : j + 5]) for j in range(len(w) - 4))
+        covered = {k for j in range(len(w) - 4) if runs[tuple(w[j : j + 5])] > 1 for k in range(j, j + 5)}
+        lines = [x for x in (t or "").split("\n") if SPACE.search(x)]
+        r = got[i]
+        assert (r["__n_words"], r["__word_chars"], r["__n_dup_lines"], r["__n_repeat_words"]) == (len(w), sum(map(len, w)), len(lines) - len(set(lines)), len(covered)), i
+        assert r["__base_failed"] == (len(w) < 10 or 100 * len(covered) > 20 * len(w))
+
+
+def test_frequent_lines(spark, docs):
+    rows = [(i, "Menu | Home\n" + f"own {'abcdefgh'[i % 8]}{'klmnopq'[i % 7]} words here and there more\n" * (i % 2)) for i in range(40)]
+    small = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "'h' as source", "0 as n_words")
+    kept = {r.doc_id: r for r in quality.judge(small, left=0.5).collect()}
+    assert all(r["__removed_words"] == 3 for r in kept.values())
+    cut = {r.doc_id: r.text for r in quality.remove_frequent_lines(small).collect()}
+    assert "Menu" not in cut[3] and cut[3].startswith("own dn")
+    assert quality.accept(docs.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("block", [1 << 20, 300])
+def test_decontaminate(spark, docs, texts, block):
+    items = [(1, " ".join(texts[97].replace("\n", " ").split(" ")[30:60])), (10, "Two words"), (2, None), (3, "--- !!"), (4, texts[0]), (5, texts[0]), (6, "one")]
+    bench = spark.createDataFrame(items, "item_id int, text string")
+    got = {r.doc_id: r for r in decontaminate.find_matches(docs, bench, block_chars=block).withColumn("hit", decontaminate.hit_words()).collect()}
+    windows = {}
+    for k, t in items:
+        w = ALNUM.findall((t or "").translate(LOW))
+        n = min(10, len(w))
+        for j in range(len(w) - n + 1 if n else 0):
+            windows.setdefault(tuple(w[j : j + n]), set()).add(str(k))
+    for i, t in texts.items():
+        w = ALNUM.findall((t or "").translate(LOW))
+        hit, ids = set(), set()
+        for n in {len(x) for x in windows}:
+            for j in range(len(w) - n + 1):
+                if tuple(w[j : j + n]) in windows:
+                    hit |= set(range(j, j + n))
+                    ids |= windows[tuple(w[j : j + n])]
+        r = got[i]
+        assert (r["__n_words"], r.hit, {m.item_id for m in r["__matches"]}) == (len(w), len(hit), ids), i
+    assert max(m.length for m in got[97]["__matches"]) == 30
+    assert decontaminate.decontaminate(docs, bench).columns == docs.columns
+    assert decontaminate.decontaminate(docs, bench.limit(0)).count() == len(texts)
+    assert decontaminate.decontaminate(docs.limit(0), bench).count() == 0
+
+
+@pytest.mark.parametrize("suffixes", [200_000, 200])
+def test_substring(docs, texts, suffixes):
+    found = substring.repeats(docs, suffixes=suffixes)
+    got = {r.doc_id: r for r in substring.cut(docs.select("doc_id", "text"), found, "doc_id", "text", True).collect()}
+    words = {i: SPACE.findall(t or "") for i, t in texts.items()}
+    least = {}
+    for i in sorted(words):
+        for j in range(len(words[i]) - 49):
+            least.setdefault(tuple(words[i][j : j + 50]), i)
+    for i, w in words.items():
+        gone = {k for j in range(len(w) - 49) if least[tuple(w[j : j + 50])] < i for k in range(j, j + 50)}
+        kept = " ".join(x for k, x in enumerate(w) if k not in gone)
+        assert (got[i]["__n_words"], got[i]["__n_removed"], got[i]["__kept_sha256"]) == (len(w), len(gone), hashlib.sha256(kept.encode()).hexdigest()), i
+    assert sum(r["__n_removed"] for r in got.values()) > 1000
+    assert substring.remove_repeats(docs.limit(0)).count() == 0
+    assert substring.remove_repeats(docs).columns == docs.columns
+
+
+@pytest.mark.parametrize("k", [2, 5])
+def test_minhash(docs, texts, k):
+    got = {r.doc_id: r for r in minhash.near_duplicates(docs, k=k).collect()}
+    sets = {}
+    for i, t in texts.items():
+        w = SPACE.findall((t or "").translate(LOW))
+        sets[i] = {tuple(w[j : j + k]) for j in range(len(w) - k + 1)} if len(w) >= k else {tuple(w)} if w else set()
+    ids = sorted(sets)
+    links = [(a, b) for a in ids for b in ids if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])]
+    want = union_find(links, ids)
+    assert {i: (got[i].n_shingles, got[i].component_id) for i in ids} == {i: (len(sets[i]), want[i]) for i in ids}
+    if k == 5:
+        kept = minhash.near_dedup(docs)
+        assert kept.columns == docs.columns and sorted(r.doc_id for r in kept.collect()) == [i for i in ids if want[i] == i]
+        assert minhash.near_dedup(docs.limit(0)).count() == 0
+
+
+def test_components(spark):
+    rng = np.random.default_rng(0)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (220, 2)) if a != b] + [(i, i + 1) for i in range(1000, 1060)]
+    nodes = {x for e in edges for x in e}
+    got = {r.node: r.component for r in connected_components(spark.createDataFrame(edges, "u long, v long")).collect()}
+    assert got == union_find(edges, nodes)
+    assert connected_components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_lines(docs, texts):
+    got = {r.doc: r for r in line_dedup.removed_lines(docs).collect()}
+    lines = [(i, j, frozenset(SPACE.findall(x.translate(LOW)))) for i, t in sorted(texts.items()) for j, x in enumerate((t or "").split("\n"))]
+    lines = [x for x in lines if x[2]]
+    gone = {}
+    for k, (i, j, s) in enumerate(lines):
+        if any(180 * len(s & o) >= 80 * (len(s) + len(o)) for *_, o in lines[:k]):
+            gone.setdefault(i, []).append(j)
+    assert {i: r.lines for i, r in got.items() if r.lines} == gone
+    assert {i: r.n_lines for i, r in got.items()} == dict(Counter(i for i, *_ in lines))
+    cut = {r.doc_id: r.text for r in line_dedup.dedup_lines(docs).collect()}
+    for i, t in texts.items():
+        assert cut[i] == (t if i not in gone else "\n".join(x for j, x in enumerate(t.split("\n")) if j not in gone[i])), i
+    assert line_dedup.dedup_lines(docs.limit(0)).count() == 0
+
+
+def test_packing(docs, texts):
+    tokenizer = Tokenizer.from_file(packing.vocabulary())
+    rows = packing.pack_documents(docs, packing.vocabulary(), capacity=128).collect()
+    got, bins = {}, {}
+    for r in rows:
+        got.setdefault(r.doc_id, {})[r.piece] = r
+        bins.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for i, t in texts.items():
+        ids = np.array([*tokenizer.encode(t or "", add_special_tokens=False).ids, 0], "<u4")
+        parts = [got[i][k] for k in range(len(got[i]))]
+        assert [x for p in parts for x in p.token_ids] == ids.tolist(), i
+        assert [p.start for p in parts] == list(range(0, len(ids), 128))
+        assert all(p.ids_crc32 == zlib.crc32(ids[p.start : p.start + p.length].tobytes()) for p in parts)
+    for places in bins.values():
+        at = 0
+        for offset, n in sorted(places):
+            assert offset == at
+            at += n
+        assert at <= 128
+    assert len(bins) <= 1.02 * -(-sum(r.length for r in rows) // 128) + 1
+    assert packing.pack_documents(docs.limit(0), packing.vocabulary()).count() == 0
+
+
+def test_plan_places_every_piece():
+    rng = np.random.default_rng(2)
+    for h in (rng.integers(0, 9, 257), np.bincount(rng.integers(60, 110, 5000), minlength=257), np.zeros(257, int)):
+        h[0] = 0
+        p = packing.plan(h, 256)
+        for length in range(1, 257):
+            runs = sorted((r, c) for n, r, c, *_ in p.rows if n == length)
+            at = 0
+            for r, c in runs:
+                assert r == at
+                at += c
+            assert at == h[length]
+        fill = Counter()
+        for n, _, c, first, offset in p.rows:
+            for b in range(first, first + c):
+                fill[b] += n
+        assert not fill or max(fill.values()) <= 256
