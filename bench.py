@@ -20,13 +20,19 @@ MATRICES = ("SP", "UH", "SD", "CS", "EM", "OP")
 def main() -> None:
     from pyspark.sql import SparkSession
 
-    from slicemm.operators.multiply import multiply
+    from slicemm.config import EngineConfig
+    from slicemm.operators.multiply import multiply as product
     from slicemm.operators.sparse_path import join_aggregate
     from slicemm.sources.io import sink_noop
     from slicemm.workloads import matrix
 
     spark = SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", CPUS).config("spark.driver.memory", os.environ.get("BENCH_MEMORY", "8g")).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
+    cfg = EngineConfig(min_products=5_000_000)  # calibrated for local mode: below it a plan costs more than the product
+
+    def multiply(a, b):
+        return product(a, b, cfg)
+
     seconds: dict[str, float] = {}
 
     def timed(name, make, runs=2):

@@ -10,7 +10,8 @@ class EngineConfig:
     """Slice heights, strip width and decision limits.
 
     m_r, n_r: rows of a left and of a right slice; k_c: columns of a strip; buckets: density classes;
-    min_dense: least dense multiplications for which the dense route pays; sparse_ratio: share of sparse work below which
+    min_dense: least dense multiplications for which the dense route pays;
+    min_products: partial products below which a plain join-aggregate is taken without laying anything out (0: never); sparse_ratio: share of sparse work below which
     everything goes dense; full_ratio: share of M*K*N above which the plain block product is taken; band: rows of a shuffle
     tile; ablate: ideas to switch off (pairwise, skipping, order, fallback, buckets).
     """
@@ -20,6 +21,7 @@ class EngineConfig:
     k_c: int = 64
     buckets: int = 100
     min_dense: float = 0.0
+    min_products: int = 0
     sparse_ratio: float = 0.1
     full_ratio: float = 0.8
     band: int = 1024

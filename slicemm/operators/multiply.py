@@ -68,7 +68,11 @@ def table_for(cfg: EngineConfig, table: KernelTable | None) -> KernelTable:
 
 
 def check(a: RelMatrix, b: RelMatrix) -> tuple[RelMatrix, RelMatrix, object, object]:
-    pa, pb = profile(a).first(), profile(b).first()
+    if a.df is b.df and (a.n_rows, a.n_cols) == (b.n_rows, b.n_cols):
+        pa = pb = profile(a).first()
+    else:  # both in one job
+        rows = profile(a).withColumn("side", F.lit(0)).unionByName(profile(b).withColumn("side", F.lit(1))).collect()
+        pa, pb = sorted(rows, key=lambda r: r.side)
     if a.n_cols is not None and b.n_cols is not None and a.n_cols != b.n_cols:
         raise ValueError(f"common dimensions differ: {a.n_cols} and {b.n_cols}")
     for p in (pa, pb):
@@ -94,6 +98,8 @@ def multiply(a: RelMatrix, b: RelMatrix, cfg: EngineConfig = EngineConfig(), for
     if semiring != "plus_times" or unfit:
         return finish(sparse_path.join_aggregate(a.df, b.df, semiring), emit)
     cfg, table = cfg.fitted(a.n_cols), table_for(cfg, table)
+    if mode == "auto" and cfg.min_products and cost.exact_products(a.df, b.df).first().products < cfg.min_products:
+        mode = "spgemm"
     if mode == "spgemm":
         return finish(sparse_path.join_aggregate(a.df, b.df), emit)
     if mode == "spmm":
