@@ -116,7 +116,8 @@ def luhn_ok(digits: Column) -> Column:
         x = F.substring(digits, n - i + 1, F.lit(1)).cast("int") * F.when(i % 2 == 0, 2).otherwise(1)
         return F.when(x > 9, x - 9).otherwise(x)
 
-    return F.aggregate(F.transform(F.sequence(F.lit(1), n), term), F.lit(0), lambda a, x: a + x) % 10 == 0
+    total = F.aggregate(F.transform(F.sequence(F.lit(1), n), term), F.lit(0), lambda a, x: a + x)
+    return F.when(n > 0, total % 10 == 0).otherwise(False)
 
 
 def digits_of(value: Column) -> Column:
