@@ -76,13 +76,13 @@ def frequent_lines(counted: DataFrame, host: str, least: int, share: float, line
 
 
 def judge(docs: DataFrame, text: str = "text", host: str = "source", least: int = 10, share: float = 0.005, line_words: int = 40, left: float = 0.2) -> DataFrame:
-    """docs with the counts of with_counts, __removed_words, __base_failed and __kept."""
-    counted = materialise(with_counts(docs, text).withColumn("__row", F.monotonically_increasing_id()), "quality")
+    """docs without the text, with the counts of with_counts, __removed_words, __base_failed, __kept and __text_hash."""
+    counted = materialise(with_counts(docs, text).drop(text).withColumn("__row", F.monotonically_increasing_id()), "quality")
     frequent = materialise(frequent_lines(counted, host, least, share, line_words), "frequent")
     lines = counted.select("__row", F.coalesce(F.col(host), F.lit("")).alias("__host"), F.explode("__lines").alias("l")).where(F.col("l.w") <= line_words)
     removed = lines.select("__row", "__host", F.col("l.h").alias("h"), F.col("l.w").alias("w")).join(small(frequent, FREQUENT_IN_BROADCAST), ["__host", "h"]).groupBy("__row").agg(F.sum("w").alias("__removed_words"))
     failed = (F.col("__n_words") < MIN_WORDS) | (100 * F.col("__n_repeat_words") > REPEAT_PERCENT * F.col("__n_words"))
-    out = counted.drop("__lines", "__text_hash").join(removed, "__row", "left").withColumn("__removed_words", F.coalesce("__removed_words", F.lit(0)))
+    out = counted.drop("__lines").join(removed, "__row", "left").withColumn("__removed_words", F.coalesce("__removed_words", F.lit(0)))
     enough = (F.col("__n_words") - F.col("__removed_words")) >= left * F.col("__n_words")
     return out.withColumns({"__base_failed": failed, "__kept": ~failed & enough}).drop("__row")
 
@@ -99,11 +99,18 @@ def remove_frequent_lines(docs: DataFrame, text: str = "text", host: str = "sour
     return joined.select(*docs.columns)
 
 
-def accept(docs: DataFrame, **options) -> DataFrame:
-    """The documents that pass, with the columns they came with."""
-    return judge(docs, **options).where("__kept").select(*docs.columns)
+def accept(docs: DataFrame, text: str = "text", host: str = "source", **options) -> DataFrame:
+    """The documents that pass, with the columns they came with.
+
+    A verdict depends on text and host alone, so only those of rejected texts are joined back, and no text is copied.
+    """
+    key = lambda df: df.select(F.coalesce(F.col(host), F.lit("")).alias("__host"), "__text_hash")
+    judged = judge(docs.select(host, text), text, host, **options)
+    rejected = materialise(key(judged.where("not __kept")).distinct(), "rejected")
+    marked = docs.withColumns({"__host": F.coalesce(F.col(host), F.lit("")), "__text_hash": F.xxhash64(F.coalesce(F.col(text), F.lit("")))})
+    return marked.join(small(rejected, FREQUENT_IN_BROADCAST), ["__host", "__text_hash"], "left_anti").select(*docs.columns)
 
 
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    judged = judge(documents(spark, sf_dir, "doc_id", "source", "text")).drop("text", "source")
+    judged = judge(documents(spark, sf_dir, "doc_id", "source", "text"))
     return judged.select("doc_id", *[F.col(f"__{c}").alias(c) for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "removed_words")])
