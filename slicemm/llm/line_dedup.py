@@ -3,10 +3,11 @@
 A line is the set of its words, letter case folded, known by a 64-bit hash.  One pass keeps each distinct set's first line
 (by document, then line); the join is among those.
 
-Words of a line are ordered by rarity: by how many lines hold their bin, then by hash.  Single rare words are poor keys:
+Words of a line are ordered by rarity: by how often their bin is used, then by hash.  Single rare words are poor keys:
 in a fixed vocabulary their lines grow with the corpus, and pairs with its square.  So the items of the prefix filter are
-pairs of neighbours in that order (with a mark at either end).  Lines of n and m words with overlap c share 3c + 1 - n - m
-of them at least, since a word of one line only breaks two of its own pairs and one of the other's; that gives the prefix
+pairs of neighbours in that order (a line of one word has that word).  Lines of n and m words with overlap c share
+3c - 1 - n - m of them at least, since a word of one line only breaks two of its own pairs and one of the other's; that is
+positive for all sizes above one where `percent` is 80, and gives the prefix
 lengths, and with sizes and places the length and position filters.  What passes is compared as whole sets.
 
 A line is removed if an earlier line has a Jaccard similarity of at least `percent`, itself removed or not; equal sets are
@@ -27,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ODD, SPACE_WORDS, Words, documents, materialise, mix, release, signed, slices, small
+from .common import ODD, SPACE_WORDS, Words, discard, documents, materialise, mix, release, signed, slices, small
 from .minhash import distinct
 from .rarity import BINS
 
@@ -41,13 +42,18 @@ class Lines:
     def __init__(self, column: pa.Array):
         words = Words(column, SPACE_WORDS, lower=True)
         breaks = np.flatnonzero(words.data == 10)
-        of_word = np.searchsorted(breaks, words.start) + np.searchsorted(words.off[1:-1], words.start, "right")  # line breaks and text ends before it
-        line, self.at = np.unique(of_word, return_index=True)
+        # the line of a word, counted over the whole batch: line breaks and ends of texts before it
+        step = np.zeros(len(words.start) + 1, np.int64)
+        for cut in (breaks, words.off[1:-1]):
+            np.add.at(step, np.searchsorted(words.start, cut), 1)
+        of_word = np.cumsum(step[:-1])
+        new = np.ones(len(of_word), bool)
+        new[1:] = of_word[1:] != of_word[:-1]
+        self.at = np.flatnonzero(new)
         self.doc = np.searchsorted(words.first, self.at, "right") - 1
         before = np.searchsorted(breaks, words.off[:-1])
-        self.number = line - before[self.doc] - self.doc  # counted from 0 within the text, lines without words included
-        row = np.searchsorted(self.at, np.arange(len(words.start)), "right") - 1
-        self.row, self.item = distinct(row, words.hash)
+        self.number = of_word[self.at] - before[self.doc] - self.doc  # counted from 0 within the text, lines without words included
+        self.row, self.item = distinct(np.cumsum(new) - 1, words.hash)
         self.size = np.bincount(self.row, minlength=len(self.at))
         begin = (np.cumsum(self.size) - self.size)
         h = self.item
@@ -70,14 +76,14 @@ def scan(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
 
 
 def word_counts(docs: DataFrame, text: str, bins: int = BINS) -> np.ndarray:
-    """Lines that hold a word of each bin: the driver sees `bins` numbers, whatever the corpus."""
+    """Uses of the words of each bin: the driver sees `bins` numbers, whatever the corpus."""
     schema = T.StructType([T.StructField("bin", T.IntegerType()), T.StructField("n", T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(bins, np.int64)
         for whole in batches:
             for batch in slices(whole, "text"):
-                total += np.bincount(signed(Lines(batch.column(0)).item) % bins, minlength=bins)
+                total += np.bincount(signed(Words(batch.column(0), SPACE_WORDS, lower=True).hash) % bins, minlength=bins)
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=schema.fieldNames())
 
@@ -97,7 +103,7 @@ def prefix_table(percent: int, top: int) -> np.ndarray:
     out = np.zeros(top + 1, np.int64)
     for n in range(1, top + 1):
         m = np.arange(-(-percent * n // 100), 100 * n // percent + 1)
-        out[n] = (n + 2 - (3 * overlap(n, m, percent) + 1 - n - m)).max()
+        out[n] = max(1, (n - (3 * overlap(n, m, percent) - 1 - n - m)).max())
     return out
 
 
@@ -105,49 +111,88 @@ def neighbours(x: Lines, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
     """Hash, line and place of every pair of neighbours in rarity order."""
     order = np.lexsort((x.item, counts[signed(x.item) % len(counts)], x.row))
     item = x.item[order]
-    begin = np.cumsum(x.size) - x.size
-    left = np.insert(item, begin, ODD)  # a mark before each line's first word, and one after its last
-    right = np.insert(item, begin + x.size, ODD)
-    row = np.repeat(np.arange(len(x.size)), x.size + 1)
-    at = np.arange(len(row)) - np.repeat(np.cumsum(x.size + 1) - x.size - 1, x.size + 1)
-    return mix(left * ODD + mix(right)), row, at
+    pair = np.empty(len(item), np.uint64)
+    pair[:-1] = mix(item[:-1] * ODD + mix(item[1:]))
+    at = np.arange(len(item)) - np.repeat(np.cumsum(x.size) - x.size, x.size)
+    own = at < np.repeat(x.size, x.size) - 1
+    single = np.repeat(x.size, x.size) == 1
+    pair[single] = mix(item[single])
+    keep = own | single
+    return pair[keep], x.row[keep], at[keep]
 
 
-def entries(docs: DataFrame, doc_id: str, text: str, counts: np.ndarray, percent: int) -> DataFrame:
-    """(item, node, n, at): prefix items of every distinct line of a batch."""
-    schema = T.StructType([T.StructField("item", T.LongType()), T.StructField("node", T.LongType()), T.StructField("n", T.IntegerType()), T.StructField("at", T.IntegerType())])
+SHORT = (1 << 15) - 1
+ENTRIES = T.StructType([T.StructField("item", T.LongType()), T.StructField("node", T.LongType()), T.StructField("size", T.ShortType()), T.StructField("at", T.ShortType())])
+
+
+def entries(docs: DataFrame, text: str, counts: np.ndarray, percent: int, parts: int) -> DataFrame:
+    """(part, item, node, n, at): prefix items of every distinct line of a batch, a row of arrays for each part of the hash range."""
+    schema = T.StructType([T.StructField("part", T.IntegerType()), *[T.StructField(f.name, T.ArrayType(f.dataType)) for f in ENTRIES]])
     shared = docs.sparkSession.sparkContext.broadcast(counts)
+    inner = np.array((np.arange(parts + 1, dtype=object) * (1 << 64) // parts)[1:-1], np.uint64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         limits = prefix_table(percent, 256)
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", 3 << 20):
                 x = Lines(batch.column(0))
                 if len(x.size) and x.size.max() >= len(limits):
                     limits = prefix_table(percent, int(x.size.max()) * 2)
                 item, row, at = neighbours(x, shared.value)
                 once = np.zeros(len(x.size), bool)
                 once[np.unique(x.set1, return_index=True)[1]] = True
-                keep = once[row] & (at < limits[x.size[row]])
+                keep = np.flatnonzero(once[row] & (at < limits[x.size[row]]))
+                keep = keep[np.argsort(item[keep])]
                 item, row, at = item[keep], row[keep], at[keep]
-                yield pa.RecordBatch.from_arrays([pa.array(signed(item)), pa.array(signed(x.set1)[row]), pa.array(x.size[row].astype(np.int32)), pa.array(at.astype(np.int32))], names=schema.fieldNames())
+                bound = np.concatenate([[0], np.searchsorted(item, inner), [len(item)]]).astype(np.int32)
+                columns = signed(item), signed(x.set1)[row], np.minimum(x.size[row], SHORT).astype(np.int16), np.minimum(at, SHORT).astype(np.int16)
+                yield pa.RecordBatch.from_arrays([pa.array(np.arange(parts, dtype=np.int32)), *(pa.ListArray.from_arrays(pa.array(bound), pa.array(c)) for c in columns)], names=schema.fieldNames())
 
     return docs.select(F.col(text).alias("text")).mapInArrow(run, schema)
 
 
-def line_sets(docs: DataFrame, text: str) -> DataFrame:
-    """(node, items) of every distinct line of a batch."""
-    schema = T.StructType([T.StructField("node", T.LongType()), T.StructField("items", T.ArrayType(T.LongType()))])
+def shared_entries(pieces: DataFrame) -> DataFrame:
+    """(item, node, n, at) of the items that two or more distinct lines have; a task holds one part at a time."""
+    names = ENTRIES.fieldNames()
+
+    def solve(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        item, node, n, at = (np.concatenate([b.column(k).flatten().to_numpy() for b in held]) for k in range(1, 5))
+        order = np.argsort(item)
+        item, node = item[order], node[order]
+        head = np.flatnonzero(np.append(True, item[1:] != item[:-1])) if len(item) else np.zeros(0, np.int64)
+        several = np.minimum.reduceat(node, head) != np.maximum.reduceat(node, head) if len(item) else np.zeros(0, bool)
+        keep = np.repeat(several, np.diff(np.append(head, len(item))))
+        own = order[keep]
+        yield pa.RecordBatch.from_arrays([pa.array(item[keep]), pa.array(node[keep]), pa.array(n[own]), pa.array(at[own])], names=names)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1)
+                if held and held[-1].column(0)[0] != row.column(0)[0]:
+                    yield from solve(held)
+                    held = []
+                held.append(row)
+        if held:
+            yield from solve(held)
+
+    return pieces.repartition("part").sortWithinPartitions("part").mapInArrow(run, ENTRIES)
+
+
+def line_sets(docs: DataFrame, doc_id: str, text: str, places: DataFrame) -> DataFrame:
+    """(node, items) of the lines at these places (doc, line)."""
+    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("node", T.LongType()), T.StructField("items", T.ArrayType(T.LongType()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "text"):
-                x = Lines(batch.column(0))
+                x = Lines(batch.column(1))
                 bound = np.concatenate([[0], np.cumsum(x.size)]).astype(np.int32)
-                rows = pa.RecordBatch.from_arrays([pa.array(signed(x.set1)), pa.ListArray.from_arrays(pa.array(bound), pa.array(signed(x.item)))], names=schema.fieldNames())
-                yield rows.take(pa.array(np.unique(x.set1, return_index=True)[1]))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc)), pa.array(x.number.astype(np.int32)), pa.array(signed(x.set1)), pa.ListArray.from_arrays(pa.array(bound), pa.array(signed(x.item)))], names=schema.fieldNames())
 
-    return docs.select(F.col(text).alias("text")).mapInArrow(run, schema)
+    of = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).alias("text")).join(small(places.select("doc").distinct(), IDS_IN_BROADCAST), "doc", "left_semi")
+    return of.mapInArrow(run, schema).join(small(places, IDS_IN_BROADCAST), ["doc", "line"], "left_semi").select("node", "items")
 
 
 def alike(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -160,37 +205,44 @@ def alike(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def similar_lines(docs: DataFrame, first: DataFrame, doc_id: str, text: str, percent: int) -> DataFrame:
     """(node): distinct lines with an earlier line that is alike enough; first: (node, place)."""
     spark = docs.sparkSession
-    found = materialise(entries(docs, doc_id, text, word_counts(docs, text), percent), "entries")
-    shared = materialise(found.groupBy("item").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high").select("item"), "items")
+    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     release(spark)
-    found = found.join(small(shared, IDS_IN_BROADCAST), "item", "left_semi").distinct()
-    found = materialise(found.join(first, "node"), "shared-entries")
+    shared = materialise(shared_entries(entries(docs, text, word_counts(docs, text), percent, parts)), "shared-entries")
     release(spark)
+    # sizes are those of the first table: an entry's own is short, and very long lines don't fit it
+    found = materialise(shared.distinct().join(first, "node").withColumn("n", F.col("words")), "placed-entries")
+    discard(shared)
     n, m, at, theirs = F.col("n"), F.col("m"), F.col("at"), F.col("their_at")
-    least = 3 * F.expr(f"({percent} * (n + m) + {99 + percent}) div {100 + percent}") + 1 - n - m
-    possible = (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (F.least(n + 1 - at, m + 1 - theirs) >= least)
+    least = 3 * F.expr(f"({percent} * (n + m) + {99 + percent}) div {100 + percent}") - 1 - n - m
+    most = F.least(n - 1 - at, m - 1 - theirs)
+    possible = (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((most >= least) | (F.greatest(at, theirs) >= SHORT))
     head = found.groupBy("item").agg(F.min(F.struct("place", "node", "n", "at")).alias("h")).select("item", F.col("h.place").alias("their_place"), F.col("h.node").alias("earlier"), F.col("h.n").alias("m"), F.col("h.at").alias("their_at"))
     of_all = found.select("item", F.col("place").alias("their_place"), F.col("node").alias("earlier"), F.col("n").alias("m"), F.col("at").alias("their_at"))
     # an item's earliest line may fail the filters where a later one passes, so the second step asks all of them
     near = lambda lines, other: lines.join(other, "item").where((F.col("their_place") < F.col("place")) & possible).select("node", "earlier").distinct()
     pairs = materialise(near(found, head), "pairs")
-    used = materialise(found.select("node").distinct(), "used")
-    sets = line_sets(docs, text).join(small(used, IDS_IN_BROADCAST), "node", "left_semi").dropDuplicates(["node"])
-    sets = materialise(sets, "line-sets")
-    settled = materialise(alike(pairs, sets, percent), "settled")
+    settled = materialise(alike(pairs, sets_of(docs, doc_id, text, pairs, first), percent), "settled")
     release(spark)
     rest = found.join(small(settled, IDS_IN_BROADCAST), "node", "left_anti")
     more = materialise(near(rest, of_all).join(pairs, ["node", "earlier"], "left_anti"), "more-pairs")
-    return settled.union(alike(more, sets, percent))
+    release(spark)
+    return settled.union(alike(more, sets_of(docs, doc_id, text, more, first), percent))
+
+
+def sets_of(docs: DataFrame, doc_id: str, text: str, pairs: DataFrame, first: DataFrame) -> DataFrame:
+    """Sets of the lines in these pairs, read where each first stands."""
+    used = materialise(pairs.select("node").union(pairs.select("earlier")).distinct(), "used")
+    places = materialise(first.join(small(used, IDS_IN_BROADCAST), "node", "left_semi").select("place.doc", "place.line"), "places")
+    return materialise(line_sets(docs, doc_id, text, places), "line-sets")
 
 
 def removed_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> DataFrame:
     """(doc, lines, n_lines): numbers of the removed lines of each document with lines."""
     seen = materialise(scan(docs, doc_id, text), "lines")
-    first = seen.groupBy(F.col("set1").alias("node")).agg(F.min(F.struct("doc", "line")).alias("place"))
+    first = seen.groupBy(F.col("set1").alias("node")).agg(F.min(F.struct("doc", "line")).alias("place"), F.first("n").alias("words"))
     first = materialise(first, "first-lines")
     gone = similar_lines(docs, first, doc_id, text, percent).withColumn("alike", F.lit(True))
-    verdict = materialise(first.join(gone, "node", "left"), "verdicts")
+    verdict = materialise(first.select("node", "place").join(gone, "node", "left"), "verdicts")
     each = seen.join(verdict, seen["set1"] == verdict["node"])
     removed = F.coalesce("alike", F.lit(False)) | (F.struct("doc", "line") != F.col("place"))
     return materialise(each.groupBy("doc").agg(F.sort_array(F.collect_set(F.when(removed, F.col("line")))).alias("lines"), F.count_distinct("line").alias("n_lines")), "removed-lines")
