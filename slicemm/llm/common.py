@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import atexit
 import tempfile
 import uuid
 
@@ -35,9 +34,19 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     try:
         jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
         jpath.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(jpath)
-    except Exception:  # no JVM handle (a remote session): the folder's owner cleans up
-        atexit.register(lambda: None)
-    return spark.read.schema(df.schema).parquet(path)
+    except AttributeError:  # no JVM handle (a remote session): the folder's owner cleans up
+        pass
+    out = spark.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete scratch tables that nothing reads any more."""
+    for df in tables:
+        spark = df.sparkSession
+        jpath = spark._jvm.org.apache.hadoop.fs.Path(df._scratch)
+        jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)
 
 
 def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
@@ -151,7 +160,7 @@ class Words:
         if not len(start):
             return np.zeros(0, np.uint64)
         out = np.empty(len(start), np.uint64)
-        step = 1 << 22  # bytes a block: bounded memory for any text
+        step = 1 << 19  # bytes a block: bounded memory for any text
         i = 0
         while i < len(start):
             lo = start[i]

@@ -35,7 +35,7 @@ CAPACITY = 2048
 GROUPS = (24, 48, 96)
 WASTE = (0.005, 0.02, 1.0)
 LARGE = 8  # lengths above capacity / LARGE count as large
-CACHE_WORDS = 2_500_000
+CACHE_WORDS = 1_500_000
 SEPARATOR, WORDS_IN_CALL = "<|endoftext|>", 20_000
 
 
@@ -118,7 +118,7 @@ def tokenised_pieces(docs: DataFrame, path: str, capacity: int, doc_id: str = "d
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache, seen, chunk = ChunkTokens.of(path), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
         for whole in batches:
-            for batch in slices(whole, text):
+            for batch in slices(whole, text, 2 << 20):
                 words = Words(batch.column(batch.schema.get_field_index(text)), SPACE_WORDS)
                 ids, size = cache.ids(words)
                 bound = np.concatenate([[0], np.cumsum(size)])[words.first]
