@@ -122,7 +122,7 @@ def neighbours(x: Lines, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
 
 
 SHORT = (1 << 15) - 1
-ENTRIES = T.StructType([T.StructField("item", T.LongType()), T.StructField("node", T.LongType()), T.StructField("size", T.ShortType()), T.StructField("at", T.ShortType())])
+ENTRIES = T.StructType([T.StructField("item", T.LongType()), T.StructField("node", T.LongType()), T.StructField("rest", T.ShortType()), T.StructField("at", T.ShortType())])
 
 
 def entries(docs: DataFrame, text: str, counts: np.ndarray, percent: int, parts: int) -> DataFrame:
@@ -145,7 +145,7 @@ def entries(docs: DataFrame, text: str, counts: np.ndarray, percent: int, parts:
                 keep = keep[np.argsort(item[keep])]
                 item, row, at = item[keep], row[keep], at[keep]
                 bound = np.concatenate([[0], np.searchsorted(item, inner), [len(item)]]).astype(np.int32)
-                columns = signed(item), signed(x.set1)[row], np.minimum(x.size[row], SHORT).astype(np.int16), np.minimum(at, SHORT).astype(np.int16)
+                columns = signed(item), signed(x.set1)[row], np.clip(x.size - 1 - limits[x.size], 0, SHORT)[row].astype(np.int16), np.minimum(at, SHORT).astype(np.int16)
                 yield pa.RecordBatch.from_arrays([pa.array(np.arange(parts, dtype=np.int32)), *(pa.ListArray.from_arrays(pa.array(bound), pa.array(c)) for c in columns)], names=schema.fieldNames())
 
     return docs.select(F.col(text).alias("text")).mapInArrow(run, schema)
@@ -217,14 +217,19 @@ def similar_lines(docs: DataFrame, first: DataFrame, doc_id: str, text: str, per
     most = F.least(n - 1 - at, m - 1 - theirs)
     possible = (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((most >= least) | (F.greatest(at, theirs) >= SHORT))
     head = found.groupBy("item").agg(F.min(F.struct("place", "node", "n", "at")).alias("h")).select("item", F.col("h.place").alias("their_place"), F.col("h.node").alias("earlier"), F.col("h.n").alias("m"), F.col("h.at").alias("their_at"))
-    of_all = found.select("item", F.col("place").alias("their_place"), F.col("node").alias("earlier"), F.col("n").alias("m"), F.col("at").alias("their_at"))
+    of_all = found.select("item", F.col("place").alias("their_place"), F.col("node").alias("earlier"), F.col("n").alias("m"), F.col("at").alias("their_at"), F.col("rest").alias("their_rest"))
     # an item's earliest line may fail the filters where a later one passes, so the second step asks all of them
     near = lambda lines, other: lines.join(other, "item").where((F.col("their_place") < F.col("place")) & possible).select("node", "earlier").distinct()
     pairs = materialise(near(found, head), "pairs")
     settled = materialise(alike(pairs, sets_of(docs, doc_id, text, pairs, first), percent), "settled")
     release(spark)
     rest = found.join(small(settled, IDS_IN_BROADCAST), "node", "left_anti")
-    more = materialise(near(rest, of_all).join(pairs, ["node", "earlier"], "left_anti"), "more-pairs")
+    # shared items beyond the prefixes are at most as many as the longer rest: what the prefixes share must make up the need
+    met = rest.join(of_all, "item").where((F.col("their_place") < F.col("place")) & possible)
+    room = F.greatest("rest", "their_rest")
+    met = met.groupBy("node", "earlier").agg(F.count(F.lit(1)).alias("c"), F.max(room).alias("room"), F.max(least).alias("least"))
+    met = met.where((F.col("c") + F.col("room") >= F.col("least")) | (F.col("room") >= SHORT)).select("node", "earlier")
+    more = materialise(met.join(pairs, ["node", "earlier"], "left_anti"), "more-pairs")
     release(spark)
     return settled.union(alike(more, sets_of(docs, doc_id, text, more, first), percent))
 
