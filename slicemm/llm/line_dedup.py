@@ -215,7 +215,9 @@ def similar_lines(docs: DataFrame, first: DataFrame, doc_id: str, text: str, per
     n, m, at, theirs = F.col("n"), F.col("m"), F.col("at"), F.col("their_at")
     least = 3 * F.expr(f"({percent} * (n + m) + {99 + percent}) div {100 + percent}") - 1 - n - m
     most = F.least(n - 1 - at, m - 1 - theirs)
-    possible = (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((most >= least) | (F.greatest(at, theirs) >= SHORT))
+    sizes = 100 * F.least(n, m) >= percent * F.greatest(n, m)
+    first_place = (most >= least) | (F.greatest(at, theirs) >= SHORT)
+    possible = sizes & first_place
     head = found.groupBy("item").agg(F.min(F.struct("place", "node", "n", "at")).alias("h")).select("item", F.col("h.place").alias("their_place"), F.col("h.node").alias("earlier"), F.col("h.n").alias("m"), F.col("h.at").alias("their_at"))
     of_all = found.select("item", F.col("place").alias("their_place"), F.col("node").alias("earlier"), F.col("n").alias("m"), F.col("at").alias("their_at"), F.col("rest").alias("their_rest"))
     # an item's earliest line may fail the filters where a later one passes, so the second step asks all of them
@@ -224,11 +226,12 @@ def similar_lines(docs: DataFrame, first: DataFrame, doc_id: str, text: str, per
     settled = materialise(alike(pairs, sets_of(docs, doc_id, text, pairs, first), percent), "settled")
     release(spark)
     rest = found.join(small(settled, IDS_IN_BROADCAST), "node", "left_anti")
-    # shared items beyond the prefixes are at most as many as the longer rest: what the prefixes share must make up the need
-    met = rest.join(of_all, "item").where((F.col("their_place") < F.col("place")) & possible)
+    # shared items beyond the prefixes are at most as many as the longer rest: what the prefixes share must make up the need;
+    # only the first shared item has to be `possible`, those after it count too
+    met = rest.join(of_all, "item").where((F.col("their_place") < F.col("place")) & sizes)
     room = F.greatest("rest", "their_rest")
-    met = met.groupBy("node", "earlier").agg(F.count(F.lit(1)).alias("c"), F.max(room).alias("room"), F.max(least).alias("least"))
-    met = met.where((F.col("c") + F.col("room") >= F.col("least")) | (F.col("room") >= SHORT)).select("node", "earlier")
+    met = met.groupBy("node", "earlier").agg(F.count(F.lit(1)).alias("c"), F.max(room).alias("room"), F.max(least).alias("least"), F.max(first_place).alias("first"))
+    met = met.where(F.col("first") & ((F.col("c") + F.col("room") >= F.col("least")) | (F.col("room") >= SHORT))).select("node", "earlier")
     more = materialise(met.join(pairs, ["node", "earlier"], "left_anti"), "more-pairs")
     release(spark)
     return settled.union(alike(more, sets_of(docs, doc_id, text, more, first), percent))

@@ -141,6 +141,18 @@ def test_lines(docs, texts):
     assert line_dedup.dedup_lines(docs.limit(0)).count() == 0
 
 
+def test_lines_count_later_shared_items(spark):
+    """18 of 20 words in common, found by an item whose earliest line is unlike: items after the first shared one count too."""
+    shared = [f"x{i}" for i in range(1, 19)]
+    rarity = ["x1", "a1", "x2", "a2", "x3", "b1", "x4", "b2", *shared[4:]]
+    a, b = ([w for w in rarity if w in shared or w[0] == own] for own in "ab")
+    # lines of one word make the words after it ever more frequent
+    uses = [(10 + i, " ".join([w] * (10 * i + 1))) for i, w in enumerate(rarity)]
+    rows = [(0, "x5 x6"), (1, " ".join(a)), (2, " ".join(b)), *uses]
+    got = {r.doc: r.lines for r in line_dedup.removed_lines(spark.createDataFrame(rows, "doc_id long, text string").repartition(2)).collect()}
+    assert {i for i, x in got.items() if x} == {2}
+
+
 def test_packing(docs, texts):
     tokenizer = Tokenizer.from_file(packing.vocabulary())
     rows = packing.pack_documents(docs, packing.vocabulary(), capacity=128).collect()
