@@ -67,12 +67,15 @@ def arrow_map(spark: SparkSession, d: str) -> DataFrame:
 
 
 @add("U4_cogrouped_map", f'select a.col as col, count(*) as pairs from ({definition("UT", "duck")}) a join ({definition("UT", "duck")}) b on a.col = b.col where b."row" < 10 group by 1')
-def cogrouped(spark: SparkSession, d: str) -> DataFrame:
+def cogrouped(spark: SparkSession, d: str, right: str = "row < 10") -> DataFrame:
     def run(key, left, right):
         return pa.table({"col": pa.array([left.column("col")[0].as_py()] if left.num_rows and right.num_rows else [], pa.int64()), "pairs": pa.array([left.num_rows * right.num_rows] if left.num_rows and right.num_rows else [], pa.int64())})
 
     m = matrix(spark, d, "UT").df
-    return m.groupBy("col").cogroup(m.where("row < 10").groupBy("col")).applyInArrow(run, "col bigint, pairs bigint")
+    return m.groupBy("col").cogroup(m.where(right).groupBy("col")).applyInArrow(run, "col bigint, pairs bigint")
+
+
+add("U4_cogrouped_map_whole", f'select a.col as col, count(*) as pairs from ({definition("UT", "duck")}) a join ({definition("UT", "duck")}) b on a.col = b.col group by 1')(lambda spark, d: cogrouped(spark, d, "true"))
 
 
 def cells_udtf():
