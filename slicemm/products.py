@@ -76,16 +76,16 @@ add("M7_transpose", f'select col as "row", "row" as col, v from ({duck("SP")})')
 add("M8_cheaper_transpose", f"select case when (select count(*) from ({duck('UH')})) < (select count(*) from ({duck('SP')})) then 'left' else 'right' end as side")(lambda s, d: s.createDataFrame([(cheaper_transpose(m(s, d, "UH"), m(s, d, "SP")),)], "side string"))
 add("M9_subrows", f'select "row", strip, nnz, cast(sum(nnz) over (order by "row", strip) - nnz as bigint) as start, cast(sum(nnz) over (order by "row", strip) as bigint) as "end" from ({SUB})')(lambda s, d: layout.subrow_ranges(m(s, d, "SP").df, K))
 for _id, _h in (("M10_left_slices", CFG.m_r), ("M11_right_slices", CFG.n_r)):
-    add(_id, f"select strip, slice, n_sub, nnz, bucket from ({slices_sql(_h)})")(lambda s, d, h=_h: layout.slices(layout.subrows(m(s, d, "SP").df, K), h, CFG, 2000).select("strip", "slice", "n_sub", "nnz", "bucket"))
+    add(_id, f"select strip, slice, n_sub, nnz, bucket from ({slices_sql(_h)})")(lambda s, d, h=_h: (lambda x: layout.slices(layout.subrows(x.df, K), h, CFG, x.n_cols))(m(s, d, "SP").sized()).select("strip", "slice", "n_sub", "nnz", "bucket"))
 add("M12_bucket", "select n, cast((n - 1) * 100 // 768 as int) as bucket from (select unnest(range(1, 769)) as n)")(lambda s, d: s.range(1, 769).select(F.col("id").alias("n"), layout.bucket_expr(F.col("id"), F.lit(768), 100).alias("bucket")))
-add("M13_effective_capacity", f"select strip, slice, n_sub, nnz, bucket from ({slices_sql(CFG.m_r, effective=True)})")(lambda s, d: layout.slices(layout.subrows(m(s, d, "SP").df, K), CFG.m_r, replace(CFG, capacity="effective"), 2000).select("strip", "slice", "n_sub", "nnz", "bucket"))
-add("M14_skipped_subrows", f"select cast(100 * 32 as bigint) as all_subrows, count(*) as filled, 100 * 32 - count(*) as skipped from ({SUB})")(lambda s, d: layout.skipped_subrows(m(s, d, "SP").df, 100, 2000, K))
+add("M13_effective_capacity", f"select strip, slice, n_sub, nnz, bucket from ({slices_sql(CFG.m_r, effective=True)})")(lambda s, d: (lambda x: layout.slices(layout.subrows(x.df, K), CFG.m_r, replace(CFG, capacity="effective"), x.n_cols))(m(s, d, "SP").sized()).select("strip", "slice", "n_sub", "nnz", "bucket"))
+add("M14_skipped_subrows", f"select cast(100 * 32 as bigint) as all_subrows, count(*) as filled, 100 * 32 - count(*) as skipped from ({SUB})")(lambda s, d: (lambda x: layout.skipped_subrows(x.df, x.n_rows, x.n_cols, K))(m(s, d, "SP").sized()))
 
 
 def _bits(s, d, h=CFG.m_r):
-    cells = m(s, d, "SP").df
-    sub = layout.subrows(cells, K)
-    return layout.bitset_words(cells, layout.label(sub, layout.slices(sub, h, CFG, 2000), h), K)
+    x = m(s, d, "SP").sized()
+    sub = layout.subrows(x.df, K)
+    return layout.bitset_words(x.df, layout.label(sub, layout.slices(sub, h, CFG, x.n_cols), h), K)
 
 
 add("M15_bitset_words", f"select strip, slice, cast(0 as bigint) as word, bit_count(bit_or(cast(1 as hugeint) << cast(col - strip * {K} as int))) as filled from ({label_cells_sql(CFG.m_r)}) group by 1, 2")(lambda s, d: _bits(s, d).select("strip", "slice", "word", F.bit_count("bits").cast("tinyint").alias("filled")))
@@ -93,10 +93,10 @@ add("M16_common_columns", "select unnest([0, 2, 3, 5]) as place")(lambda s, d: s
 
 
 def _cells(s, d, h, name="SP"):
-    return prepare(RelMatrix(m(s, d, name).df, 100, 2000), h, CFG).cells
+    return prepare(m(s, d, name).sized(), h, CFG).cells
 
 
-add("M17_labelled_subrows", labelled_sql(CFG.m_r))(lambda s, d: layout.label(*(lambda sub: (sub, layout.slices(sub, CFG.m_r, CFG, 2000)))(layout.subrows(m(s, d, "SP").df, K)), CFG.m_r).select("row", "strip", "slice", "bucket"))
+add("M17_labelled_subrows", labelled_sql(CFG.m_r))(lambda s, d: layout.label(*(lambda x, sub: (sub, layout.slices(sub, CFG.m_r, CFG, x.n_cols)))(*(lambda x: (x, layout.subrows(x.df, K)))(m(s, d, "SP").sized())), CFG.m_r).select("row", "strip", "slice", "bucket"))
 add("M18_bucket_columns", f"select \"row\", col, v, bucket from ({label_cells_sql(CFG.n_r)})")(lambda s, d: layout.bucket_columns(_cells(s, d, CFG.n_r)).select("row", "col", "v", "bucket"))
 add("M19_bucket_offsets", f'select col, bucket, cast(sum(n) over (partition by col order by bucket) - n as bigint) as start, cast(sum(n) over (partition by col order by bucket) as bigint) as "end" from (select col, bucket, count(*) as n from ({label_cells_sql(CFG.n_r)}) group by 1, 2)')(lambda s, d: layout.bucket_offsets(_cells(s, d, CFG.n_r)))
 add("M20_tiles", None)(lambda s, d: dense_path.dense_tiles(m(s, d, "SP").df, 512).select("I", "J", F.octet_length("payload").alias("bytes")))
@@ -108,19 +108,20 @@ for _mode in MODES:
     add(f"M36_mode_{_mode}", self_product("UH"))(lambda s, d, mode=_mode: (lambda x: multiply(x, x, mode=mode))(m(s, d, "UH")))
 SS_ONLY = f'select a."row" as "row", b."row" as col, sum(a.v * b.v) as v from ({label_cells_sql(CFG.m_r)}) a join ({label_cells_sql(CFG.n_r)}) b on a.col = b.col where {{}} 20 * (a.bucket + 1) <= 100 and 20 * (b.bucket + 1) <= 100 {{}} group by 1, 2'
 add("M29_sparse_route", SS_ONLY.format("", ""))(lambda s, d: sparse_path.sparse_route(_cells(s, d, CFG.m_r), _cells(s, d, CFG.n_r), TABLE))
-add("M23_dense_route", SS_ONLY.format("not (", ")"))(lambda s, d: dense_path.dense_route(_cells(s, d, CFG.m_r), _cells(s, d, CFG.n_r), 100, 100, CFG, TABLE.kernel))
+add("M23_dense_route", SS_ONLY.format("not (", ")"))(lambda s, d: (lambda rows: dense_path.dense_route(_cells(s, d, CFG.m_r), _cells(s, d, CFG.n_r), rows, rows, CFG, TABLE.kernel))(m(s, d, "SP").sized().n_rows))
 KERNEL = "case when 20 * (a.bucket + 1) <= 100 and 20 * (b.bucket + 1) <= 100 then 'SS' when 2 * least(a.bucket + 1, b.bucket + 1) >= 100 then 'DD' when a.bucket <= b.bucket then 'SD' else 'DS' end"
 PAIRS = f"select {KERNEL} as kernel, a.nnz as na, b.nnz as nb, a.n_sub as ha, b.n_sub as hb, least({K}, 2000 - a.strip * {K}) as w from ({slices_sql(CFG.m_r)}) a join ({slices_sql(CFG.n_r)}) b on a.strip = b.strip"
 ESTIMATE = f"select coalesce(sum(case kernel when 'SD' then na * hb when 'DS' then ha * nb when 'DD' then ha * hb * w end), 0)::double as dense_m, round(coalesce(sum(case when kernel = 'SS' then na * nb / w::double end), 0)::double, 6) as sparse_m, " + ", ".join(f"count(*) filter (where kernel = '{k}') as pairs_{k.lower()}" for k in ("SS", "SD", "DS", "DD")) + f" from ({PAIRS})"
 
 
-def _slices(s, d, name, rows, cols):
-    cfg, x = CFG.fitted(cols), RelMatrix(m(s, d, name).df, rows, cols)
-    return tuple(layout.slices(layout.subrows(x.df, cfg.k_c), h, cfg, cols) for h in (cfg.m_r, cfg.n_r))
+def _slices(s, d, name):
+    x = m(s, d, name).sized()
+    cfg = CFG.fitted(x.n_cols)
+    return tuple(layout.slices(layout.subrows(x.df, cfg.k_c), h, cfg, x.n_cols) for h in (cfg.m_r, cfg.n_r))
 
 
-add("M28_kernel_of_pairs", f"select kernel, count(*) as pairs from ({PAIRS}) group by 1")(lambda s, d: cost.pair_costs(*_slices(s, d, "SP", 100, 2000), TABLE).groupBy("kernel").agg(F.sum("pairs").alias("pairs")))
-add("M30_estimate", ESTIMATE)(lambda s, d: cost.estimate(*_slices(s, d, "SP", 100, 2000), TABLE).withColumn("sparse_m", F.round("sparse_m", 6)))
+add("M28_kernel_of_pairs", f"select kernel, count(*) as pairs from ({PAIRS}) group by 1")(lambda s, d: cost.pair_costs(*_slices(s, d, "SP"), TABLE).groupBy("kernel").agg(F.sum("pairs").alias("pairs")))
+add("M30_estimate", ESTIMATE)(lambda s, d: cost.estimate(*_slices(s, d, "SP"), TABLE).withColumn("sparse_m", F.round("sparse_m", 6)))
 add("M30_exact_products", f"select cast(sum(x * y) as bigint) as products from (select col, count(*) as x from ({duck('SP')}) group by 1) join (select col, count(*) as y from ({duck('SP')}) group by 1) using (col)")(lambda s, d: (lambda x: cost.exact_products(x, x))(m(s, d, "SP").df))
 
 
@@ -210,10 +211,10 @@ STEPS = [(1000, "subrow", 1.0), (1000, "slice", 2.0), (1000, "multiply", 7.0), (
 STEP_SQL = "(values " + ", ".join(f"({a}, '{b}', {c}::double)" for a, b, c in STEPS) + ") r(dim, step, seconds)"
 add("C5_breakdown", f"select dim >= 5000 as large, step, round(100 * sum(seconds) / sum(sum(seconds)) over (partition by dim >= 5000), 6) as percent from {STEP_SQL} group by 1, 2")(lambda s, d: measures.breakdown(s.createDataFrame(STEPS, "dim int, step string, seconds double")))
 add("C6_memory_model", f"select 'compressed' as structure, cast(count(*) * 12 + (max(\"row\") + 2) * 8 as bigint) as bytes from ({duck('SP')}) union all select 'subrow index', cast(count(*) * 12 as bigint) from ({SUB}) union all select 'slice index', cast(count(*) * 8 + sum(n_sub) * 4 as bigint) from ({slices_sql(CFG.m_r)}) union all select 'packed buffers', {(12 + 16) * 64 * 8 + 16}")(lambda s, d: measures.memory_model(m(s, d, "SP"), CFG))
-add("C7_op_counts", f"select dense_m, sparse_m, products from ({ESTIMATE}), (select cast(sum(x * y) as bigint) as products from (select col, count(*) as x from ({duck('SP')}) group by 1) join (select col, count(*) as y from ({duck('SP')}) group by 1) using (col))")(lambda s, d: measures.op_counts(*_slices(s, d, "SP", 100, 2000), m(s, d, "SP").df, m(s, d, "SP").df, TABLE))
+add("C7_op_counts", f"select dense_m, sparse_m, products from ({ESTIMATE}), (select cast(sum(x * y) as bigint) as products from (select col, count(*) as x from ({duck('SP')}) group by 1) join (select col, count(*) as y from ({duck('SP')}) group by 1) using (col))")(lambda s, d: measures.op_counts(*_slices(s, d, "SP"), m(s, d, "SP").df, m(s, d, "SP").df, TABLE))
 add("C8_density", f'select max("row") + 1 as n_rows, max(col) + 1 as n_cols, count(*) as nnz, round(count(*) / ((max("row") + 1.0) * (max(col) + 1)), 8) as density from ({duck("CM")})')(lambda s, d: measures.density(m(s, d, "CM")))
 add("C10_error", "select cast(0 as bigint) as unmatched, 0.0::double as max_abs, 0.0::double as max_rel")(lambda s, d: (lambda x: measures.error(multiply(x, x), sparse_path.join_aggregate(x.df, x.df)))(m(s, d, "UH")))
-add("C12_estimator_error", f"select round(e / p, 6) as ratio from (select sum(na * nb / w::double) as e from ({PAIRS})), (select sum(x * y)::double as p from (select col, count(*) as x from ({duck('SP')}) group by 1) join (select col, count(*) as y from ({duck('SP')}) group by 1) using (col))")(lambda s, d: measures.estimator_error(*_slices(s, d, "SP", 100, 2000), m(s, d, "SP").df, m(s, d, "SP").df, TABLE))
+add("C12_estimator_error", f"select round(e / p, 6) as ratio from (select sum(na * nb / w::double) as e from ({PAIRS})), (select sum(x * y)::double as p from (select col, count(*) as x from ({duck('SP')}) group by 1) join (select col, count(*) as y from ({duck('SP')}) group by 1) using (col))")(lambda s, d: measures.estimator_error(*_slices(s, d, "SP"), m(s, d, "SP").df, m(s, d, "SP").df, TABLE))
 
 # ---------------------------------------------------------------- workloads
 N = 64
@@ -319,5 +320,5 @@ for _engine in ("spgemm", "gemm"):
     add(f"B13_sql_with_{_engine}", AS_IJ.format(self_product("SP")))(lambda s, d, e=_engine: _query(s, d, mode=e))
 add("O30_bucket_prefix_join", SS_ONLY.format("", ""))(lambda s, d: sparse_path.sparse_route(_cells(s, d, CFG.m_r), _cells(s, d, CFG.n_r), TABLE))
 add("O35_salted_join", self_product("CM"))(lambda s, d: sparse_path.salted_join_aggregate(m(s, d, "CM").df, m(s, d, "CM").df))
-add("O54_bucket_histogram", f"select strip, bucket, count(*) as slices, cast(sum(nnz) as bigint) as nnz from ({slices_sql(CFG.m_r)}) group by 1, 2")(lambda s, d: layout.histogram(_slices(s, d, "SP", 100, 2000)[0]).select("strip", "bucket", "slices", "nnz"))
+add("O54_bucket_histogram", f"select strip, bucket, count(*) as slices, cast(sum(nnz) as bigint) as nnz from ({slices_sql(CFG.m_r)}) group by 1, 2")(lambda s, d: layout.histogram(_slices(s, d, "SP")[0]).select("strip", "bucket", "slices", "nnz"))
 add("O67_two_level_rank", f'select "row", strip, nnz, rank from ({RANKED})')(lambda s, d: layout.banded_rank(layout.subrows(m(s, d, "SP").df, K).select("row", "strip", "nnz"), ["strip"], "row", 16))
