@@ -7,6 +7,7 @@ import re
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from slicemm.llm import gru, language_model, pii, secrets, toxicity
@@ -182,3 +183,13 @@ def test_toxicity_held_out(spark):
     y, p = np.array([r.toxic for r in rows]), np.array([r.score for r in rows])
     auc = np.mean([(a > b) + 0.5 * (a == b) for a in p[y == 1] for b in p[y == 0]])
     assert auc > 0.95 and np.mean([r.predicted == r.toxic for r in rows]) > 0.95
+
+
+def test_language_model_vocabulary(spark):
+    """500 words of equal use are all words of the recurrent model, not members of its open classes."""
+    words = [f"w{i:03d}" for i in range(500)]
+    ids = [i for i in range(20) if not language_model.held_out([i])[0]]
+    docs = spark.createDataFrame([(i, " ".join(words)) for i in ids], "doc_id long, text string")
+    lexicon = language_model.Lexicon(language_model.added_up(language_model.scan(docs, "doc_id", "text", 4).where("places is null")))
+    hashes = language_model.Words(pa.array([" ".join(words)]), language_model.SPACE_WORDS, lower=True).hash
+    assert (lexicon.tokens_of(language_model.signed(hashes), np.zeros(len(hashes), np.int16)) < gru.WORDS).all()
