@@ -20,17 +20,30 @@ def scratch_root(spark: SparkSession) -> str:
     """The shared folder named by spark.checkpoint.dir; a temporary one only where that is unset."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith(("local[", "local-cluster")) and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         base = getattr(scratch_root, "local", None)
         if base is None:
             base = scratch_root.local = "file://" + tempfile.mkdtemp(prefix="slicemm-")
     return base.rstrip("/")
 
 
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Write df as Parquet in the shared scratch folder and read it back: lineage ends here."""
+    """Write df as Parquet in the shared scratch folder and read it back: lineage ends here.
+
+    Spark's own setting for it lets the shuffle files of this one query go when the query ends, as nothing reads them again.
+    """
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/slicemm-{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     try:
         jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
         jpath.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(jpath)
@@ -51,18 +64,7 @@ def discard(*tables: DataFrame) -> None:
 
 def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """Mark a materialised df for broadcast only if it has at most `limit` rows; else leave it to a shuffle join."""
-    return F.broadcast(df) if len(df.limit(limit + 1).select(F.lit(1)).collect()) <= limit else df
-
-
-def release(spark: SparkSession) -> None:
-    """Let Spark drop shuffle files of finished steps now rather than at the next collection of garbage."""
-    import gc
-
-    gc.collect()
-    try:
-        spark._jvm.System.gc()
-    except Exception:
-        return
+    return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

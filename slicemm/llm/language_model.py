@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE_WORDS, Words, documents, materialise, mix, release, signed, slices
+from .common import SPACE_WORDS, Words, documents, materialise, mix, signed, slices
 from .gru import CLASSES, END, OPEN, PER_CLASS, WORDS, Adam, Run, flat, initial, learn, log_probabilities, shaped
 
 CHUNK = 12 << 20
@@ -268,7 +268,6 @@ def score_documents(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     parts = 1 << min(12, (int(spark.conf.get("spark.sql.shuffle.partitions")) - 1).bit_length())
     seen = materialise(scan(docs, doc_id, text, parts), "chunks")
     summed = materialise(added_up(seen.where("places is null")), "summed")
-    release(spark)
     lexicon = Lexicon(summed)
     weights = train(docs, lexicon, doc_id, text)
     of_docs = seen.where("places is not null").select("chunk", "part", "doc_id", "held_out", "places", "hash", "uses", "open")

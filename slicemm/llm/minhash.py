@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ODD, SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, release, signed, slices, small
+from .common import ODD, SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, signed, slices, small
 from .components import connected_components
 from .rarity import bin_counts, may_reach, prefixes
 
@@ -143,7 +143,6 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     key = ["fp1", "fp2", "n_shingles"]
     classes = signed_docs.where("n_shingles > 0").groupBy(*key).agg(F.min("doc_id").alias("node"), F.first("bands").alias("bands"), F.first("sig").alias("sig"))
     nodes = materialise(classes, "classes")
-    release(spark)
     buckets = nodes.select(F.explode("bands").alias("bucket"), "node", F.col("n_shingles").cast("int").alias("n"))
     shared = materialise(buckets.groupBy("bucket").agg(F.min("node").alias("pivot"), F.max("node").alias("last"), F.min_by("n", "node").alias("m")).where("pivot < last").drop("last"), "buckets")
     near = (100 * F.least("n", "m") >= percent * F.greatest("n", "m"))
@@ -151,7 +150,6 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     tested = materialise(members.where((F.col("node") != F.col("pivot")) & near).select(F.col("pivot").alias("u"), F.col("node").alias("v")).distinct(), "tested")
     links = confirm(tested, nodes, docs, doc_id, text, k, percent, hashes)
     component = connected_components(links)
-    release(spark)
     component = materialise(component, "components")
     labelled = materialise(members.select("bucket", "node").join(component, "node", "left").withColumn("component", F.coalesce("component", "node")), "labelled")
     mixed = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("size")).where("low < high and size > 2")
@@ -168,7 +166,6 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
         pairs = found.select(F.col("node").alias("u"), F.col("other").alias("v")).distinct().join(tested, ["u", "v"], "left_anti")
         links = links.union(confirm(materialise(pairs, "pairs"), nodes, docs, doc_id, text, k, percent, hashes))
         component = connected_components(links)
-    release(spark)
     component = component.select(F.col("node").alias("class_id"), "component")
     of_doc = signed_docs.select("doc_id", *key).join(nodes.select(*key, F.col("node").alias("class_id")), key, "left").withColumn("class_id", F.coalesce("class_id", "doc_id"))
     out = of_doc.join(component, "class_id", "left")

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, powers, ranges, release, signed, slices, slide, small
+from .common import SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, powers, ranges, signed, slices, slide, small
 
 WINDOW, GRAM = 50, 10
 TREE_SUFFIXES = 200_000
@@ -182,14 +182,12 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window:
     found = materialise(scan(docs, doc_id, text, window, gram), "stretches")
     shared = materialise(found.groupBy("key").agg(F.min("doc").alias("low"), F.max("doc").alias("high")).where("low < high").select("key"), "shared")
     places = materialise(found.join(small(shared, IDS_IN_BROADCAST), "key"), "places")
-    release(spark)
     first = places.groupBy("key", "body").agg(F.min(F.struct("doc", "start", "count")).alias("f")).select("key", "body", "f.*")
     first = materialise(first, "first")
     sizes = first.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("count") + F.lit(window - 1)).alias("words")).where("n > 1")
     sizes = materialise(sizes, "sizes")
     wanted = first.join(small(sizes.select("key"), IDS_IN_BROADCAST), "key", "left_semi")
     stretches = materialise(fetch(docs, doc_id, text, wanted, window), "texts")
-    release(spark)
     large = small(materialise(sizes.where(F.col("words") > suffixes).select("key"), "large"))
     inner = trees(stretches.join(large, "key", "left_anti"), window, suffixes).unionByName(whole_windows(stretches.join(large, "key", "left_semi"), window))
     inner = materialise(inner.where(F.size("inner") > 0), "inner")
