@@ -1,21 +1,27 @@
 """Line dedup by an exact set-similarity join of lines.
 
-A line is the set of its words, letter case folded, known by a 64-bit hash.  One pass keeps each distinct set's first line
-(by document, then line); the join is among those.
-
-Words of a line are ordered by rarity: by how often their bin is used, then by hash.  Single rare words are poor keys:
-in a fixed vocabulary their lines grow with the corpus, and pairs with its square.  So the items of the prefix filter are
-pairs of neighbours in that order (a line of one word has that word).  Lines of n and m words with overlap c share
-3c - 1 - n - m of them at least, since a word of one line only breaks two of its own pairs and one of the other's; that is
-positive for all sizes above one where `percent` is 80, and gives the prefix
-lengths, and with sizes and places the length and position filters.  What passes is compared as whole sets.
-
-A line is removed if an earlier line has a Jaccard similarity of at least `percent`, itself removed or not; equal sets are
-such lines.  Only one earlier match is needed, so each line first meets the earliest line of each of its items; a line that
-this does not settle then meets all earlier lines of its items.
-
-Defined results: null text has no lines; lines without a word are kept and match nothing; rows that repeat an id must
-repeat its text, and are cut alike; an empty table gives no rows.
+A line is the set of its words, letter case folded; words and sets are known by 64-bit hashes, sets by two of them.  A line
+is removed if an earlier line (by document, then line) has a Jaccard similarity of at least `percent`, itself removed or
+not; equal sets are such lines.
+
+Words of a line are ordered by rarity: by how often their bin is used in the corpus, then by hash.  Each place of that order
+is an item: the word itself if it is rare, else the word and its successor, since lines that share one frequent word grow
+with the square of the corpus.  Of two lines that are alike, one lacks at most D words of the other's and has at most G more;
+D words gone and G come in break at most D rare items, and 2 D + G in all.  So the first item that both have stands within
+that many places plus one in either line: this is the prefix, and for a pair of sizes the position filter.  Lengths, and the
+number of differing bits of two 64-bit parities of the sets (never more than the words that differ), rule out most others.
+
+1. One scan keeps each distinct set's first line; all others are removed.
+2. Prefix items go to their part of the hash range.  There each line keeps its most alike earlier line of each item.  Items
+   that offer more than one go on.
+3. Each line's best offer is verified on the full sets.  Lines it does not settle, and that have more offers, then meet all
+   of these in a join on the item.
+
+So copies of one line are never paired with one another unless their best offer fails.  A part that outgrows memory comes in
+portions; its lines then count as having more offers, so nothing is lost.
+
+Defined results: null text has no lines; lines without a word are kept and match nothing; rows that repeat an id are versions
+of one document: a line number that goes from one goes from all; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,12 +34,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ODD, SPACE_WORDS, Words, discard, documents, materialise, mix, release, signed, slices, small
+from .common import ODD, SPACE_WORDS, Words, discard, documents, materialise, mix, ranges, signed, slices, small
 from .minhash import distinct
-from .rarity import BINS
+from .packed import PIECE, by_part, pack, pieces, unpack
 
 PERCENT = 80
-IDS_IN_BROADCAST = 500_000
+BINS, BLOCK = 1 << 22, 1 << 16
+RARE = 100  # a word used more often is an item together with its successor
+END = np.uint64(0xE0D)
+PART_WORDS, MOST_PARTS, PART_BYTES = 2_000_000, 1 << 14, 64 << 20
+IDS_IN_BROADCAST = 100_000
+GROUP = 4096  # earlier lines of one item that a line is compared with at once
+MOST = (1 << 16) - 1
 
 
 class Lines:
@@ -55,225 +67,307 @@ class Lines:
         self.number = of_word[self.at] - before[self.doc] - self.doc  # counted from 0 within the text, lines without words included
         self.row, self.item = distinct(np.cumsum(new) - 1, words.hash)
         self.size = np.bincount(self.row, minlength=len(self.at))
-        begin = (np.cumsum(self.size) - self.size)
-        h = self.item
-        none = np.zeros(0, np.uint64)
-        self.set1 = np.add.reduceat(mix(h), begin) if len(h) else none
-        self.set2 = np.add.reduceat(mix(h ^ ODD), begin) if len(h) else none
+        self.begin = np.cumsum(self.size) - self.size
+        self.set1, self.set2 = (self.over(np.add, mix(x)) for x in (self.item, self.item ^ ODD))
 
+    def over(self, op: np.ufunc, x: np.ndarray) -> np.ndarray:
+        return op.reduceat(x, self.begin) if len(x) else np.zeros(0, np.uint64)
 
-def scan(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """(doc, line, set1, set2, n) of every line with a word."""
-    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("set1", T.LongType()), T.StructField("set2", T.LongType()), T.StructField("n", T.IntegerType())])
+    def first_of_sets(self, doc: np.ndarray) -> np.ndarray:
+        """Is a line the first of its set in this batch, by the ids of its texts?"""
+        order = np.lexsort((self.number, doc[self.doc], self.set2, self.set1))
+        new = np.ones(len(order), bool)
+        new[1:] = (np.diff(self.set1[order]) != 0) | (np.diff(self.set2[order]) != 0)
+        out = np.zeros(len(order), bool)
+        out[order[new]] = True
+        return out
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in slices(whole, "text"):
-                x = Lines(batch.column(1))
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc)), pa.array(x.number.astype(np.int32)), pa.array(signed(x.set1)), pa.array(signed(x.set2)), pa.array(x.size.astype(np.int32))], names=schema.fieldNames())
+    def parity(self) -> np.ndarray:
+        """64 bits, each the parity of the words that fall on it."""
+        return self.over(np.bitwise_xor, np.uint64(1) << (mix(self.item) >> np.uint64(58)))
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).alias("text")).mapInArrow(run, schema)
 
-
-def word_counts(docs: DataFrame, text: str, bins: int = BINS) -> np.ndarray:
-    """Uses of the words of each bin: the driver sees `bins` numbers, whatever the corpus."""
-    schema = T.StructType([T.StructField("bin", T.IntegerType()), T.StructField("n", T.LongType())])
+# ---------------------------------------------------------------- rarity
+def word_levels(docs: DataFrame, text: str) -> tuple[np.ndarray, int]:
+    """Eight times the binary logarithm of the uses of each bin's words, and all words: the driver sees BINS bytes, whatever
+    the corpus.  Bins in which many words meet cost speed, not pairs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(bins, np.int64)
+        total = np.zeros(BINS, np.int64)
         for whole in batches:
-            for batch in slices(whole, "text"):
-                total += np.bincount(signed(Words(batch.column(0), SPACE_WORDS, lower=True).hash) % bins, minlength=bins)
+            for batch in slices(whole, "text", 16 << 20):
+                total += np.bincount(signed(Words(batch.column(0), SPACE_WORDS, lower=True).hash % np.uint64(BINS)), minlength=BINS)
         some = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=schema.fieldNames())
+        yield pieces(some // BLOCK, (some % BLOCK, total[some]))
 
-    out = np.zeros(bins, np.int64)
-    for b, n in docs.select(F.col(text).alias("text")).mapInArrow(run, schema).groupBy("bin").agg(F.sum("n")).collect():
-        out[b] = n
-    return out
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        totals: dict[int, np.ndarray] = {}  # at most BINS numbers
+        for batch in batches:
+            for part, body in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                at, n = unpack(body.as_py())
+                totals.setdefault(part, np.zeros(BLOCK, np.int64))[at] += n
+        levels = [(p, np.minimum(255, 8 * np.log2(1 + t)).astype(np.uint8).tobytes(), int(t.sum())) for p, t in totals.items()]
+        yield pa.RecordBatch.from_pylist([dict(zip(("part", "body", "n"), x, strict=True)) for x in levels], pa.schema([("part", pa.int32()), ("body", pa.binary()), ("n", pa.int64())]))
 
+    out, words = np.zeros(BINS, np.uint8), 0
+    counted = docs.select(F.col(text).alias("text")).mapInArrow(run, PIECE)
+    for row in counted.repartition("part").mapInArrow(add, T.StructType([*PIECE.fields, T.StructField("n", T.LongType())])).collect():
+        out[row.part * BLOCK : (row.part + 1) * BLOCK] = np.frombuffer(row.body, np.uint8)
+        words += row.n
+    return out, words
 
+
+# ---------------------------------------------------------------- filters
 def overlap(n, m, percent: int):
     """Least common words of sets of n and m words that are alike enough."""
     return -(-percent * (n + m) // (100 + percent))
 
 
-def prefix_table(percent: int, top: int) -> np.ndarray:
-    """Pairs of a line of n words that may be the first to be shared, by n: the most over all partners' sizes."""
-    out = np.zeros(top + 1, np.int64)
-    for n in range(1, top + 1):
-        m = np.arange(-(-percent * n // 100), 100 * n // percent + 1)
-        out[n] = max(1, (n - (3 * overlap(n, m, percent) - 1 - n - m)).max())
-    return out
+def broken(gone, come, rare, pairs: bool):
+    """Most items that can be broken, before one that is not, in a line whose first `rare` items are single words, if `gone` of
+    its words are not in the other line and `come` of the other's are not in it."""
+    return np.where(gone < rare, gone, 2 * gone + come - rare) if pairs else gone
+
+
+_prefix: dict[tuple[int, int, int], int] = {}
+
+
+def prefix(n: np.ndarray, rare: np.ndarray, percent: int) -> np.ndarray:
+    """Places of a line of n words, `rare` of them first and single, that can hold the first shared item."""
+    key, at = np.unique(n << 24 | np.minimum(rare, n), return_inverse=True)
+    out = np.empty(len(key), np.int64)
+    for i, k in enumerate(key.tolist()):
+        size, s = k >> 24, k & ((1 << 24) - 1)
+        if (percent, size, s) not in _prefix:
+            m = np.arange(-(-percent * size // 100), 100 * size // percent + 1)
+            c = overlap(size, m, percent)
+            _prefix[percent, size, s] = min(size, 1 + int(broken(size - c, m - c, s, successors(percent)).max()))
+        out[i] = _prefix[percent, size, s]
+    return out[at]
+
 
+def successors(percent: int) -> bool:
+    """May frequent words be items with their successors?  Above one half, lines that are alike keep one such item at least
+    (the last word's successor is the end); else all items are single words, of which they always share one."""
+    return percent > 50
 
-def neighbours(x: Lines, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hash, line and place of every pair of neighbours in rarity order."""
-    order = np.lexsort((x.item, counts[signed(x.item) % len(counts)], x.row))
-    item = x.item[order]
-    pair = np.empty(len(item), np.uint64)
-    pair[:-1] = mix(item[:-1] * ODD + mix(item[1:]))
-    at = np.arange(len(item)) - np.repeat(np.cumsum(x.size) - x.size, x.size)
-    own = at < np.repeat(x.size, x.size) - 1
-    single = np.repeat(x.size, x.size) == 1
-    pair[single] = mix(item[single])
-    keep = own | single
-    return pair[keep], x.row[keep], at[keep]
 
+def may_match(n, m, differ, at, their_at, percent: int):
+    """Length, parity and position filters; numbers of two lines as numpy arrays or columns."""
+    all_of, both = 100 + percent, n + m
+    sizes = (100 * n >= percent * m) & (100 * m >= percent * n)
+    parity = all_of * differ <= (100 - percent) * both
+    return sizes & parity & (all_of * at <= all_of * (n + both) - 3 * percent * both) & (all_of * their_at <= all_of * (m + both) - 3 * percent * both)
 
-SHORT = (1 << 15) - 1
-ENTRIES = T.StructType([T.StructField("item", T.LongType()), T.StructField("node", T.LongType()), T.StructField("rest", T.ShortType()), T.StructField("at", T.ShortType())])
 
+def items(x: Lines, doc: np.ndarray, levels: np.ndarray, percent: int, rare_uses: int = RARE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hash, line and place of the prefix items of every distinct line of a batch; doc: ids of its texts."""
+    level = levels[(x.item % np.uint64(BINS)).astype(np.int64)]
+    order = np.argsort(x.row.astype(np.int64) << 8 | level, kind="stable")  # items of a line come sorted by hash
+    word, level = x.item[order], level[order]
+    at = np.arange(len(word)) - np.repeat(x.begin, x.size)
+    rare = level <= 8 * np.log2(1 + rare_uses) if successors(percent) else np.ones(len(word), bool)
+    after = np.append(word[1:], np.uint64(0)) if len(word) else word
+    after[x.begin + x.size - 1] = END
+    item = np.where(rare, word, mix(word * ODD + mix(after)))
+    length = np.where(x.first_of_sets(doc), prefix(x.size, x.over(np.add, rare.astype(np.uint64)).astype(np.int64), percent), 0)
+    keep = np.flatnonzero(at < np.repeat(length, x.size))
+    return item[keep], x.row[keep], at[keep]
 
-def entries(docs: DataFrame, text: str, counts: np.ndarray, percent: int, parts: int) -> DataFrame:
-    """(part, item, node, n, at): prefix items of every distinct line of a batch, a row of arrays for each part of the hash range."""
-    schema = T.StructType([T.StructField("part", T.IntegerType()), *[T.StructField(f.name, T.ArrayType(f.dataType)) for f in ENTRIES]])
-    shared = docs.sparkSession.sparkContext.broadcast(counts)
-    inner = np.array((np.arange(parts + 1, dtype=object) * (1 << 64) // parts)[1:-1], np.uint64)
+
+# ---------------------------------------------------------------- steps
+def scan(docs: DataFrame) -> DataFrame:
+    """(doc, line, set1, set2) of every line with a word."""
+    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("set1", T.LongType()), T.StructField("set2", T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        limits = prefix_table(percent, 256)
         for whole in batches:
-            for batch in slices(whole, "text", 3 << 20):
-                x = Lines(batch.column(0))
-                if len(x.size) and x.size.max() >= len(limits):
-                    limits = prefix_table(percent, int(x.size.max()) * 2)
-                item, row, at = neighbours(x, shared.value)
-                once = np.zeros(len(x.size), bool)
-                once[np.unique(x.set1, return_index=True)[1]] = True
-                keep = np.flatnonzero(once[row] & (at < limits[x.size[row]]))
-                keep = keep[np.argsort(item[keep])]
-                item, row, at = item[keep], row[keep], at[keep]
-                bound = np.concatenate([[0], np.searchsorted(item, inner), [len(item)]]).astype(np.int32)
-                columns = signed(item), signed(x.set1)[row], np.clip(x.size - 1 - limits[x.size], 0, SHORT)[row].astype(np.int16), np.minimum(at, SHORT).astype(np.int16)
-                yield pa.RecordBatch.from_arrays([pa.array(np.arange(parts, dtype=np.int32)), *(pa.ListArray.from_arrays(pa.array(bound), pa.array(c)) for c in columns)], names=schema.fieldNames())
-
-    return docs.select(F.col(text).alias("text")).mapInArrow(run, schema)
-
-
-def shared_entries(pieces: DataFrame) -> DataFrame:
-    """(item, node, n, at) of the items that two or more distinct lines have; a task holds one part at a time."""
-    names = ENTRIES.fieldNames()
-
-    def solve(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        item, node, n, at = (np.concatenate([b.column(k).flatten().to_numpy() for b in held]) for k in range(1, 5))
-        order = np.argsort(item)
-        item, node = item[order], node[order]
-        head = np.flatnonzero(np.append(True, item[1:] != item[:-1])) if len(item) else np.zeros(0, np.int64)
-        several = np.minimum.reduceat(node, head) != np.maximum.reduceat(node, head) if len(item) else np.zeros(0, bool)
-        keep = np.repeat(several, np.diff(np.append(head, len(item))))
-        own = order[keep]
-        yield pa.RecordBatch.from_arrays([pa.array(item[keep]), pa.array(node[keep]), pa.array(n[own]), pa.array(at[own])], names=names)
+            for batch in slices(whole, "text"):
+                x = Lines(batch.column(1))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc)), pa.array(x.number.astype(np.int32)), pa.array(signed(x.set1)), pa.array(signed(x.set2))], names=schema.fieldNames())
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        for batch in batches:
-            for i in range(batch.num_rows):
-                row = batch.slice(i, 1)
-                if held and held[-1].column(0)[0] != row.column(0)[0]:
-                    yield from solve(held)
-                    held = []
-                held.append(row)
-        if held:
-            yield from solve(held)
+    return docs.mapInArrow(run, schema)
 
-    return pieces.repartition("part").sortWithinPartitions("part").mapInArrow(run, ENTRIES)
 
+def entries(docs: DataFrame, levels: np.ndarray, parts: int, percent: int, rare_uses: int) -> DataFrame:
+    """Prefix items by part: low half of the item, document, line, parity, words, place."""
+    shared = docs.sparkSession.sparkContext.broadcast(levels)
+    inner = np.array([(1 << 64) * i // parts for i in range(1, parts)], np.uint64)
 
-def line_sets(docs: DataFrame, doc_id: str, text: str, places: DataFrame) -> DataFrame:
-    """(node, items) of the lines at these places (doc, line)."""
-    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("node", T.LongType()), T.StructField("items", T.ArrayType(T.LongType()))])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole, "text", 8 << 20):
+                x = Lines(batch.column(1))
+                doc = batch.column(0).to_numpy(zero_copy_only=False)
+                item, row, at = items(x, doc, shared.value, percent, rare_uses)
+                part = np.searchsorted(inner, item, "right")
+                order = np.argsort(part.astype(np.uint16), kind="stable")
+                item, row, at = item[order], row[order], at[order]
+                yield pieces(part[order], (signed(item & np.uint64(0xFFFFFFFF)), doc[x.doc][row], x.number[row], x.parity()[row], x.size[row], np.minimum(at, MOST)))
+
+    return docs.where("doc is not null").mapInArrow(run, PIECE)
+
+
+OFFER = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("their_doc", T.LongType()), T.StructField("their_line", T.IntegerType()), T.StructField("differ", T.IntegerType()), T.StructField("more", T.BooleanType()), T.StructField("body", T.BinaryType())])
+
+
+def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -> DataFrame:
+    """For each line and item, its most alike earlier line that passes the filters, and whether there are `more`; and, as
+    packed columns in `body`, the entries of items that have more for some line."""
+
+    def solve(held: list[np.ndarray], whole: bool) -> Iterator[pa.RecordBatch]:
+        order = np.lexsort((held[2], held[1], held[0]))
+        item, doc, line, parity, n, at = (c[order] for c in held)
+        new = np.append(True, item[1:] != item[:-1])
+        head = np.flatnonzero(new)
+        group = np.cumsum(new) - 1
+        size = np.diff(np.append(head, len(item)))
+        rank = np.arange(len(item)) - head[group]
+        found = np.zeros(len(item), np.int32)
+        best = np.full(len(item), 1 << 20, np.int64)
+        which = np.full(len(item), -1, np.int64)
+        rows, back = np.flatnonzero(size[group] > 1), 0
+        while back < group_rows:  # each row with the one `back` places before it in its group
+            back += 1
+            rows = rows[rank[rows] >= back]
+            if not len(rows):
+                break
+            other = rows - back
+            differ = np.bitwise_count(parity[rows] ^ parity[other]).astype(np.int64)
+            good = may_match(n[rows], n[other], differ, at[rows], at[other], percent) & ((doc[rows] != doc[other]) | (line[rows] != line[other]))
+            mine, differ, other = rows[good], differ[good], other[good]
+            found[mine] += 1
+            nearer = differ <= best[mine]
+            best[mine[nearer]], which[mine[nearer]] = differ[nearer], other[nearer]
+        unseen = (rank > group_rows) if whole else np.ones(len(item), bool)
+        more = (found > 1) | unseen
+        said = np.flatnonzero((which >= 0) | more)
+        other = which[said]
+        null = lambda x, t: pa.array(np.where(other < 0, 0, x[other]), t, mask=other < 0)
+        if len(said):
+            k = len(said)
+            yield pa.RecordBatch.from_arrays([pa.array(doc[said]), pa.array(line[said].astype(np.int32)), null(doc, pa.int64()), null(line.astype(np.int32), pa.int32()), null(best.astype(np.int32), pa.int32()), pa.array(more[said]), pa.nulls(k, pa.binary())], names=OFFER.fieldNames())
+        wide = np.zeros(len(head), bool)
+        wide[group[more]] = True
+        rest = np.flatnonzero(wide[group])
+        for k in range(0, len(rest), 1 << 16):
+            r = rest[k : k + (1 << 16)]
+            body = pack((item[r], doc[r], line[r], parity[r], n[r], at[r]))
+            yield pa.RecordBatch.from_arrays([*(pa.nulls(1, pa.from_numpy_dtype(t) if t else pa.bool_()) for t in (np.int64, np.int32, np.int64, np.int32, np.int32, None)), pa.array([body], pa.binary())], names=OFFER.fieldNames())
+
+    return by_part(shipped, OFFER, solve, part_bytes)
+
+
+def line_sets(docs: DataFrame, places: DataFrame) -> DataFrame:
+    """(doc, line, items) of the lines at these places."""
+    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("items", T.ArrayType(T.LongType()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "text"):
                 x = Lines(batch.column(1))
-                bound = np.concatenate([[0], np.cumsum(x.size)]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc)), pa.array(x.number.astype(np.int32)), pa.array(signed(x.set1)), pa.ListArray.from_arrays(pa.array(bound), pa.array(signed(x.item)))], names=schema.fieldNames())
-
-    of = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).alias("text")).join(small(places.select("doc").distinct(), IDS_IN_BROADCAST), "doc", "left_semi")
-    return of.mapInArrow(run, schema).join(small(places, IDS_IN_BROADCAST), ["doc", "line"], "left_semi").select("node", "items")
-
-
-def alike(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The later nodes of those pairs (node, earlier) that are alike enough."""
-    a, b = sets.withColumnRenamed("items", "x"), sets.select(F.col("node").alias("earlier"), F.col("items").alias("y"))
-    full = pairs.join(a, "node").join(b, "earlier").select("node", F.size(F.array_intersect("x", "y")).cast("long").alias("c"), (F.size("x") + F.size("y")).cast("long").alias("s"))
-    return full.where((100 + percent) * F.col("c") >= percent * F.col("s")).select("node").distinct()
-
-
-def similar_lines(docs: DataFrame, first: DataFrame, doc_id: str, text: str, percent: int) -> DataFrame:
-    """(node): distinct lines with an earlier line that is alike enough; first: (node, place)."""
-    spark = docs.sparkSession
-    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    release(spark)
-    shared = materialise(shared_entries(entries(docs, text, word_counts(docs, text), percent, parts)), "shared-entries")
-    release(spark)
-    # sizes are those of the first table: an entry's own is short, and very long lines don't fit it
-    found = materialise(shared.distinct().join(first, "node").withColumn("n", F.col("words")), "placed-entries")
-    discard(shared)
-    n, m, at, theirs = F.col("n"), F.col("m"), F.col("at"), F.col("their_at")
-    least = 3 * F.expr(f"({percent} * (n + m) + {99 + percent}) div {100 + percent}") - 1 - n - m
-    most = F.least(n - 1 - at, m - 1 - theirs)
-    sizes = 100 * F.least(n, m) >= percent * F.greatest(n, m)
-    first_place = (most >= least) | (F.greatest(at, theirs) >= SHORT)
-    possible = sizes & first_place
-    head = found.groupBy("item").agg(F.min(F.struct("place", "node", "n", "at")).alias("h")).select("item", F.col("h.place").alias("their_place"), F.col("h.node").alias("earlier"), F.col("h.n").alias("m"), F.col("h.at").alias("their_at"))
-    of_all = found.select("item", F.col("place").alias("their_place"), F.col("node").alias("earlier"), F.col("n").alias("m"), F.col("at").alias("their_at"), F.col("rest").alias("their_rest"))
-    # an item's earliest line may fail the filters where a later one passes, so the second step asks all of them
-    near = lambda lines, other: lines.join(other, "item").where((F.col("their_place") < F.col("place")) & possible).select("node", "earlier").distinct()
-    pairs = materialise(near(found, head), "pairs")
-    settled = materialise(alike(pairs, sets_of(docs, doc_id, text, pairs, first), percent), "settled")
-    release(spark)
-    rest = found.join(small(settled, IDS_IN_BROADCAST), "node", "left_anti")
-    # shared items beyond the prefixes are at most as many as the longer rest: what the prefixes share must make up the need;
-    # only the first shared item has to be `possible`, those after it count too
-    met = rest.join(of_all, "item").where((F.col("their_place") < F.col("place")) & sizes)
-    room = F.greatest("rest", "their_rest")
-    met = met.groupBy("node", "earlier").agg(F.count(F.lit(1)).alias("c"), F.max(room).alias("room"), F.max(least).alias("least"), F.max(first_place).alias("first"))
-    met = met.where(F.col("first") & ((F.col("c") + F.col("room") >= F.col("least")) | (F.col("room") >= SHORT))).select("node", "earlier")
-    more = materialise(met.join(pairs, ["node", "earlier"], "left_anti"), "more-pairs")
-    release(spark)
-    return settled.union(alike(more, sets_of(docs, doc_id, text, more, first), percent))
-
-
-def sets_of(docs: DataFrame, doc_id: str, text: str, pairs: DataFrame, first: DataFrame) -> DataFrame:
-    """Sets of the lines in these pairs, read where each first stands."""
-    used = materialise(pairs.select("node").union(pairs.select("earlier")).distinct(), "used")
-    places = materialise(first.join(small(used, IDS_IN_BROADCAST), "node", "left_semi").select("place.doc", "place.line"), "places")
-    return materialise(line_sets(docs, doc_id, text, places), "line-sets")
-
-
-def removed_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> DataFrame:
-    """(doc, lines, n_lines): numbers of the removed lines of each document with lines."""
-    seen = materialise(scan(docs, doc_id, text), "lines")
-    first = seen.groupBy(F.col("set1").alias("node")).agg(F.min(F.struct("doc", "line")).alias("place"), F.first("n").alias("words"))
-    first = materialise(first, "first-lines")
-    gone = similar_lines(docs, first, doc_id, text, percent).withColumn("alike", F.lit(True))
-    verdict = materialise(first.select("node", "place").join(gone, "node", "left"), "verdicts")
-    each = seen.join(verdict, seen["set1"] == verdict["node"])
-    removed = F.coalesce("alike", F.lit(False)) | (F.struct("doc", "line") != F.col("place"))
-    return materialise(each.groupBy("doc").agg(F.sort_array(F.collect_set(F.when(removed, F.col("line")))).alias("lines"), F.count_distinct("line").alias("n_lines")), "removed-lines")
+                wanted = batch.column(2)
+                of = np.repeat(np.arange(batch.num_rows), np.diff(wanted.offsets.to_numpy()))
+                keep = np.flatnonzero(np.isin(x.doc << 32 | x.number, of << 32 | wanted.flatten().to_numpy()))
+                bound = np.concatenate([[0], np.cumsum(x.size[keep])]).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc[keep])), pa.array(x.number[keep].astype(np.int32)), pa.ListArray.from_arrays(pa.array(bound), pa.array(signed(x.item[ranges(x.begin[keep], x.size[keep])])))], names=schema.fieldNames())
+
+    lists = materialise(places.groupBy("doc").agg(F.collect_set("line").alias("wanted")), "wanted-lines")
+    sets = materialise(docs.join(small(lists, IDS_IN_BROADCAST), "doc").select("doc", "text", "wanted").mapInArrow(run, schema), "line-sets")
+    discard(lists)
+    return sets
+
+
+PLACE, THEIRS = ["doc", "line"], ["their_doc", "their_line"]
+
+
+def verified(docs: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
+    """Places of the lines in `pairs` that are alike enough to one of theirs, by the full sets."""
+    places = pairs.select(*PLACE).union(pairs.select(*THEIRS)).distinct()
+    sets = line_sets(docs, places)
+    theirs = sets.select(F.col("doc").alias("their_doc"), F.col("line").alias("their_line"), F.col("items").alias("theirs"))
+    common, both = F.size(F.array_intersect("items", "theirs")), F.size("items") + F.size("theirs")
+    full = pairs.join(theirs, THEIRS).join(sets, PLACE).where((100 + percent) * common.cast("long") >= percent * both.cast("long"))
+    out = materialise(full.select(*PLACE).distinct(), "verified")
+    discard(sets)
+    return out
 
 
-def without_lines(docs: DataFrame, removed: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """docs with their removed lines gone; a text all of whose lines go is empty."""
-    gone = removed.where(F.size("lines") > 0).select(F.col("doc").alias("__doc"), F.col("lines").alias("__gone"))
-    joined = docs.join(gone, F.col(doc_id).cast("long") == F.col("__doc"), "left")
-    joined = joined.withColumn("__lines", F.when(F.col("__gone").isNotNull(), F.split(F.col(text), "\n", -1)))
-    left = F.array_except(F.sequence(F.lit(0), F.size("__lines") - 1), "__gone")
-    kept = F.array_join(F.transform(left, lambda i: F.get("__lines", i)), "\n")
-    return joined.withColumn(text, F.when(F.col("__gone").isNull(), F.col(text)).otherwise(kept)).select(*docs.columns)
+def entry_rows(bodies: DataFrame) -> DataFrame:
+    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("item", "doc", "line", "parity", "n", "at")])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for body in batch.column(0):
+                yield pa.RecordBatch.from_arrays([pa.array(signed(c) if c.dtype == np.uint64 else c) for c in unpack(body.as_py())], names=schema.fieldNames())
+
+    return bodies.select("body").mapInArrow(run, schema)
+
+
+def similar_lines(docs: DataFrame, first: DataFrame, percent: int, rare_uses: int, part_words: int, part_bytes: int, group_rows: int) -> DataFrame:
+    """(doc, line): lines of `first` with an earlier line that is alike enough."""
+    levels, words = word_levels(docs, "text")
+    parts = max(1, min(MOST_PARTS, words // part_words))
+    offered = materialise(offers(entries(docs, levels, parts, percent, rare_uses), percent, part_bytes, group_rows), "offers")
+    their = F.struct("differ", *THEIRS)
+    best = offered.where("body is null").groupBy(*PLACE).agg(F.min(F.when(F.col("their_doc").isNotNull(), their)).alias("b"), F.max("more").alias("more"), F.min(F.struct(*THEIRS)).alias("low"), F.max(F.struct(*THEIRS)).alias("high"))
+    best = best.withColumn("more", F.col("more") | (F.col("low") != F.col("high"))).select(*PLACE, "b.their_doc", "b.their_line", "more")
+    best = materialise(best.join(first, PLACE, "left_semi"), "best-offers")
+    settled = verified(docs, best.where("their_doc is not null").select(*PLACE, *THEIRS), percent)
+    waiting = materialise(best.where("more").select(*PLACE).join(settled, PLACE, "left_anti"), "open-lines")
+    if waiting.take(1):
+        rows = materialise(entry_rows(offered.where("body is not null")), "open-entries")
+        theirs = rows.select("item", F.col("doc").alias("their_doc"), F.col("line").alias("their_line"), F.col("parity").alias("their_parity"), F.col("n").alias("m"), F.col("at").alias("their_at"))
+        differ = F.bit_count(F.col("parity").bitwiseXOR(F.col("their_parity")))
+        earlier = F.struct(*THEIRS) < F.struct(*PLACE)
+        met = rows.join(small(waiting, IDS_IN_BROADCAST), PLACE, "left_semi").join(theirs, "item").where(earlier & may_match(F.col("n"), F.col("m"), differ, F.col("at"), F.col("their_at"), percent))
+        tested = best.select(*PLACE, *THEIRS).where("their_doc is not null")
+        single = offered.where("their_doc is not null").select(*PLACE, *THEIRS).join(small(waiting, IDS_IN_BROADCAST), PLACE, "left_semi")  # items with no more than one
+        pairs = materialise(met.select(*PLACE, *THEIRS).union(single).distinct().join(tested, PLACE + THEIRS, "left_anti"), "more-pairs")
+        settled = materialise(settled.union(verified(docs, pairs, percent)), "settled")
+        discard(rows, pairs)
+    discard(offered, best, waiting)
+    return settled
+
+
+def removed_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT, rare_uses: int = RARE, part_words: int = PART_WORDS, part_bytes: int = PART_BYTES, group_rows: int = GROUP) -> DataFrame:
+    """(doc, lines): numbers of the lines that go, for each document that has some."""
+    if not 0 < percent <= 100:
+        raise ValueError("percent is above 0 and at most 100")
+    docs = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).alias("text"))
+    seen = materialise(scan(docs), "lines")
+    place = F.struct(*PLACE)
+    first = materialise(seen.groupBy("set1", "set2").agg(F.min(place).alias("first")), "first-lines")
+    copies = seen.join(first, ["set1", "set2"]).where(place != F.col("first")).select(*PLACE)
+    copies = materialise(copies, "copies")
+    discard(seen)
+    alike = similar_lines(docs, first.select("first.*"), percent, rare_uses, part_words, part_bytes, group_rows)
+    removed = materialise(copies.union(alike).groupBy("doc").agg(F.sort_array(F.collect_set("line")).alias("lines")), "removed-lines")
+    discard(copies, first, alike)
+    return removed
 
 
-def dedup_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT) -> DataFrame:
+def without_lines(docs: DataFrame, removed: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """docs with their removed lines gone, and `lines`, the numbers of those; a text all of whose lines go is empty."""
+    names = docs.columns
+    inner = docs.toDF(*[f"c{i}" for i in range(len(names))]).alias("d")  # no name of the table can clash with those used here
+    key, body = (F.col(f"d.c{names.index(c)}") for c in (doc_id, text))
+    joined = inner.join(small(removed, IDS_IN_BROADCAST).alias("r"), key.cast("long") == F.col("r.doc"), "left")
+    whole = F.split(body, "\n", -1)
+    left = F.array_except(F.sequence(F.lit(0), F.size(whole) - 1), F.col("r.lines"))
+    kept = F.array_join(F.transform(left, lambda i: F.get(whole, i)), "\n")
+    cut = F.when(F.col("r.lines").isNull(), body).otherwise(kept)
+    return joined.select(*[(cut if c == text else F.col(f"d.c{i}")).alias(c) for i, c in enumerate(names)], F.col("r.lines"))
+
+
+def dedup_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT, **options) -> DataFrame:
     """docs with every line gone that is like an earlier one; order and other columns stay."""
-    return without_lines(docs, removed_lines(docs, doc_id, text, percent), doc_id, text)
+    return without_lines(docs, removed_lines(docs, doc_id, text, percent, **options), doc_id, text).drop(F.col("r.lines"))
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir, "doc_id", "text")
-    removed = removed_lines(docs)
-    cut = without_lines(docs, removed, "doc_id", "text").select("doc_id", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
-    of = removed.select(F.col("doc").alias("doc_id"), "n_lines", F.size("lines").cast("long").alias("n_removed"))
-    return cut.join(of, "doc_id", "left").select("doc_id", F.coalesce("n_lines", F.lit(0)).alias("n_lines"), F.coalesce("n_removed", F.lit(0)).alias("n_removed"), "kept_sha256")
+    cut = without_lines(docs, removed_lines(docs), "doc_id", "text")
+    worded = lambda c: F.size(F.filter(F.split(F.coalesce(c, F.lit("")), "\n"), lambda s: s.rlike(r"[^\x20\x09-\x0D]"))).cast("long")
+    n_removed = F.greatest(F.coalesce(F.size("r.lines"), F.lit(0)), F.lit(0)).cast("long")
+    return cut.select("doc_id", (worded(F.col("text")) + n_removed).alias("n_lines"), n_removed.alias("n_removed"), F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))

@@ -125,22 +125,45 @@ def test_components(spark):
     assert connected_components(spark.createDataFrame([], "u long, v long")).count() == 0
 
 
-def test_lines(docs, texts):
-    got = {r.doc: r for r in line_dedup.removed_lines(docs).collect()}
+@pytest.mark.parametrize(("percent", "settings"), [(80, {}), (80, {"rare_uses": 3, "part_words": 500}), (80, {"rare_uses": 0, "part_bytes": 2000}), (60, {"rare_uses": 2, "group_rows": 2}), (40, {}), (100, {})])
+def test_lines(docs, texts, percent, settings):
+    got = {r.doc: r.lines for r in line_dedup.removed_lines(docs, percent=percent, **settings).collect()}
     lines = [(i, j, frozenset(SPACE.findall(x.translate(LOW)))) for i, t in sorted(texts.items()) for j, x in enumerate((t or "").split("\n"))]
     lines = [x for x in lines if x[2]]
     gone = {}
     for k, (i, j, s) in enumerate(lines):
-        if any(180 * len(s & o) >= 80 * (len(s) + len(o)) for *_, o in lines[:k]):
+        if any((100 + percent) * len(s & o) >= percent * (len(s) + len(o)) for *_, o in lines[:k]):
             gone.setdefault(i, []).append(j)
-    assert {i: r.lines for i, r in got.items() if r.lines} == gone
-    assert {i: r.n_lines for i, r in got.items()} == dict(Counter(i for i, *_ in lines))
+    assert got == gone
+    if settings or percent != 80:
+        return
     cut = {r.doc_id: r.text for r in line_dedup.dedup_lines(docs).collect()}
+    assert line_dedup.dedup_lines(docs).columns == docs.columns
     for i, t in texts.items():
         assert cut[i] == (t if i not in gone else "\n".join(x for j, x in enumerate(t.split("\n")) if j not in gone[i])), i
     assert line_dedup.dedup_lines(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("options", [{"rare_uses": 8}, {"rare_uses": 0, "group_rows": 1}, {"part_bytes": 500}])
+def test_lines_random(spark, options):
+    """Variants of a few lines, many at the threshold, in a small vocabulary; repeated rows and clashing names."""
+    rng = np.random.default_rng(3)
+    bases = [rng.choice(300, rng.integers(2, 40), replace=False).tolist() for _ in range(25)]
+    texts = []
+    for _ in range(400):
+        w = list(bases[rng.integers(len(bases))])
+        for _ in range(rng.integers(0, 1 + len(w) // 5)):
+            w[rng.integers(len(w))] = int(rng.integers(300))
+        texts.append(" ".join(f"v{x}" for x in w[rng.integers(0, 2) :]) + "\n" * int(rng.integers(0, 2)))
+    rows = [(i, t, 1, "x") for i, t in enumerate(texts)]
+    frame = spark.createDataFrame(rows + rows[:3], "doc_id long, text string, doc int, lines string").repartition(7)
+    cut = line_dedup.dedup_lines(frame, **options)
+    got = {r.doc_id for r in cut.collect() if not r.text.strip()}
+    sets = [frozenset(t.split()) for t in texts]
+    want = {i for i, s in enumerate(sets) if not s or any(180 * len(s & o) >= 80 * (len(s) + len(o)) for o in sets[:i])}
+    assert got == want and cut.columns == frame.columns and cut.count() == 403 and 50 < len(want) < 390
+
+
 def test_lines_count_later_shared_items(spark):
     """18 of 20 words in common, found by an item whose earliest line is unlike: items after the first shared one count too."""
     shared = [f"x{i}" for i in range(1, 19)]
