@@ -9,7 +9,7 @@ is an item: the word itself if it is rare, else the word and its successor, sinc
 with the square of the corpus.  Of two lines that are alike, one lacks at most D words of the other's and has at most G more;
 D words gone and G come in break at most D rare items, and 2 D + G in all.  So the first item that both have stands within
 that many places plus one in either line: this is the prefix, and for a pair of sizes the position filter.  Lengths, and the
-number of differing bits of two 64-bit parities of the sets (never more than the words that differ), rule out most others.
+number of differing bits of 128-bit parities of the sets (never more than the words that differ), rule out most others.
 
 1. One scan keeps each distinct set's first line; all others are removed.
 2. Prefix items go to their part of the hash range.  There each line keeps its most alike earlier line of each item.  Items
@@ -39,20 +39,31 @@ from .minhash import distinct
 from .packed import PIECE, by_part, pack, pieces, unpack
 
 PERCENT = 80
-BINS, BLOCK = 1 << 22, 1 << 16
+BINS, BLOCK = 1 << 20, 1 << 16
 RARE = 100  # a word used more often is an item together with its successor
 END = np.uint64(0xE0D)
 PART_WORDS, MOST_PARTS, PART_BYTES = 2_000_000, 1 << 14, 64 << 20
-IDS_IN_BROADCAST = 100_000
+IDS_IN_BROADCAST, LISTS_IN_BROADCAST = 200_000, 300_000
 GROUP = 4096  # earlier lines of one item that a line is compared with at once
 MOST = (1 << 16) - 1
 
 
+def at_first_place(set1: np.ndarray, set2: np.ndarray, doc: np.ndarray, line: np.ndarray) -> np.ndarray:
+    """Which of these lines stand at the smallest place of their set; more than one where a row is repeated."""
+    order = np.lexsort((line, doc, set2, set1))
+    new = np.ones(len(order), bool)
+    new[1:] = (np.diff(set1[order]) != 0) | (np.diff(set2[order]) != 0)
+    head = order[np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))]
+    out = np.empty(len(order), bool)
+    out[order] = (doc[order] == doc[head]) & (line[order] == line[head])
+    return out
+
+
 class Lines:
     """Lines of a batch of texts that hold a word, and their distinct word hashes."""
 
     def __init__(self, column: pa.Array):
-        words = Words(column, SPACE_WORDS, lower=True)
+        self.words = words = Words(column, SPACE_WORDS, lower=True)
         breaks = np.flatnonzero(words.data == 10)
         # the line of a word, counted over the whole batch: line breaks and ends of texts before it
         step = np.zeros(len(words.start) + 1, np.int64)
@@ -74,46 +85,63 @@ class Lines:
         return op.reduceat(x, self.begin) if len(x) else np.zeros(0, np.uint64)
 
     def first_of_sets(self, doc: np.ndarray) -> np.ndarray:
-        """Is a line the first of its set in this batch, by the ids of its texts?"""
-        order = np.lexsort((self.number, doc[self.doc], self.set2, self.set1))
-        new = np.ones(len(order), bool)
-        new[1:] = (np.diff(self.set1[order]) != 0) | (np.diff(self.set2[order]) != 0)
-        out = np.zeros(len(order), bool)
-        out[order[new]] = True
-        return out
+        """Is a line at the first place of its set in this batch, by the ids of its texts?"""
+        return at_first_place(self.set1, self.set2, doc[self.doc], self.number)
+
+    def parity(self) -> tuple[np.ndarray, np.ndarray]:
+        """128 bits, each the parity of the words that fall on it."""
+        h = mix(self.item)
+        bit, high = np.uint64(1) << (h >> np.uint64(58)), (h >> np.uint64(57) & np.uint64(1)).astype(bool)
+        return tuple(self.over(np.bitwise_xor, np.where(keep, bit, np.uint64(0))) for keep in (high, ~high))
+
+
+# ---------------------------------------------------------------- first scan
+COPIES = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("bins", T.IntegerType()), T.StructField("levels", T.BinaryType()), T.StructField("words", T.LongType())])
 
-    def parity(self) -> np.ndarray:
-        """64 bits, each the parity of the words that fall on it."""
-        return self.over(np.bitwise_xor, np.uint64(1) << (mix(self.item) >> np.uint64(58)))
 
+def first_scan(docs: DataFrame, parts: int) -> DataFrame:
+    """Places of all lines but the first of each set; and for each block of bins its `levels`: eight times the binary logarithm
+    of the uses of each bin's words.  Bins in which many words meet cost speed, not pairs.
 
-# ---------------------------------------------------------------- rarity
-def word_levels(docs: DataFrame, text: str) -> tuple[np.ndarray, int]:
-    """Eight times the binary logarithm of the uses of each bin's words, and all words: the driver sees BINS bytes, whatever
-    the corpus.  Bins in which many words meet cost speed, not pairs."""
+    A task sends each set's first line of a few megabytes of text only, so a part holds a hot line once for each of these.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(BINS, np.int64)
         for whole in batches:
-            for batch in slices(whole, "text", 16 << 20):
-                total += np.bincount(signed(Words(batch.column(0), SPACE_WORDS, lower=True).hash % np.uint64(BINS)), minlength=BINS)
+            for batch in slices(whole, "text"):
+                x = Lines(batch.column(1))
+                total += np.bincount(signed(x.words.hash % np.uint64(BINS)), minlength=BINS)
+                ids = batch.column(0).to_numpy(zero_copy_only=False)
+                doc = ids[x.doc]
+                part = (x.set1 % np.uint64(parts)).astype(np.int64)
+                first = x.first_of_sets(ids)
+                order = np.argsort(part.astype(np.uint16), kind="stable")
+                sent, copy = order[first[order]], np.flatnonzero(~first)
+                yield pieces(part[sent], (x.set1[sent], x.set2[sent], doc[sent], x.number[sent]))
+                if len(copy):
+                    yield pieces(np.full(len(copy), -1), (x.set1[copy], x.set2[copy], doc[copy], x.number[copy]))
         some = np.flatnonzero(total)
-        yield pieces(some // BLOCK, (some % BLOCK, total[some]))
+        yield pieces(parts + some // BLOCK, (some % BLOCK, total[some]))
+
+    def solve(part: int, held: list[np.ndarray]) -> pa.RecordBatch:
+        if part < parts:
+            copy = ~at_first_place(*held) if part >= 0 else np.ones(len(held[0]), bool)
+            n = int(copy.sum())
+            return pa.RecordBatch.from_arrays([pa.array(held[2][copy]), pa.array(held[3][copy].astype(np.int32)), *(pa.nulls(n, t) for t in (pa.int32(), pa.binary(), pa.int64()))], names=COPIES.fieldNames())
+        total = np.bincount(held[0], held[1], BLOCK)
+        levels = np.minimum(255, 8 * np.log2(1 + total)).astype(np.uint8).tobytes()
+        return pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int32()), pa.array([part - parts], pa.int32()), pa.array([levels], pa.binary()), pa.array([int(total.sum())], pa.int64())], names=COPIES.fieldNames())
+
+    return by_part(docs.where("doc is not null").mapInArrow(run, PIECE), COPIES, lambda part, held, whole: iter([solve(part, held)]), None)
 
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        totals: dict[int, np.ndarray] = {}  # at most BINS numbers
-        for batch in batches:
-            for part, body in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                at, n = unpack(body.as_py())
-                totals.setdefault(part, np.zeros(BLOCK, np.int64))[at] += n
-        levels = [(p, np.minimum(255, 8 * np.log2(1 + t)).astype(np.uint8).tobytes(), int(t.sum())) for p, t in totals.items()]
-        yield pa.RecordBatch.from_pylist([dict(zip(("part", "body", "n"), x, strict=True)) for x in levels], pa.schema([("part", pa.int32()), ("body", pa.binary()), ("n", pa.int64())]))
 
+def word_levels(found: DataFrame) -> tuple[np.ndarray, int]:
+    """Levels of all bins, and all words: the driver sees BINS bytes, whatever the corpus."""
     out, words = np.zeros(BINS, np.uint8), 0
-    counted = docs.select(F.col(text).alias("text")).mapInArrow(run, PIECE)
-    for row in counted.repartition("part").mapInArrow(add, T.StructType([*PIECE.fields, T.StructField("n", T.LongType())])).collect():
-        out[row.part * BLOCK : (row.part + 1) * BLOCK] = np.frombuffer(row.body, np.uint8)
-        words += row.n
+    for row in found.where("bins is not null").select("bins", "levels", "words").collect():
+        out[row.bins * BLOCK : (row.bins + 1) * BLOCK] = np.frombuffer(row.levels, np.uint8)
+        words += row.words
     return out, words
 
 
@@ -176,34 +204,21 @@ def items(x: Lines, doc: np.ndarray, levels: np.ndarray, percent: int, rare_uses
 
 
 # ---------------------------------------------------------------- steps
-def scan(docs: DataFrame) -> DataFrame:
-    """(doc, line, set1, set2) of every line with a word."""
-    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType()), T.StructField("set1", T.LongType()), T.StructField("set2", T.LongType())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in slices(whole, "text"):
-                x = Lines(batch.column(1))
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc)), pa.array(x.number.astype(np.int32)), pa.array(signed(x.set1)), pa.array(signed(x.set2))], names=schema.fieldNames())
-
-    return docs.mapInArrow(run, schema)
-
-
 def entries(docs: DataFrame, levels: np.ndarray, parts: int, percent: int, rare_uses: int) -> DataFrame:
-    """Prefix items by part: low half of the item, document, line, parity, words, place."""
+    """Prefix items by part: low half of the item, document, line, words, place, parities, low half of the set."""
     shared = docs.sparkSession.sparkContext.broadcast(levels)
     inner = np.array([(1 << 64) * i // parts for i in range(1, parts)], np.uint64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "text", 8 << 20):
+            for batch in slices(whole, "text"):
                 x = Lines(batch.column(1))
                 doc = batch.column(0).to_numpy(zero_copy_only=False)
                 item, row, at = items(x, doc, shared.value, percent, rare_uses)
                 part = np.searchsorted(inner, item, "right")
                 order = np.argsort(part.astype(np.uint16), kind="stable")
                 item, row, at = item[order], row[order], at[order]
-                yield pieces(part[order], (signed(item & np.uint64(0xFFFFFFFF)), doc[x.doc][row], x.number[row], x.parity()[row], x.size[row], np.minimum(at, MOST)))
+                yield pieces(part[order], (signed(item & np.uint64(0xFFFFFFFF)), doc[x.doc][row], x.number[row], x.size[row], np.minimum(at, MOST), *(p[row] for p in x.parity()), signed(x.set1[row] & np.uint64(0xFFFFFFFF))))
 
     return docs.where("doc is not null").mapInArrow(run, PIECE)
 
@@ -215,9 +230,14 @@ def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -
     """For each line and item, its most alike earlier line that passes the filters, and whether there are `more`; and, as
     packed columns in `body`, the entries of items that have more for some line."""
 
-    def solve(held: list[np.ndarray], whole: bool) -> Iterator[pa.RecordBatch]:
-        order = np.lexsort((held[2], held[1], held[0]))
-        item, doc, line, parity, n, at = (c[order] for c in held)
+    def solve(part: int, held: list[np.ndarray], whole: bool) -> Iterator[pa.RecordBatch]:
+        # of equal sets only the first line is asked for and offered: all others are copies
+        order = np.lexsort((held[2], held[1], held[7], held[0]))
+        same = np.zeros(len(order), bool)
+        same[1:] = np.all([np.diff(c[order]) == 0 for k, c in enumerate(held) if k not in (1, 2)], axis=0)
+        order = order[~same]
+        order = order[np.lexsort((held[2][order], held[1][order], held[0][order]))]
+        item, doc, line, n, at, even, odd = (c[order] for c in held[:7])
         new = np.append(True, item[1:] != item[:-1])
         head = np.flatnonzero(new)
         group = np.cumsum(new) - 1
@@ -233,9 +253,11 @@ def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -
             if not len(rows):
                 break
             other = rows - back
-            differ = np.bitwise_count(parity[rows] ^ parity[other]).astype(np.int64)
-            good = may_match(n[rows], n[other], differ, at[rows], at[other], percent) & ((doc[rows] != doc[other]) | (line[rows] != line[other]))
-            mine, differ, other = rows[good], differ[good], other[good]
+            differ = np.bitwise_count(even[rows] ^ even[other]).astype(np.int64) + np.bitwise_count(odd[rows] ^ odd[other])
+            near = np.flatnonzero((100 + percent) * differ <= (100 - percent) * (n[rows] + n[other]))
+            rows_near, other, differ = rows[near], other[near], differ[near]
+            good = may_match(n[rows_near], n[other], differ, at[rows_near], at[other], percent) & ((doc[rows_near] != doc[other]) | (line[rows_near] != line[other]))
+            mine, differ, other = rows_near[good], differ[good], other[good]
             found[mine] += 1
             nearer = differ <= best[mine]
             best[mine[nearer]], which[mine[nearer]] = differ[nearer], other[nearer]
@@ -252,7 +274,7 @@ def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -
         rest = np.flatnonzero(wide[group])
         for k in range(0, len(rest), 1 << 16):
             r = rest[k : k + (1 << 16)]
-            body = pack((item[r], doc[r], line[r], parity[r], n[r], at[r]))
+            body = pack((item[r], doc[r], line[r], n[r], at[r], even[r], odd[r]))
             yield pa.RecordBatch.from_arrays([*(pa.nulls(1, pa.from_numpy_dtype(t) if t else pa.bool_()) for t in (np.int64, np.int32, np.int64, np.int32, np.int32, None)), pa.array([body], pa.binary())], names=OFFER.fieldNames())
 
     return by_part(shipped, OFFER, solve, part_bytes)
@@ -273,11 +295,17 @@ def line_sets(docs: DataFrame, places: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(x.doc[keep])), pa.array(x.number[keep].astype(np.int32)), pa.ListArray.from_arrays(pa.array(bound), pa.array(signed(x.item[ranges(x.begin[keep], x.size[keep])])))], names=schema.fieldNames())
 
     lists = materialise(places.groupBy("doc").agg(F.collect_set("line").alias("wanted")), "wanted-lines")
-    sets = materialise(docs.join(small(lists, IDS_IN_BROADCAST), "doc").select("doc", "text", "wanted").mapInArrow(run, schema), "line-sets")
+    sets = materialise(docs.join(small_lists(lists, "wanted"), "doc").select("doc", "text", "wanted").mapInArrow(run, schema), "line-sets")
     discard(lists)
     return sets
 
 
+def small_lists(lists: DataFrame, column: str) -> DataFrame:
+    """Mark (doc, list of line numbers) for broadcast if documents and numbers are within bounds: at most some 25 MB."""
+    docs, numbers = lists.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size(column)), F.lit(0))).first()
+    return F.broadcast(lists) if docs <= LISTS_IN_BROADCAST and numbers <= 4 * LISTS_IN_BROADCAST else lists
+
+
 PLACE, THEIRS = ["doc", "line"], ["their_doc", "their_line"]
 
 
@@ -294,7 +322,7 @@ def verified(docs: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
 
 
 def entry_rows(bodies: DataFrame) -> DataFrame:
-    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("item", "doc", "line", "parity", "n", "at")])
+    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("item", "doc", "line", "n", "at", "even", "odd")])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -304,21 +332,21 @@ def entry_rows(bodies: DataFrame) -> DataFrame:
     return bodies.select("body").mapInArrow(run, schema)
 
 
-def similar_lines(docs: DataFrame, first: DataFrame, percent: int, rare_uses: int, part_words: int, part_bytes: int, group_rows: int) -> DataFrame:
-    """(doc, line): lines of `first` with an earlier line that is alike enough."""
-    levels, words = word_levels(docs, "text")
+def similar_lines(docs: DataFrame, found: DataFrame, copies: DataFrame, percent: int, rare_uses: int, part_words: int, part_bytes: int, group_rows: int) -> DataFrame:
+    """(doc, line): lines, but for `copies`, with an earlier line that is alike enough."""
+    levels, words = word_levels(found)
     parts = max(1, min(MOST_PARTS, words // part_words))
     offered = materialise(offers(entries(docs, levels, parts, percent, rare_uses), percent, part_bytes, group_rows), "offers")
     their = F.struct("differ", *THEIRS)
     best = offered.where("body is null").groupBy(*PLACE).agg(F.min(F.when(F.col("their_doc").isNotNull(), their)).alias("b"), F.max("more").alias("more"), F.min(F.struct(*THEIRS)).alias("low"), F.max(F.struct(*THEIRS)).alias("high"))
     best = best.withColumn("more", F.col("more") | (F.col("low") != F.col("high"))).select(*PLACE, "b.their_doc", "b.their_line", "more")
-    best = materialise(best.join(first, PLACE, "left_semi"), "best-offers")
+    best = materialise(best.join(copies, PLACE, "left_anti"), "best-offers")
     settled = verified(docs, best.where("their_doc is not null").select(*PLACE, *THEIRS), percent)
     waiting = materialise(best.where("more").select(*PLACE).join(settled, PLACE, "left_anti"), "open-lines")
     if waiting.take(1):
         rows = materialise(entry_rows(offered.where("body is not null")), "open-entries")
-        theirs = rows.select("item", F.col("doc").alias("their_doc"), F.col("line").alias("their_line"), F.col("parity").alias("their_parity"), F.col("n").alias("m"), F.col("at").alias("their_at"))
-        differ = F.bit_count(F.col("parity").bitwiseXOR(F.col("their_parity")))
+        theirs = rows.select("item", F.col("doc").alias("their_doc"), F.col("line").alias("their_line"), F.col("n").alias("m"), F.col("at").alias("their_at"), F.col("even").alias("their_even"), F.col("odd").alias("their_odd"))
+        differ = sum(F.bit_count(F.col(c).bitwiseXOR(F.col(f"their_{c}"))) for c in ("even", "odd"))
         earlier = F.struct(*THEIRS) < F.struct(*PLACE)
         met = rows.join(small(waiting, IDS_IN_BROADCAST), PLACE, "left_semi").join(theirs, "item").where(earlier & may_match(F.col("n"), F.col("m"), differ, F.col("at"), F.col("their_at"), percent))
         tested = best.select(*PLACE, *THEIRS).where("their_doc is not null")
@@ -335,15 +363,12 @@ def removed_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", p
     if not 0 < percent <= 100:
         raise ValueError("percent is above 0 and at most 100")
     docs = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).alias("text"))
-    seen = materialise(scan(docs), "lines")
-    place = F.struct(*PLACE)
-    first = materialise(seen.groupBy("set1", "set2").agg(F.min(place).alias("first")), "first-lines")
-    copies = seen.join(first, ["set1", "set2"]).where(place != F.col("first")).select(*PLACE)
-    copies = materialise(copies, "copies")
-    discard(seen)
-    alike = similar_lines(docs, first.select("first.*"), percent, rare_uses, part_words, part_bytes, group_rows)
+    parts = min(MOST_PARTS, 4 * int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    found = materialise(first_scan(docs, parts), "copies")
+    copies = found.where("bins is null").select(*PLACE)
+    alike = similar_lines(docs, found, copies, percent, rare_uses, part_words, part_bytes, group_rows)
     removed = materialise(copies.union(alike).groupBy("doc").agg(F.sort_array(F.collect_set("line")).alias("lines")), "removed-lines")
-    discard(copies, first, alike)
+    discard(found, alike)
     return removed
 
 
@@ -352,10 +377,10 @@ def without_lines(docs: DataFrame, removed: DataFrame, doc_id: str, text: str) -
     names = docs.columns
     inner = docs.toDF(*[f"c{i}" for i in range(len(names))]).alias("d")  # no name of the table can clash with those used here
     key, body = (F.col(f"d.c{names.index(c)}") for c in (doc_id, text))
-    joined = inner.join(small(removed, IDS_IN_BROADCAST).alias("r"), key.cast("long") == F.col("r.doc"), "left")
-    whole = F.split(body, "\n", -1)
-    left = F.array_except(F.sequence(F.lit(0), F.size(whole) - 1), F.col("r.lines"))
-    kept = F.array_join(F.transform(left, lambda i: F.get(whole, i)), "\n")
+    joined = inner.join(small_lists(removed, "lines").alias("r"), key.cast("long") == F.col("r.doc"), "left")
+    left = lambda whole: F.array_except(F.sequence(F.lit(0), F.size(whole) - 1), F.col("r.lines"))
+    join = lambda whole: F.array_join(F.transform(left(whole), lambda i: F.get(whole, i)), "\n")
+    kept = F.get(F.transform(F.array(F.split(body, "\n", -1)), join), 0)  # as a variable of transform the lines are split once
     cut = F.when(F.col("r.lines").isNull(), body).otherwise(kept)
     return joined.select(*[(cut if c == text else F.col(f"d.c{i}")).alias(c) for i, c in enumerate(names)], F.col("r.lines"))
 

@@ -51,8 +51,8 @@ def pieces(parts: np.ndarray, columns: tuple[np.ndarray, ...]) -> pa.RecordBatch
     return pa.RecordBatch.from_arrays([pa.array(parts[head].astype(np.int32)), pa.array(bodies, pa.binary())], names=PIECE.fieldNames())
 
 
-def by_part(df: DataFrame, schema: T.StructType, solve: Callable[[list[np.ndarray], bool], Iterator[pa.RecordBatch]], limit: int) -> DataFrame:
-    """solve(columns, whole) for each part; a part of more than `limit` bytes comes in portions, none of which is `whole`."""
+def by_part(df: DataFrame, schema: T.StructType, solve: Callable[[int, list[np.ndarray], bool], Iterator[pa.RecordBatch]], limit: int | None) -> DataFrame:
+    """solve(part, columns, whole) for each part; one of more than `limit` bytes comes in portions, none of which is `whole`."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[bytes] = []
@@ -61,7 +61,7 @@ def by_part(df: DataFrame, schema: T.StructType, solve: Callable[[list[np.ndarra
         def flush(whole: bool) -> Iterator[pa.RecordBatch]:
             columns = [unpack(b) for b in held]
             held.clear()
-            yield from solve([np.concatenate(c) for c in zip(*columns, strict=True)], whole)
+            yield from solve(now, [np.concatenate(c) for c in zip(*columns, strict=True)], whole)
 
         for batch in batches:
             for part, body in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -69,7 +69,7 @@ def by_part(df: DataFrame, schema: T.StructType, solve: Callable[[list[np.ndarra
                     if held:
                         yield from flush(not cut)
                     now, size, cut = part, 0, False
-                elif size > limit:
+                elif limit is not None and size > limit:
                     yield from flush(False)
                     size, cut = 0, True
                 held.append(body.as_py())
