@@ -14,10 +14,10 @@ number of differing bits of 128-bit parities of the sets (never more than the wo
 1. One scan keeps each distinct set's first line; all others are removed.
 2. Prefix items go to their part of the hash range.  There each line keeps its most alike earlier line of each item.  Items
    that offer more than one go on.
-3. Each line's best offer is verified on the full sets.  Lines it does not settle, and that have more offers, then meet all
-   of these in a join on the item.
+3. Each line's best offer is verified on the full sets.  Lines that it does not settle, and that have more offers, are then
+   compared with all lines of their items, set by set, inside tasks.
 
-So copies of one line are never paired with one another unless their best offer fails.  A part that outgrows memory comes in
+So no step lists the pairs of an item.  A part that outgrows memory comes in
 portions; its lines then count as having more offers, so nothing is lost.
 
 Defined results: null text has no lines; lines without a word are kept and match nothing; rows that repeat an id are versions
@@ -40,10 +40,10 @@ from .packed import PIECE, by_part, pack, pieces, unpack
 
 PERCENT = 80
 BINS, BLOCK = 1 << 20, 1 << 16
-RARE = 100  # a word used more often is an item together with its successor
+RARE = 8  # a word used more often is an item together with its successor
 END = np.uint64(0xE0D)
 PART_WORDS, MOST_PARTS, PART_BYTES = 2_000_000, 1 << 14, 64 << 20
-IDS_IN_BROADCAST, LISTS_IN_BROADCAST = 200_000, 300_000
+IDS_IN_BROADCAST, LISTS_IN_BROADCAST, WAITING_IN_TASK = 200_000, 300_000, 2000
 GROUP = 4096  # earlier lines of one item that a line is compared with at once
 MOST = (1 << 16) - 1
 
@@ -89,7 +89,7 @@ class Lines:
         return at_first_place(self.set1, self.set2, doc[self.doc], self.number)
 
     def parity(self) -> tuple[np.ndarray, np.ndarray]:
-        """128 bits, each the parity of the words that fall on it."""
+        """128 bits, each the parity of the words that fall on it, in two halves."""
         h = mix(self.item)
         bit, high = np.uint64(1) << (h >> np.uint64(58)), (h >> np.uint64(57) & np.uint64(1)).astype(bool)
         return tuple(self.over(np.bitwise_xor, np.where(keep, bit, np.uint64(0))) for keep in (high, ~high))
@@ -228,7 +228,7 @@ OFFER = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line",
 
 def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -> DataFrame:
     """For each line and item, its most alike earlier line that passes the filters, and whether there are `more`; and, as
-    packed columns in `body`, the entries of items that have more for some line."""
+    packed columns in `body`, the entries of items that have an offer."""
 
     def solve(part: int, held: list[np.ndarray], whole: bool) -> Iterator[pa.RecordBatch]:
         # of equal sets only the first line is asked for and offered: all others are copies
@@ -270,7 +270,7 @@ def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -
             k = len(said)
             yield pa.RecordBatch.from_arrays([pa.array(doc[said]), pa.array(line[said].astype(np.int32)), null(doc, pa.int64()), null(line.astype(np.int32), pa.int32()), null(best.astype(np.int32), pa.int32()), pa.array(more[said]), pa.nulls(k, pa.binary())], names=OFFER.fieldNames())
         wide = np.zeros(len(head), bool)
-        wide[group[more]] = True
+        wide[group[more | (found > 0)]] = True
         rest = np.flatnonzero(wide[group])
         for k in range(0, len(rest), 1 << 16):
             r = rest[k : k + (1 << 16)]
@@ -345,19 +345,72 @@ def similar_lines(docs: DataFrame, found: DataFrame, copies: DataFrame, percent:
     waiting = materialise(best.where("more").select(*PLACE).join(settled, PLACE, "left_anti"), "open-lines")
     if waiting.take(1):
         rows = materialise(entry_rows(offered.where("body is not null")), "open-entries")
-        theirs = rows.select("item", F.col("doc").alias("their_doc"), F.col("line").alias("their_line"), F.col("n").alias("m"), F.col("at").alias("their_at"), F.col("even").alias("their_even"), F.col("odd").alias("their_odd"))
-        differ = sum(F.bit_count(F.col(c).bitwiseXOR(F.col(f"their_{c}"))) for c in ("even", "odd"))
-        earlier = F.struct(*THEIRS) < F.struct(*PLACE)
-        met = rows.join(small(waiting, IDS_IN_BROADCAST), PLACE, "left_semi").join(theirs, "item").where(earlier & may_match(F.col("n"), F.col("m"), differ, F.col("at"), F.col("their_at"), percent))
-        tested = best.select(*PLACE, *THEIRS).where("their_doc is not null")
-        single = offered.where("their_doc is not null").select(*PLACE, *THEIRS).join(small(waiting, IDS_IN_BROADCAST), PLACE, "left_semi")  # items with no more than one
-        pairs = materialise(met.select(*PLACE, *THEIRS).union(single).distinct().join(tested, PLACE + THEIRS, "left_anti"), "more-pairs")
-        settled = materialise(settled.union(verified(docs, pairs, percent)), "settled")
-        discard(rows, pairs)
+        late = settled_late(docs, rows, waiting, percent)
+        settled = materialise(settled.union(late), "settled")
+        discard(rows, late)
     discard(offered, best, waiting)
     return settled
 
 
+def settled_late(docs: DataFrame, rows: DataFrame, waiting: DataFrame, percent: int) -> DataFrame:
+    """Those of the lines `waiting` that any earlier line of one of their items is like.
+
+    No pair is listed.  A task has the waiting lines of an item (some thousands; more are dealt over salts) with their sets;
+    all its lines, with theirs, stream past.
+    """
+    waiting = small(waiting, IDS_IN_BROADCAST)
+    asked = rows.join(waiting, PLACE, "left_semi").groupBy("item").agg(F.ceil(F.count(F.lit(1)) / WAITING_IN_TASK).cast("int").alias("salts"))
+    members = materialise(rows.join(small(materialise(asked, "open-items"), IDS_IN_BROADCAST), "item"), "open-members")
+    sets = line_sets(docs, members.select(*PLACE).distinct())
+    members = members.join(sets, PLACE)
+    theirs = members.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).withColumn("role", F.lit(1))
+    mine = members.join(waiting, PLACE, "left_semi").withColumn("salt", F.pmod(F.xxhash64(*PLACE), F.col("salts")).cast("int")).withColumn("role", F.lit(0))
+    columns = ["item", "salt", "role", *PLACE, "n", "at", "even", "odd", "items"]
+    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType())])
+
+    def meet(xs: list[tuple], ys: pa.RecordBatch) -> set[int]:
+        """Numbers of the waiting lines of xs that a line of ys is like."""
+        doc, line, n, at, even, odd = (ys.column(k).to_numpy() for k in range(3, 9))
+        lists = ys.column(9)
+        off, words = lists.offsets.to_numpy(), lists.values.to_numpy()
+        done = set()
+        for i, (x_doc, x_line, x_n, x_at, x_even, x_odd, x_words) in enumerate(xs):
+            differ = np.bitwise_count((even ^ x_even).view(np.uint64)).astype(np.int64) + np.bitwise_count((odd ^ x_odd).view(np.uint64))  # of signed numbers numpy counts the absolute
+            earlier = (doc < x_doc) | ((doc == x_doc) & (line < x_line))
+            near = np.flatnonzero(earlier & may_match(x_n, n, differ, x_at, at, percent))
+            if len(near):
+                size = off[near + 1] - off[near]
+                same = np.isin(words[ranges(off[near].astype(np.int64), size)], x_words)
+                common = np.add.reduceat(same, np.cumsum(size) - size, dtype=np.int64)
+                if ((100 + percent) * common >= percent * (size + len(x_words))).any():
+                    done.add(i)
+        return done
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, xs = None, []
+        for batch in batches:
+            mark = np.stack([batch.column(k).to_numpy() for k in range(3)])
+            edges = np.append(np.flatnonzero((np.diff(mark, axis=1) != 0).any(0)) + 1, batch.num_rows)
+            last = 0
+            for e in edges[: batch.num_rows]:
+                part = batch.slice(last, e - last)
+                if key != (mark[0, last], mark[1, last]):
+                    key, xs = (mark[0, last], mark[1, last]), []
+                if mark[2, last] == 0:
+                    xs += zip(*(part.column(k).to_pylist() for k in range(3, 9)), (np.array(v.values) for v in part.column(9)), strict=True)
+                elif xs:
+                    done = meet(xs, part)
+                    if done:
+                        yield pa.RecordBatch.from_arrays([pa.array([xs[i][0] for i in done], pa.int64()), pa.array([xs[i][1] for i in done], pa.int32())], names=schema.fieldNames())
+                        xs = [x for i, x in enumerate(xs) if i not in done]
+                last = e
+
+    dealt = mine.select(columns).union(theirs.select(columns))
+    out = materialise(dealt.repartition("item", "salt").sortWithinPartitions("item", "salt", "role").mapInArrow(run, schema).distinct(), "settled-late")
+    discard(sets)
+    return out
+
+
 def removed_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT, rare_uses: int = RARE, part_words: int = PART_WORDS, part_bytes: int = PART_BYTES, group_rows: int = GROUP) -> DataFrame:
     """(doc, lines): numbers of the lines that go, for each document that has some."""
     if not 0 < percent <= 100:
