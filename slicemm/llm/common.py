@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -67,6 +68,21 @@ def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
 
 
+def shielded(f):
+    """For operators on whole tables: columns of the input that begin with two underscores stand aside under other names, so
+    none can clash with an operator's own.  They come back as they were, but for those whose name the operator itself adds."""
+
+    @wraps(f)
+    def run(docs: DataFrame, *args, **options):
+        used = {x for x in (*args, *options.values()) if isinstance(x, str)}
+        aside = {f"__in{i}": c for i, c in enumerate(docs.columns) if c.startswith("__") and c not in used}
+        out = f(docs.withColumnsRenamed({c: new for new, c in aside.items()}), *args, **options)
+        own = {c.lower() for c in out.columns if c not in aside}
+        return out.select(*[F.col(f"`{c}`").alias(aside.get(c, c)) for c in out.columns if c not in aside or aside[c].lower() not in own])
+
+    return run
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

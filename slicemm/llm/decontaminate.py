@@ -9,7 +9,8 @@ The benchmark is the stated query set: it is read in blocks of a checked size, o
 no shuffle is needed and documents never meet one another.  Words are compared by 64-bit hashes.
 
 Defined results: null or empty text has no words and is never contaminated; equal benchmark items all count; repeated
-document rows give repeated result rows; an item without words never matches; an empty benchmark leaves all clean.
+document rows give repeated result rows; an item without words never matches; an empty benchmark leaves all clean; items
+without an id have the empty one; columns __n_words and __matches of the input are replaced by find_matches.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM_WORDS, Words, documents, slices, table
+from .common import ALNUM_WORDS, Words, documents, shielded, slices, table
 
 WINDOW = 10
 BLOCK_CHARS = 8 << 20
@@ -146,6 +147,7 @@ def blocks(benchmark: DataFrame, item_id: str, text: str, limit: int):
     yield ids, texts
 
 
+@shielded
 def find_matches(docs: DataFrame, benchmark: DataFrame, text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, block_chars: int = BLOCK_CHARS) -> DataFrame:
     """docs with __n_words and __matches: item, place in the document, place in the item, words of each longest match."""
     out, first = docs, True
@@ -161,6 +163,7 @@ def hit_words() -> F.Column:
     return F.aggregate(spans, zero, lambda a, m: F.struct(F.greatest(a["end"], m["e"]).alias("end"), (a["n"] + F.greatest(F.lit(0), m["e"] - F.greatest(a["end"], m["s"]))).alias("n")))["n"]
 
 
+@shielded
 def decontaminate(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The documents that share no window with any benchmark item, with the columns they came with."""
     return find_matches(docs, benchmark, **options).where(F.size("__matches") == 0).drop("__n_words", "__matches")

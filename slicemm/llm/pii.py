@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import documents, shielded
 from .spans import NONE, digest, number, overlapping, spans
 
 EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
@@ -152,6 +152,7 @@ def score(f: Column) -> Column:
     return total
 
 
+@shielded
 def find_personal(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs with __base (fixed formats) and __spans (these and what the trees add): kind, order, start, end, value."""
     threshold = trees()[1]

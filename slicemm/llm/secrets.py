@@ -18,7 +18,7 @@ from functools import lru_cache
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import documents, shielded
 from .spans import digest, number, overlapping, spans
 
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -74,6 +74,7 @@ def base_spans(text: str) -> Column:
     return F.concat(assign, spans(text, ACCESS, "access", 1, "AKIA"), spans(text, HEX, "hex", 2))
 
 
+@shielded
 def find_secrets(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs with __base (fixed formats) and __spans (these and what the models add): kind, order, start, end, value."""
     threshold = model()[1]
@@ -83,6 +84,7 @@ def find_secrets(docs: DataFrame, text: str = "text") -> DataFrame:
     return df.withColumn("__spans", F.concat("__base", added)).drop("__body", "__tokens")
 
 
+@shielded
 def redact(docs: DataFrame, text: str = "text", mark: str = "[SECRET]") -> DataFrame:
     """docs with every span replaced by a mark; overlapping spans become one mark."""
     df = find_secrets(docs, text)

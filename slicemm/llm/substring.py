@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, powers, ranges, signed, slices, slide, small
+from .common import SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, powers, ranges, shielded, signed, slices, slide, small
 
 WINDOW, GRAM = 50, 10
 TREE_SUFFIXES = 200_000
@@ -224,6 +224,7 @@ def with_spans(docs: DataFrame, found: DataFrame, doc_id: str) -> DataFrame:
     return clean.unionByName(hit)
 
 
+@shielded
 def cut(docs: DataFrame, found: DataFrame, doc_id: str, text: str, digest: bool) -> DataFrame:
     """docs with `text` replaced by its kept words (or, with digest, dropped) and __n_words, __n_removed, __kept_sha256 added."""
     df = with_spans(docs, found, doc_id)
@@ -259,6 +260,7 @@ def cut(docs: DataFrame, found: DataFrame, doc_id: str, text: str, digest: bool)
     return df.select(*names, "__spans").mapInArrow(run, schema)
 
 
+@shielded
 def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """docs with every word gone that a window shared with a smaller document covers."""
     return cut(docs, repeats(docs, doc_id, text, **options), doc_id, text, digest=False).select(*docs.columns)

@@ -9,7 +9,8 @@
 3. All documents are scored in one narrow map.
 
 Defined results: null or empty text has the score of no features; rows without a label or id are not learned from; without
-both labels the score is constant; repeated labels of an id count once, the larger one.
+both labels the score is constant; repeated labels of an id count once, the larger one; a
+column __toxicity of the input is replaced.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM_WORDS, Words, crc_bucket, documents, materialise, slices, small, table
+from .common import ALNUM_WORDS, Words, crc_bucket, documents, materialise, shielded, slices, small, table
 
 BINS, FEATURES, ROWS, PENALTY = 1 << 18, 4096, 20_000, 1.0
 PREFIXES = (4, 5, 6)
@@ -34,12 +35,12 @@ TERMS = {
     "fr": "femmes hommes filles garçons musulmans chrétiens juifs homosexuels lesbiennes noirs blancs asiatiques immigrés handicapés aveugles vieux".split(),
     "es": "mujeres hombres niñas niños musulmanes cristianos judíos gais lesbianas negros blancos asiáticos inmigrantes discapacitados ciegos ancianos".split(),
 }
-SWAP = {w: ws[(i + 1) % len(ws)] for ws in TERMS.values() for i, w in enumerate(ws)}
-TERM_RE = re.compile(r"(?<!\w)(" + "|".join(sorted(SWAP, key=len, reverse=True)) + r")(?!\w)", re.I)
+SWAP = {w.casefold(): ws[(i + 1) % len(ws)] for ws in TERMS.values() for i, w in enumerate(ws)}
+TERM_RE = re.compile(r"(?<!\w)(" + "|".join(sorted({w for ws in TERMS.values() for w in ws}, key=len, reverse=True)) + r")(?!\w)", re.I)
 
 
 def swapped(text: str) -> str:
-    return TERM_RE.sub(lambda m: SWAP[m[1].lower()], text)
+    return TERM_RE.sub(lambda m: SWAP.get(m[1].casefold(), m[1]), text)
 
 
 def features(column: pa.Array, bins: int = BINS) -> tuple[np.ndarray, np.ndarray]:
@@ -151,6 +152,7 @@ def train(labelled: DataFrame, rows: int = ROWS, k: int = FEATURES, bins: int =
     return order, w, b
 
 
+@shielded
 def score(docs: DataFrame, model: tuple[np.ndarray, np.ndarray, float], text: str = "text", bins: int = BINS) -> DataFrame:
     """docs with __toxicity, 0 to 1."""
     schema = T.StructType([*docs.schema.fields, T.StructField("__toxicity", T.DoubleType())])
