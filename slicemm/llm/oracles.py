@@ -16,10 +16,11 @@ covered as (select r, count(distinct i + j) as n from again, range(5) x(j) group
 lines as (select r, host, t, unnest(string_split(t, chr(10))) as line from d),
 own as (select r, host, t, line, trim(regexp_replace(regexp_replace(lower(line), '[0-9]+', '0', 'g'), '{BLANK}', ' ', 'g')) as norm from lines where regexp_matches(line, '[^\x20\x09-\x0D]')),
 dups as (select r, count(*) - count(distinct line) as n from own group by r),
-sized as (select *, len(string_split(norm, ' ')) as n from own),
-texts as (select host, count(distinct t) as texts from sized group by host),
-frequent as (select host, norm from (select host, norm, count(distinct t) as n from sized where n <= 40 group by 1, 2) join texts using (host) where n > 10 and n > 0.005 * texts),
-removed as (select r, sum(n) as n from sized join frequent using (host, norm) where n <= 40 group by r),
+sized as (select *, substr(md5(t), 1, 15) as id, len(string_split(norm, ' ')) as n from own),
+texts as (select host, count(distinct t) as texts from d group by host),
+counted as (select host, norm, count(distinct id) as n, min(id) as keeper from sized group by 1, 2),
+frequent as (select host, norm, keeper from counted join texts using (host) where n > 10 and (n > 0.005 * texts or n > 1000)),
+removed as (select r, sum(n) as n from sized join frequent using (host, norm) where id <> keeper group by r),
 f as (select d.doc_id, cast(len(ws) as bigint) as n_words, cast(len(array_to_string(ws, '')) as bigint) as word_chars,
   cast(len(t) - len(translate(t, '#*$%&|<>', '')) as bigint) as n_symbols, cast(coalesce(dups.n, 0) as bigint) as n_dup_lines,
   cast(coalesce(covered.n, 0) as bigint) as n_repeat_words, cast(coalesce(removed.n, 0) as bigint) as removed_words

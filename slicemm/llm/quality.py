@@ -49,6 +49,11 @@ def line_hash(line: Column) -> Column:
     return F.xxhash64(normalised(line))
 
 
+def text_hash(text: Column) -> Column:
+    """The first 60 bits of its md5."""
+    return F.conv(F.substring(F.md5(text.cast("binary")), 1, 15), 16, 10).cast("long")
+
+
 def with_counts(docs: DataFrame, text: str) -> DataFrame:
     """docs with __n_words, __word_chars, __n_symbols, __n_dup_lines, __n_repeat_words, __lines (hash and words of each)."""
     body = F.coalesce(F.col(text), F.lit(""))
@@ -70,7 +75,7 @@ def with_counts(docs: DataFrame, text: str) -> DataFrame:
         (F.size("__all_lines") - F.size(F.array_distinct("__all_lines"))).cast("long").alias("__n_dup_lines"),
         F.coalesce(covered(F.col("__at"), RUN), F.lit(0).cast("long")).alias("__n_repeat_words"),
         F.transform(F.transform("__all_lines", normalised), lambda s: F.struct(F.xxhash64(s).alias("h"), F.size(F.split(s, " ")).alias("w"))).alias("__lines"),
-        F.xxhash64("__body").alias("__text_hash"),
+        text_hash(F.col("__body")).alias("__text_hash"),
     )
 
 
@@ -135,7 +140,7 @@ def verdicts(docs: DataFrame, text: str, host: str, left: float, **limits) -> Da
 
 
 def keyed(docs: DataFrame, text: str, host: str) -> DataFrame:
-    return with_host(docs, host).withColumn("__text_hash", F.xxhash64(F.coalesce(F.col(text), F.lit(""))))
+    return with_host(docs, host).withColumn("__text_hash", text_hash(F.coalesce(F.col(text), F.lit(""))))
 
 
 def without(lines: Column, gone: str) -> Column:
