@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 
 def stars(edges: DataFrame, large: bool) -> DataFrame:
@@ -32,7 +32,8 @@ def connected_components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     edges = materialise(edges.where("u <> v").distinct(), "edges")
     mark = None
     for _ in range(rounds):
-        edges = materialise(stars(stars(edges, True), False), "stars")
+        before, edges = edges, materialise(stars(stars(edges, True), False), "stars")
+        discard(before)
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == mark:
             break

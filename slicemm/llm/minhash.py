@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ODD, SPACE_WORDS, Words, documents, inside_text, materialise, mix, ngram_hash, signed, slices, small
+from .common import ODD, SPACE_WORDS, Words, discard, documents, inside_text, materialise, mix, ngram_hash, signed, slices, small
 from .components import connected_components
 from .rarity import bin_counts, may_reach, prefixes
 
@@ -133,7 +133,9 @@ def confirm(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, doc_id: str, te
     side = lambda c: sets.select(F.col("node").alias(c), F.col("items").alias(f"set_{c}"))
     common, both = F.size(F.array_intersect("set_u", "set_v")), F.size("set_u") + F.size("set_v")
     full = likely.join(side("v"), "v").join(side("u"), "u").select("u", "v", common.cast("long").alias("common"), both.cast("long").alias("both"))
-    return materialise(full.where(100 * F.col("common") >= percent * (F.col("both") - F.col("common"))).select("u", "v"), "links")
+    links = materialise(full.where(100 * F.col("common") >= percent * (F.col("both") - F.col("common"))).select("u", "v"), "links")
+    discard(likely, used, sets)
+    return links
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = 5, percent: int = 80, hashes: int = HASHES, rows: int = ROWS, seed: int = SEED) -> DataFrame:

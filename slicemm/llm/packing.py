@@ -32,9 +32,8 @@ from pyspark.sql import types as T
 from .common import SPACE_WORDS, Words, documents, materialise, ranges, slices, small
 
 CAPACITY = 2048
-GROUPS = (24, 48, 96)
-WASTE = (0.005, 0.02, 1.0)
-LARGE = 8  # lengths above capacity / LARGE count as large
+GROUPS = (96, 192, 384)
+LARGE = 3  # lengths above capacity / LARGE count as large
 CACHE_WORDS = 1_500_000
 SEPARATOR, WORDS_IN_CALL = "<|endoftext|>", 20_000
 
@@ -179,6 +178,7 @@ class Plan:
 
     def __init__(self, capacity: int):
         self.capacity, self.bins = capacity, 0
+        self.large = self.configured = 0  # large pieces, and those of them that a configuration places
         self.rows: list[tuple[int, int, int, int, int]] = []  # length, first rank, count, first sequence, offset
         self.room: dict[int, list[tuple[int, int]]] = {}  # room left: (first sequence, count)
         self.rooms: list[int] = []
@@ -213,13 +213,12 @@ class Plan:
 
 
 def plan(histogram: np.ndarray, capacity: int) -> Plan:
-    """The grouping with the fewest sequences: coarse groups waste room, fine ones leave more to best fit."""
-    return min((grouped_plan(histogram, capacity, g, w) for g in GROUPS for w in WASTE), key=lambda p: p.bins)
+    """The grouping with the fewest sequences: coarse groups waste room, fine ones leave more configurations rounded down."""
+    return min((grouped_plan(histogram, capacity, g) for g in GROUPS), key=lambda p: p.bins)
 
 
-def grouped_plan(histogram: np.ndarray, capacity: int, groups: int, waste: float) -> Plan:
-    """histogram[l]: pieces of length l, for l in 0..capacity.  Configurations that leave more than the share `waste` of
-    a sequence free on average, with actual lengths, are not used: best fit does better there."""
+def grouped_plan(histogram: np.ndarray, capacity: int, groups: int) -> Plan:
+    """histogram[l]: pieces of length l, for l in 0..capacity."""
     out = Plan(capacity)
     todo = histogram.astype(np.int64).copy()
     rank = np.zeros(capacity + 1, np.int64)
@@ -228,6 +227,7 @@ def grouped_plan(histogram: np.ndarray, capacity: int, groups: int, waste: float
         out.bins, todo[capacity] = int(todo[capacity]), 0
     large = [l for l in range(capacity - 1, capacity // LARGE, -1) if todo[l]]
     if total := int(sum(todo[l] for l in large)):
+        out.large = total
         target, queues, size, held, have = -(-total // groups), [], [], [], 0
         for l in large:  # a group takes whole or split lengths until it has its share
             left = int(todo[l])
@@ -248,10 +248,7 @@ def grouped_plan(histogram: np.ndarray, capacity: int, groups: int, waste: float
         sizes = np.array(list(merged), np.int64)
         queue = [merged[s] for s in sizes]
         demand = np.array([sum(c for _, c in q) for q in queue])
-        actual = np.array([sum(l * c for l, c in q) for q in queue]) / demand
         for pattern, times in configurations(sizes, demand, capacity):
-            if pattern @ actual < (1 - waste) * capacity:
-                continue
             runs = [(out.bins, times, 0)]
             out.bins += times
             for g in range(len(sizes)):
@@ -262,6 +259,7 @@ def grouped_plan(histogram: np.ndarray, capacity: int, groups: int, waste: float
                             l, c = queue[g][0]
                             take = min(n, c)
                             out.put(l, int(rank[l]), take, first, fill)
+                            out.configured += take
                             after.append((first, take, fill + l))
                             rank[l] += take
                             todo[l] -= take

@@ -10,6 +10,7 @@ import pytest
 from tokenizers import Tokenizer
 
 from slicemm.llm import decontaminate, line_dedup, minhash, packing, quality, secrets, substring
+from slicemm.llm.common import table
 from slicemm.llm.components import connected_components
 
 SPACE = re.compile(r"[^\x20\x09-\x0D]+")
@@ -231,3 +232,17 @@ def test_plan_places_every_piece():
             for b in range(first, first + c):
                 fill[b] += n
         assert not fill or max(fill.values()) <= 256
+
+
+def test_configurations_place_large_pieces(spark):
+    """On the given documents nearly all large pieces come to their places by configurations, and few sequences are lost."""
+    docs = table(spark, "/root/testdata/sf0.1", "documents").select("doc_id", "text")
+    pieces = packing.tokenised_pieces(docs, packing.vocabulary(), packing.CAPACITY)
+    histogram = np.zeros(packing.CAPACITY + 1, int)
+    for length, n in pieces.groupBy("length").count().collect():
+        histogram[length] = n
+    made = packing.plan(histogram, packing.CAPACITY)
+    least = -(-int(histogram @ np.arange(packing.CAPACITY + 1)) // packing.CAPACITY)
+    assert made.large > 2000 and made.configured > 0.8 * made.large
+    assert made.bins <= 1.005 * least
+    print(made.large, made.configured, made.bins, least)
