@@ -1,9 +1,10 @@
 """Benchmark decontamination with suffix arrays of the training text.
 
-Each task turns its documents into shards: the starts of words from which at least one whole window of benchmark
-vocabulary follows (no other suffix can share a window with a benchmark item) are sorted by the words that follow, which
-is the shard's suffix array.  Every benchmark suffix is then looked up in it by binary search; the range found lists all
-places, and neighbouring places on one diagonal join into the longest verbatim matches.
+Each task turns its documents into shards of a few megabytes.  A shard's text is its runs of words that some item has too, as
+long as a window at least (no other suffix can share a window with an item); all suffixes of the runs, sorted by all their
+words, are its suffix array.  Every suffix of every benchmark item is looked up in this one array by binary search for its
+first window; the range found lists all places.  From each place that is not inside a longer match the words are followed
+as far as they agree: these are the longest verbatim matches.
 
 The benchmark is the stated query set: it is read in blocks of a checked size, one pass of narrow maps for each block, so
 no shuffle is needed and documents never meet one another.  Words are compared by 64-bit hashes.
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM_WORDS, Words, documents, shielded, slices, table
+from .common import ALNUM_WORDS, Words, documents, ranges, shielded, slices, table
 
 WINDOW = 10
 BLOCK_CHARS = 8 << 20
@@ -31,31 +32,48 @@ SHARD = 1 << 19
 MATCH = T.StructType([T.StructField("item_id", T.StringType()), T.StructField("doc_start", T.IntegerType()), T.StructField("item_start", T.IntegerType()), T.StructField("length", T.IntegerType())])
 
 
+def suffix_array(seq: np.ndarray, left: np.ndarray) -> np.ndarray:
+    """Starts of all suffixes of the runs in `seq`, sorted by all their words: ranks of 1, 2, 4, ... words until none are equal.
+
+    left: words from each place to the end of its run, where a suffix ends.
+    """
+    rank = np.unique(seq, return_inverse=True)[1].astype(np.int64) + 1
+    order, step, longest = np.argsort(rank, kind="stable"), 1, int(left.max()) if len(left) else 0
+    while step < longest:
+        after = np.zeros(len(seq), np.int64)
+        more = np.flatnonzero(left > step)
+        after[more] = rank[more + step]
+        key = rank * (len(seq) + 2) + after
+        order = np.argsort(key, kind="stable")
+        new = np.ones(len(seq), bool)
+        new[1:] = np.diff(key[order]) != 0
+        if new.all():
+            break
+        rank[order] = np.cumsum(new)
+        step *= 2
+    return order
+
+
+def as_keys(rows: np.ndarray) -> np.ndarray:
+    """Rows of numbers as byte strings that sort alike."""
+    rows = np.ascontiguousarray(rows.astype(">u4"))
+    return rows.view(f"S{4 * rows.shape[1]}").ravel() if rows.size else np.zeros(0, "S4")
+
+
 class Suffixes:
-    """All windows of one block of benchmark items, by length, as rows of vocabulary numbers."""
+    """All suffixes of one block of benchmark items that hold a window, as places in their words' vocabulary numbers."""
 
     def __init__(self, ids: list[str], texts: list[str | None], window: int):
         words = Words(pa.array(texts, pa.string()), ALNUM_WORDS, lower=True)
-        self.ids, self.window = ids, window
+        self.ids, self.first = ids, words.first
         self.vocabulary = np.unique(words.hash)
-        number = np.searchsorted(self.vocabulary, words.hash).astype(np.uint32) + np.uint32(1)
+        self.number = np.searchsorted(self.vocabulary, words.hash).astype(np.uint32) + np.uint32(1)
         self.seen = np.zeros(1 << 18, bool)
         self.seen[(self.vocabulary & np.uint64((1 << 18) - 1)).astype(np.int64)] = True
-        found: dict[int, list[tuple[int, int, int]]] = {}
-        for item, (a, b) in enumerate(zip(words.first[:-1], words.first[1:], strict=True)):
-            n = int(b - a)
-            if n >= window:
-                found.setdefault(window, []).extend((item, q, int(a) + q) for q in range(n - window + 1))
-            elif n:
-                found.setdefault(n, []).append((item, 0, int(a)))
-        self.lengths = {}
-        for length, rows in found.items():
-            at = np.array([r[2] for r in rows])
-            keys = as_keys(number[at[:, None] + np.arange(length)])
-            unique, inverse = np.unique(keys, return_inverse=True)
-            order = np.argsort(inverse, kind="stable")
-            bounds = np.searchsorted(inverse[order], np.arange(len(unique) + 1))
-            self.lengths[length] = unique, np.array([(rows[i][0], rows[i][1]) for i in order]), bounds
+        size = np.minimum(words.n, window)
+        left = words.first[1:][words.doc()] - np.arange(len(self.number))
+        need = size[words.doc()]
+        self.starts = {int(w): np.flatnonzero((need == w) & (left >= w)) for w in np.unique(size[size > 0])}
 
     def numbers(self, h: np.ndarray) -> np.ndarray:
         """Vocabulary number of each word hash, 0 for words that no item has."""
@@ -69,46 +87,46 @@ class Suffixes:
         return out
 
     def search(self, number: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Word position, item, item's word and window length of every occurrence."""
+        """Word position, item, item's word and words of every longest match in one shard."""
         n = len(number)
         ends = np.concatenate([np.flatnonzero(number == 0), first[1:]])  # a run of known words stops here
         ends.sort()
         run = ends[np.searchsorted(ends, np.arange(n), "right")] - np.arange(n) if n else np.zeros(0, np.int64)
         run[number == 0] = 0
+        # the shard's text is its runs that hold a window of the shortest kind: no other suffix shares one with an item
+        head = np.flatnonzero((run > 0) & (np.append(0, run[:-1]) <= 1) & (run >= min(self.starts, default=n + 1)))
+        place = ranges(head, run[head])
+        text, left = number[place], run[place]
+        array = suffix_array(text, left)
         out = []
-        for length, (keys, places, bounds) in self.lengths.items():
-            starts = np.flatnonzero(run >= length)
-            for k in range(0, len(starts), SHARD):
+        for w, starts in self.starts.items():
+            suffixes = array[left[array] >= w]
+            keys = as_keys(text[suffixes[:, None] + np.arange(w)])
+            for k in range(0, len(starts) if len(suffixes) else 0, SHARD):
                 part = starts[k : k + SHARD]
-                suffix = as_keys(number[part[:, None] + np.arange(length)])
-                order = np.argsort(suffix, kind="stable")
-                array, suffix = part[order], suffix[order]
-                lo, hi = np.searchsorted(suffix, keys, "left"), np.searchsorted(suffix, keys, "right")
-                for q in np.flatnonzero(hi > lo):
-                    at, item = array[lo[q] : hi[q]], places[bounds[q] : bounds[q + 1]]
-                    out.append((np.repeat(at, len(item)), np.tile(item[:, 0], len(at)), np.tile(item[:, 1], len(at)), np.full(len(at) * len(item), length)))
+                wanted = as_keys(self.number[part[:, None] + np.arange(w)])
+                lo, hi = np.searchsorted(keys, wanted, "left"), np.searchsorted(keys, wanted, "right")
+                found = np.flatnonzero(hi > lo)
+                at = place[suffixes[ranges(lo[found], (hi - lo)[found])]]
+                p = np.repeat(part[found], (hi - lo)[found])
+                item = np.searchsorted(self.first, p, "right") - 1
+                # a match that also holds one word earlier is a part of that one's
+                begins = p > self.first[item]
+                doc = np.searchsorted(first, at, "right") - 1
+                inner = begins & (at > first[doc])
+                inner[inner] = number[at[inner] - 1] == self.number[p[inner] - 1]
+                at, p, item = at[~inner], p[~inner], item[~inner]
+                room = np.minimum(run[at], self.first[item + 1] - p)
+                length = np.full(len(at), w)
+                longer = np.flatnonzero(length < room)
+                while len(longer):  # as many words as agree
+                    longer = longer[number[at[longer] + length[longer]] == self.number[p[longer] + length[longer]]]
+                    length[longer] += 1
+                    longer = longer[length[longer] < room[longer]]
+                out.append((at, item, p - self.first[item], length))
         return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, np.int64),) * 4
 
 
-def as_keys(rows: np.ndarray) -> np.ndarray:
-    """Rows of numbers as byte strings that sort alike."""
-    rows = np.ascontiguousarray(rows.astype(">u4"))
-    return rows.view(f"S{4 * rows.shape[1]}").ravel() if rows.size else np.zeros(0, "S4")
-
-
-def longest(at, item, q, length) -> list[tuple[int, int, int, int]]:
-    """(item, doc start, item start, words): occurrences on one diagonal, one word apart, are one match."""
-    if not len(at):
-        return []
-    order = np.lexsort((at, at - q, length, item))
-    at, item, q, length = at[order], item[order], q[order], length[order]
-    new = np.ones(len(at), bool)
-    new[1:] = (np.diff(at) != 1) | (np.diff(q) != 1) | (np.diff(item) != 0) | (np.diff(length) != 0)
-    head = np.flatnonzero(new)
-    tail = np.append(head[1:], len(at)) - 1
-    return list(zip(item[head].tolist(), at[head].tolist(), q[head].tolist(), (at[tail] - at[head] + length[head]).tolist(), strict=True))
-
-
 def annotate(df: DataFrame, index: Suffixes, text: str, first_block: bool) -> DataFrame:
     """Add, or extend, __n_words and __matches by those of one block."""
     schema = df.schema if not first_block else T.StructType([*df.schema.fields, T.StructField("__n_words", T.LongType()), T.StructField("__matches", T.ArrayType(MATCH))])
@@ -122,11 +140,10 @@ def annotate(df: DataFrame, index: Suffixes, text: str, first_block: bool) -> Da
                 words = Words(batch.column(batch.schema.get_field_index(text)), ALNUM_WORDS, lower=True)
                 at, item, q, length = index.search(index.numbers(words.hash), words.first)
                 old = [] if first_block else batch.column(batch.num_columns - 1).to_pylist()
-                rows = old or [[] for _ in range(batch.num_rows)]
+                rows = [list(r) for r in old] or [[] for _ in range(batch.num_rows)]
                 doc = np.searchsorted(words.first, at, "right") - 1
-                for d in np.unique(doc):
-                    mine = doc == d
-                    rows[d] = rows[d] + [{"item_id": index.ids[i], "doc_start": p - int(words.first[d]), "item_start": s, "length": n} for i, p, s, n in longest(at[mine], item[mine], q[mine], length[mine])]
+                for d, i, p, s, n in zip(doc.tolist(), item.tolist(), (at - words.first[doc]).tolist(), q.tolist(), length.tolist(), strict=True):
+                    rows[d].append({"item_id": index.ids[i], "doc_start": p, "item_start": s, "length": n})
                 keep = batch.columns if first_block else batch.columns[:-2]
                 yield pa.RecordBatch.from_arrays([*keep, pa.array(words.n, pa.int64()), pa.array(rows, kind)], names=[f.name for f in schema])
 

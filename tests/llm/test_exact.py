@@ -91,12 +91,33 @@ def test_decontaminate(spark, docs, texts, block):
                     ids |= windows[tuple(w[j : j + n])]
         r = got[i]
         assert (r["__n_words"], r.hit, {m.item_id for m in r["__matches"]}) == (len(w), len(hit), ids), i
+        longest = []
+        for k, t in items:
+            v = ALNUM.findall((t or "").translate(LOW))
+            for a in range(len(w)):
+                for b in range(len(v)):
+                    if w[a] == v[b] and (not a or not b or w[a - 1] != v[b - 1]):
+                        n = next((n for n in range(1, len(v)) if a + n >= len(w) or b + n >= len(v) or w[a + n] != v[b + n]), len(v))
+                        if n >= min(10, len(v)):
+                            longest.append((str(k), a, b, n))
+        assert sorted(map(tuple, r["__matches"])) == sorted(longest), i
     assert max(m.length for m in got[97]["__matches"]) == 30
     assert decontaminate.decontaminate(docs, bench).columns == docs.columns
     assert decontaminate.decontaminate(docs, bench.limit(0)).count() == len(texts)
     assert decontaminate.decontaminate(docs.limit(0), bench).count() == 0
 
 
+def test_suffix_array():
+    rng = np.random.default_rng(5)
+    for alphabet, n in ((2, 200), (50, 300), (1, 64)):
+        seq = rng.integers(1, alphabet + 1, n).astype(np.uint32)
+        cuts = np.sort(rng.choice(n, 4, replace=False))
+        left = np.array([next((c for c in [*cuts, n] if c > i)) - i for i in range(n)])
+        order = decontaminate.suffix_array(seq, left)
+        suffixes = [tuple(seq[i : i + left[i]].tolist()) for i in order]
+        assert suffixes == sorted(suffixes) and sorted(order) == list(range(n))
+
+
 @pytest.mark.parametrize("suffixes", [200_000, 200])
 def test_substring(docs, texts, suffixes):
     found = substring.repeats(docs, suffixes=suffixes)
