@@ -2,15 +2,16 @@
 
 A suffix matters to its first `window` words only.  Its tree is chosen by a content-defined prefix: the rarest-looking run
 of `gram` words (the minimum of a hash) among those words, so neighbouring suffixes fall into the same tree and travel as
-one stretch of text, and equal windows always meet.  The prefix grows where a tree would not fit memory: there it becomes
-the whole window, whose suffixes share one node and need an aggregate only.
+one stretch of text, and equal windows always meet.  Prefixes are of variable length: where a tree would not fit memory its
+prefix doubles, stretches are cut where the longer prefix changes, and so on up to the whole window, whose suffixes share one
+node and need an aggregate only.
 
 1. One scan gives a row for every stretch: prefix hash, hash of the stretch, document, place.
 2. Prefixes of one document only have no repeats; they go.  Equal stretches keep their smallest document (map-side combined);
    in any larger one the whole stretch is a repeat.
 3. For prefixes that still have several different stretches, the words are fetched, and each task builds the trees of a
-   bounded number of suffixes at a time: classes of suffixes equal to depth 1, 2, 4, ... `window`, each the children of
-   the one before.  The inner nodes of full depth are the repeats; each knows its smallest document.
+   bounded number of suffixes at a time: suffixes sorted by all their words, and the words that neighbours have in common.
+   Inner nodes at least `window` deep are the repeats; each knows its smallest document.
 4. Covered words are joined per document and cut out.
 
 Copies and hot passages are never paired with each other: every step is an aggregate, or a join with one row per key.
@@ -35,7 +36,7 @@ from .common import SPACE_WORDS, Words, documents, inside_text, materialise, mix
 WINDOW, GRAM = 50, 10
 TREE_SUFFIXES = 200_000
 IDS_IN_BROADCAST = 500_000
-PLACE = np.uint64(26)
+PLACE = np.uint64(32)  # a batch has fewer words than that many bits count
 
 
 class Stretches:
@@ -50,7 +51,7 @@ class Stretches:
             return
         grams = ngram_hash(h, gram)
         low = (grams >> PLACE << PLACE) | np.arange(len(grams), dtype=np.uint64)
-        owner = (slide(low, window - gram + 1) & np.uint64((1 << 26) - 1)).astype(np.int64)
+        owner = (slide(low, window - gram + 1) & np.uint64((1 << 32) - 1)).astype(np.int64)
         at = np.flatnonzero(fit)
         owner = owner[at]
         new = np.ones(len(at), bool)
@@ -81,7 +82,6 @@ def scan(docs: DataFrame, doc_id: str, text: str, window: int, gram: int) -> Dat
 
 def fetch(docs: DataFrame, doc_id: str, text: str, wanted: DataFrame, window: int) -> DataFrame:
     """The words of each wanted stretch (key, body, doc, start, count)."""
-    schema = T.StructType([T.StructField("key", T.LongType()), T.StructField("body", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("words", T.BinaryType())])
     lists = materialise(wanted.groupBy("doc").agg(F.collect_list(F.struct("key", "body", "start", "count")).alias("wanted")), "wanted")
     ids = small(lists.select("doc"), IDS_IN_BROADCAST)
     texts = docs.select(F.col(doc_id).cast("long").alias("doc"), F.col(text).alias("text")).join(ids, "doc", "left_semi").dropDuplicates(["doc"])
@@ -100,28 +100,48 @@ def fetch(docs: DataFrame, doc_id: str, text: str, wanted: DataFrame, window: in
                 data = words.data[ranges(begin, end - begin)]
                 bound = np.concatenate([[0], np.cumsum(end - begin)]).astype(np.int32)
                 body = pa.Array.from_buffers(pa.binary(), len(start), [None, pa.py_buffer(bound.tobytes()), pa.py_buffer(data.tobytes())])
-                yield pa.RecordBatch.from_arrays([flat.field("key"), flat.field("body"), batch.column(0).take(pa.array(of)), body], names=schema.fieldNames())
+                yield pa.RecordBatch.from_arrays([flat.field("key"), batch.column(0).take(pa.array(of)), flat.field("key"), flat.field("body"), pa.array(np.zeros(len(start), np.int32)), body], names=STRETCH.fieldNames())
 
-    return texts.join(lists, "doc").select("doc", "text", "wanted").mapInArrow(run, schema)
+    return texts.join(lists, "doc").select("doc", "text", "wanted").mapInArrow(run, STRETCH)
 
 
 def nodes(words: Words, window: int) -> tuple[np.ndarray, np.ndarray]:
-    """Window starts, and the tree node of depth `window` that each lies below: equal nodes have equal words."""
-    starts = np.flatnonzero(inside_text(words.first, window, len(words.hash)))
-    rank, depth = np.unique(words.hash, return_inverse=True)[1].astype(np.int64), 1
-    while depth < window:
-        step = min(depth, window - depth)
-        wide = np.int64(len(rank) + 1)
-        longer = rank[:-step] * wide + rank[step:]
-        rank, depth = np.unique(longer, return_inverse=True)[1].astype(np.int64), depth + step
-    return starts, rank[starts]
-
-
-RESULT = T.StructType([T.StructField("key", T.LongType()), T.StructField("body", T.LongType()), T.StructField("inner", T.ArrayType(T.IntegerType()))])
+    """Window starts, and the inner node of the suffix tree, of depth `window` or more, that each lies below (-1: none).
+
+    The tree is the suffixes sorted by all their words up to the end of their stretch, and how many words each has in common
+    with the one before: a run of neighbours with at least `window` in common is the leaves below one such node.
+    """
+    n = len(words.hash)
+    left = words.first[1:][words.doc()] - np.arange(n)
+    ranks, step = [np.unique(words.hash, return_inverse=True)[1].astype(np.int64) + 1], 1
+    while step < (int(left.max()) if n else 0):
+        after, more = np.zeros(n, np.int64), np.flatnonzero(left > step)
+        after[more] = ranks[-1][more + step]
+        ranks.append(np.unique(ranks[-1] * (n + 2) + after, return_inverse=True)[1].astype(np.int64) + 1)
+        step *= 2
+    order = np.argsort(ranks[-1], kind="stable")
+    a, b, common = order[:-1].copy(), order[1:].copy(), np.zeros(max(n - 1, 0), np.int64)
+    for k in reversed(range(len(ranks))):  # words in common: the longest equal power of two, then the rest behind it
+        fit = np.flatnonzero((left[order[:-1]] - common >= 1 << k) & (left[order[1:]] - common >= 1 << k))
+        same = fit[ranks[k][a[fit]] == ranks[k][b[fit]]]
+        common[same] += 1 << k
+        inside = same[(a[same] + (1 << k) < n) & (b[same] + (1 << k) < n)]
+        a[inside] += 1 << k
+        b[inside] += 1 << k
+    starts = np.flatnonzero(left >= window)
+    deep = common >= window
+    below = np.append(False, deep) | np.append(deep, False) if n else np.zeros(0, bool)
+    node = np.empty(n, np.int64)
+    node[order] = np.where(below, np.cumsum(np.append(True, ~deep)[:n]) - 1, -1) if n else -1
+    return starts, node[starts]
+
+
+STRETCH = T.StructType([T.StructField("key", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("of", T.LongType()), T.StructField("body", T.LongType()), T.StructField("shift", T.IntegerType()), T.StructField("words", T.BinaryType())])
+RESULT = T.StructType([T.StructField("of", T.LongType()), T.StructField("body", T.LongType()), T.StructField("inner", T.ArrayType(T.IntegerType()))])
 
 
 def trees(stretches: DataFrame, window: int, suffixes: int) -> DataFrame:
-    """For each stretch, the window starts in it that a smaller document has too."""
+    """For each stretch, the window starts in the one it is `of` that a smaller document has too."""
 
     def solve(rows: list[pa.RecordBatch]) -> pa.RecordBatch:
         table = pa.Table.from_batches(rows).combine_chunks()
@@ -129,12 +149,13 @@ def trees(stretches: DataFrame, window: int, suffixes: int) -> DataFrame:
         starts, node = nodes(words, window)
         row = np.searchsorted(words.first, starts, "right") - 1
         doc = table.column("doc").to_numpy()[row]
-        least = np.full(int(node.max()) + 1 if len(node) else 0, np.iinfo(np.int64).max)
-        np.minimum.at(least, node, doc)
-        hit = np.flatnonzero(least[node] < doc)
+        least = np.full(int(node.max(initial=-1)) + 1, np.iinfo(np.int64).max)
+        inner = np.flatnonzero(node >= 0)
+        np.minimum.at(least, node[inner], doc[inner])
+        hit = inner[least[node[inner]] < doc[inner]]
         bound = np.searchsorted(row[hit], np.arange(table.num_rows + 1)).astype(np.int32)
-        inner = pa.ListArray.from_arrays(pa.array(bound), pa.array((starts[hit] - words.first[row[hit]]).astype(np.int32)))
-        return pa.RecordBatch.from_arrays([table.column("key").chunk(0), table.column("body").chunk(0), inner], names=RESULT.fieldNames())
+        place = starts[hit] - words.first[row[hit]] + table.column("shift").to_numpy()[row[hit]]
+        return pa.RecordBatch.from_arrays([table.column("of").chunk(0), table.column("body").chunk(0), pa.ListArray.from_arrays(pa.array(bound), pa.array(place.astype(np.int32)))], names=RESULT.fieldNames())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
@@ -148,7 +169,7 @@ def trees(stretches: DataFrame, window: int, suffixes: int) -> DataFrame:
                     yield solve(held)
                     held, size = [], 0
                 held.append(part)
-                size += part.column(3).nbytes // 6
+                size += part.column(5).nbytes // 6
                 last = e
         if held:
             yield solve(held)
@@ -156,24 +177,60 @@ def trees(stretches: DataFrame, window: int, suffixes: int) -> DataFrame:
     return stretches.repartition("key").sortWithinPartitions("key").mapInArrow(run, RESULT)
 
 
+def longer_prefixes(stretches: DataFrame, window: int, gram: int) -> DataFrame:
+    """Stretches cut where the prefix of `gram` words changes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in slices(whole, "words"):
+                words = Words(batch.column(5), SPACE_WORDS)
+                s = Stretches(words, window, gram)
+                row = np.searchsorted(words.first, s.start, "right") - 1
+                begin, end = words.start[s.start], words.end[s.start + s.count + window - 2]
+                body = [words.data[a:b].tobytes() for a, b in zip(begin.tolist(), end.tolist(), strict=True)]
+                shift = batch.column(4).to_numpy()[row] + s.start - words.first[row]
+                yield pa.RecordBatch.from_arrays([pa.array(signed(s.key)), *(batch.column(k).take(pa.array(row)) for k in (1, 2, 3)), pa.array(shift.astype(np.int32)), pa.array(body, pa.binary())], names=STRETCH.fieldNames())
+
+    return stretches.mapInArrow(run, STRETCH)
+
+
+def repeated_windows(stretches: DataFrame, window: int, gram: int, suffixes: int) -> DataFrame:
+    """The result of `trees`, with prefixes as long as it takes for every tree to fit: `gram` words, twice that, and so on up to
+    the whole window, whose suffixes share one node and need an aggregate only."""
+    out = None
+    while True:
+        sizes = stretches.groupBy("key").agg(F.sum(F.length("words") / 6).alias("n"))
+        large = materialise(sizes.where(F.col("n") > suffixes).select("key"), "large")
+        fit = trees(stretches.join(small(large), "key", "left_anti").select(STRETCH.fieldNames()), window, suffixes)
+        out = fit if out is None else out.unionByName(fit)
+        if not large.take(1):
+            return out
+        rest = stretches.join(small(large), "key", "left_semi").select(STRETCH.fieldNames())
+        gram *= 2
+        if gram >= window:
+            return out.unionByName(whole_windows(rest, window))
+        stretches = materialise(longer_prefixes(rest, window, gram), "longer-prefixes")
+
+
 def whole_windows(stretches: DataFrame, window: int) -> DataFrame:
-    """The same where one prefix has too many suffixes for a tree: the prefix is the whole window, each node an aggregate."""
-    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("key", "body", "doc", "w1", "w2")] + [T.StructField("inner", T.IntegerType())])
+    """The same where the prefix is the whole window: each node is an aggregate."""
+    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("of", "body", "doc", "w1", "w2")] + [T.StructField("inner", T.IntegerType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "words"):
-                words = Words(batch.column(3), SPACE_WORDS)
+                words = Words(batch.column(5), SPACE_WORDS)
                 starts = np.flatnonzero(inside_text(words.first, window, len(words.hash)))
                 row = np.searchsorted(words.first, starts, "right") - 1
                 w1, w2 = ngram_hash(words.hash, window)[starts], ngram_hash(mix(words.hash ^ np.uint64(1)), window)[starts]
                 at = pa.array(row)
-                yield pa.RecordBatch.from_arrays([*(batch.column(i).take(at) for i in range(3)), pa.array(signed(w1)), pa.array(signed(w2)), pa.array((starts - words.first[row]).astype(np.int32))], names=schema.fieldNames())
+                inner = batch.column(4).to_numpy()[row] + starts - words.first[row]
+                yield pa.RecordBatch.from_arrays([*(batch.column(i).take(at) for i in (2, 3, 1)), pa.array(signed(w1)), pa.array(signed(w2)), pa.array(inner.astype(np.int32))], names=schema.fieldNames())
 
     rows = materialise(stretches.mapInArrow(run, schema), "windows")
     least = rows.groupBy("w1", "w2").agg(F.min("doc").alias("m"))
     hit = rows.join(least, ["w1", "w2"]).where("m < doc")
-    return hit.groupBy("key", "body").agg(F.collect_list("inner").alias("inner"))
+    return hit.groupBy("of", "body").agg(F.collect_list("inner").alias("inner"))
 
 
 def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window: int = WINDOW, gram: int = GRAM, suffixes: int = TREE_SUFFIXES) -> DataFrame:
@@ -184,13 +241,11 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window:
     places = materialise(found.join(small(shared, IDS_IN_BROADCAST), "key"), "places")
     first = places.groupBy("key", "body").agg(F.min(F.struct("doc", "start", "count")).alias("f")).select("key", "body", "f.*")
     first = materialise(first, "first")
-    sizes = first.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("count") + F.lit(window - 1)).alias("words")).where("n > 1")
-    sizes = materialise(sizes, "sizes")
+    sizes = materialise(first.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "sizes")
     wanted = first.join(small(sizes.select("key"), IDS_IN_BROADCAST), "key", "left_semi")
     stretches = materialise(fetch(docs, doc_id, text, wanted, window), "texts")
-    large = small(materialise(sizes.where(F.col("words") > suffixes).select("key"), "large"))
-    inner = trees(stretches.join(large, "key", "left_anti"), window, suffixes).unionByName(whole_windows(stretches.join(large, "key", "left_semi"), window))
-    inner = materialise(inner.where(F.size("inner") > 0), "inner")
+    found_in = repeated_windows(stretches, window, gram, suffixes).where(F.size("inner") > 0)
+    inner = materialise(found_in.groupBy(F.col("of").alias("key"), "body").agg(F.flatten(F.collect_list("inner")).alias("inner")), "inner")
     known = first.select("key", "body", F.col("doc").alias("owner")).join(inner, ["key", "body"], "left")
     known = materialise(known, "known")
     each = places.join(known, ["key", "body"])

@@ -6,6 +6,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
@@ -107,6 +108,27 @@ def test_decontaminate(spark, docs, texts, block):
     assert decontaminate.decontaminate(docs.limit(0), bench).count() == 0
 
 
+def test_tree_nodes():
+    """Inner nodes of a suffix tree hold exactly the windows that occur twice or more, one node for each deepest repeat."""
+    rng = np.random.default_rng(6)
+    texts = [" ".join(f"w{x}" for x in rng.integers(0, 3, n)) for n in (40, 3, 25, 60, 4)] + ["a b c d e f"] * 2
+    words = substring.Words(pa.array(texts), substring.SPACE_WORDS)
+    for window in (1, 4, 6):
+        starts, node = substring.nodes(words, window)
+        window_of = {}
+        for t, (a, b) in enumerate(zip(words.first[:-1], words.first[1:], strict=True)):
+            for i in range(a, b - window + 1):
+                window_of[i] = tuple(texts[t].split()[i - a : i - a + window])
+        assert sorted(window_of) == starts.tolist()
+        count = Counter(window_of.values())
+        by_node = {}
+        for i, k in zip(starts.tolist(), node.tolist(), strict=True):
+            assert (k >= 0) == (count[window_of[i]] > 1)
+            if k >= 0:
+                by_node.setdefault(k, set()).add(window_of[i])
+        assert all(len(x) == 1 for x in by_node.values()) and len(by_node) == sum(c > 1 for c in count.values())
+
+
 def test_suffix_array():
     rng = np.random.default_rng(5)
     for alphabet, n in ((2, 200), (50, 300), (1, 64)):
@@ -118,7 +140,7 @@ def test_suffix_array():
         assert suffixes == sorted(suffixes) and sorted(order) == list(range(n))
 
 
-@pytest.mark.parametrize("suffixes", [200_000, 200])
+@pytest.mark.parametrize("suffixes", [200_000, 600, 20])
 def test_substring(docs, texts, suffixes):
     found = substring.repeats(docs, suffixes=suffixes)
     got = {r.doc_id: r for r in substring.cut(docs.select("doc_id", "text"), found, "doc_id", "text", True).collect()}
