@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import numpy as np
 
-HIDDEN, CLASSES, PER_CLASS, OPEN = 12, 16, 32, 32
+HIDDEN, CLASSES, PER_CLASS, OPEN = 16, 32, 64, 32
 WORDS = CLASSES * PER_CLASS
 NAMES = ("emb", "w", "u", "b", "cls", "cls_b", "word", "word_b")
 

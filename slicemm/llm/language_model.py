@@ -6,8 +6,9 @@
    corpus is ever in one place, and rows are pieces, not words.
 2. The most frequent words form the vocabulary of the recurrent model (see gru.py); all others are open classes, in which a
    word has its smoothed share of the class's corpus count.
-3. Training: every training document once.  A first part of the documents warms the model up, then the rest goes through it;
-   in both, each task trains on its own documents and the weights are averaged by tokens (an aggregate).
+3. Training: every training document once, in shards of a bounded number of tokens.  One shard warms the model up; the others
+   go on from its weights in rounds, each on its own, and the weights are averaged by tokens (an aggregate).  Shards and their
+   order hang on ids alone, so the scores do not depend on how the table is partitioned.
 4. Each chunk is scored with state carried from the start of a document to its end.
 
 Defined results: null text counts as empty, whose one token is the end; repeated rows are scored alike; without any
@@ -27,11 +28,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE_WORDS, Words, documents, materialise, mix, signed, slices
+from .common import SPACE_WORDS, Words, discard, documents, materialise, mix, signed, slices
 from .gru import CLASSES, END, OPEN, PER_CLASS, WORDS, Adam, Run, flat, initial, learn, log_probabilities, shaped
 
 CHUNK = 12 << 20
-BATCH = 384
+BATCH, BLOCK_TOKENS, SHARD_TOKENS, ROUNDS = 384, 1 << 20, 2_000_000, 2
 RATE = 0.01
 END_HASH = mix(np.array([0xE0D], np.uint64))
 LOG10 = np.log(10)
@@ -167,47 +168,87 @@ def with_ends(tokens: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.nda
     return np.insert(tokens, first[1:], END), first + np.arange(len(first))
 
 
-def averaged(docs: DataFrame, doc_id: str, text: str, lexicon: Lexicon, weights: dict, part: tuple[int, int]) -> dict:
-    """Weights after each task has trained on its training documents whose hash modulo 8 is in part[0]..part[1]-1."""
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast((lexicon, weights))
-    schema = T.StructType([T.StructField("i", T.IntegerType()), T.StructField("x", T.DoubleType()), T.StructField("n", T.LongType())])
+def dealt(docs: DataFrame, doc_id: str, text: str, lexicon: Lexicon, shards: int) -> DataFrame:
+    """(shard, key, tokens) of the training documents: where and in which order one is learned hangs on its id alone."""
+    schema = T.StructType([T.StructField("shard", T.LongType()), T.StructField("key", T.LongType()), T.StructField("tokens", T.BinaryType())])
+    shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lexicon, start = shared.value
-        p = {k: v.copy() for k, v in start.items()}
-        adam, seen = Adam(p, RATE), 0
         for whole in batches:
-            for batch in slices(whole, "text", CHUNK):
-                words = Words(batch.column(0), SPACE_WORDS, lower=True)
-                tokens, first = with_ends(lexicon.tokens_of(signed(words.hash), open_class(words)), words.first)
-                size, seen = np.diff(first), seen + len(tokens)
-                by_size = np.argsort(size, kind="stable")
-                groups = [by_size[k : k + BATCH] for k in range(0, len(by_size), BATCH)]
-                for k in np.random.default_rng(len(groups)).permutation(len(groups)):
-                    ids = groups[k]
-                    bound = np.concatenate([[0], np.cumsum(size[ids])])
-                    place = np.arange(bound[-1]) + np.repeat(first[ids] - bound[:-1], size[ids])
-                    learn(p, adam, Run(tokens[place], bound))
-        if seen:
-            x = flat(p)
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(x), dtype=np.int32)), pa.array(x * seen), pa.array(np.full(len(x), seen))], names=schema.fieldNames())
+            for batch in slices(whole, "text"):
+                words = Words(batch.column(2), SPACE_WORDS, lower=True)
+                tokens, first = with_ends(shared.value.tokens_of(signed(words.hash), open_class(words)), words.first)
+                body = pa.Array.from_buffers(pa.binary(), batch.num_rows, [None, pa.py_buffer((2 * first).astype(np.int32).tobytes()), pa.py_buffer(tokens.astype(np.int16).tobytes())])
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), body], names=schema.fieldNames())
 
     key = F.col(doc_id).cast("long")
     fold = F.coalesce(F.crc32(key.cast("string").cast("binary")) % 7 != 2, F.lit(True))
-    mine = docs.where(fold & F.pmod(F.xxhash64(key), F.lit(8)).between(part[0], part[1] - 1)).select(F.col(text).alias("text"))
-    rows = mine.mapInArrow(run, schema).groupBy("i").agg((F.sum("x") / F.sum("n")).alias("x")).collect()
-    if not rows:
+    spread = F.xxhash64(key, F.lit(1))
+    return docs.where(fold).select(F.pmod(spread, F.lit(shards)).alias("shard"), F.xxhash64(key).alias("key"), F.col(text).alias("text")).mapInArrow(run, schema)
+
+
+def averaged(rows: DataFrame, weights: dict) -> dict:
+    """Weights after each shard has trained from these on its own documents, averaged by tokens."""
+    shared = rows.sparkSession.sparkContext.broadcast(weights)
+    schema = T.StructType([T.StructField("i", T.IntegerType()), T.StructField("x", T.DoubleType()), T.StructField("n", T.LongType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, p, adam, seen = None, None, None, 0
+        held: list[np.ndarray] = []
+        total, tokens_held = None, 0
+
+        def block() -> None:
+            """Documents of like size side by side, groups of them in an order drawn from their number."""
+            size = np.array([len(x) for x in held])
+            by_size = np.argsort(size, kind="stable")
+            groups = [by_size[k : k + BATCH] for k in range(0, len(by_size), BATCH)]
+            for k in np.random.default_rng(len(groups)).permutation(len(groups)):
+                learn(p, adam, Run(np.concatenate([held[i] for i in groups[k]]), np.concatenate([[0], np.cumsum(size[groups[k]])])))
+            held.clear()
+
+        def closed(total):
+            if held:
+                block()
+            x = flat(p) * seen
+            return x if total is None else total + x
+
+        n = 0
+        for batch in batches:
+            for shard, body in zip(batch.column(0).to_pylist(), batch.column(2), strict=True):
+                if shard != now:
+                    if now is not None:
+                        total, n = closed(total), n + seen
+                    now, seen, tokens_held = shard, 0, 0
+                    p = {k: v.copy() for k, v in shared.value.items()}
+                    adam = Adam(p, RATE)
+                held.append(np.frombuffer(body.as_py(), np.int16))
+                seen, tokens_held = seen + len(held[-1]), tokens_held + len(held[-1])
+                if tokens_held >= BLOCK_TOKENS:
+                    block()
+                    tokens_held = 0
+        if now is not None:
+            total, n = closed(total), n + seen
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total), dtype=np.int32)), pa.array(total), pa.array(np.full(len(total), n))], names=schema.fieldNames())
+
+    found = rows.repartition("shard").sortWithinPartitions("shard", "key", "tokens").mapInArrow(run, schema).groupBy("i").agg((F.sum("x") / F.sum("n")).alias("x")).collect()
+    if not found:
         return weights
-    out = np.zeros(len(rows))
-    for i, x in rows:
+    out = np.zeros(len(found))
+    for i, x in found:
         out[i] = x
     return shaped(out, weights)
 
 
-def train(docs: DataFrame, lexicon: Lexicon, doc_id: str = "doc_id", text: str = "text") -> dict:
-    weights = averaged(docs, doc_id, text, lexicon, lexicon.start, (0, 1))
-    return averaged(docs, doc_id, text, lexicon, weights, (1, 8))
+def train(docs: DataFrame, lexicon: Lexicon, doc_id: str = "doc_id", text: str = "text", shard_tokens: int = SHARD_TOKENS) -> dict:
+    """Every training document once.  Shard 0 warms the model up; the other shards go on from there in ROUNDS rounds, in each
+    all at once, averaged at its end.  Shards have a bounded number of tokens, so their number grows with the corpus."""
+    shards = max(1, lexicon.tokens // shard_tokens)
+    rows = materialise(dealt(docs, doc_id, text, lexicon, shards), "training")
+    weights = averaged(rows.where("shard = 0"), lexicon.start)
+    for r in range(ROUNDS if shards > 1 else 0):
+        weights = averaged(rows.where((F.col("shard") > 0) & (F.col("shard") % ROUNDS == r)), weights)
+    discard(rows)
+    return weights
 
 
 SCORES = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("held_out", T.BooleanType()), T.StructField("n_tokens", T.LongType()), T.StructField("n_known", T.LongType()), T.StructField("train_tokens", T.LongType()), T.StructField("base_score", T.DoubleType()), T.StructField("score", T.DoubleType())])
