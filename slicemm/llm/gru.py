@@ -33,13 +33,25 @@ def shaped(x: np.ndarray, like: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
     return out
 
 
-def softmax(z: np.ndarray) -> np.ndarray:
-    z = z - z.max(1, keepdims=True)
+def softmax(x: np.ndarray, w: np.ndarray, b: np.ndarray) -> np.ndarray:
+    z = x @ w
+    z += b
+    z -= z.max(1, keepdims=True)
     np.exp(z, out=z)
-    z /= z.sum(1, keepdims=True)
+    z *= 1 / z.sum(1, keepdims=True)
     return z
 
 
+def log_softmax(x: np.ndarray, w: np.ndarray, b: np.ndarray, of: np.ndarray) -> np.ndarray:
+    """Log-probability of one column of each row."""
+    z = x @ w
+    z += b
+    z -= z.max(1, keepdims=True)
+    out = z[np.arange(len(of)), of]
+    np.exp(z, out=z)
+    return out - np.log(z.sum(1))
+
+
 def sigmoid(z: np.ndarray) -> np.ndarray:
     return 0.5 * np.tanh(0.5 * z) + 0.5
 
@@ -90,12 +102,15 @@ def forward(p: dict[str, np.ndarray], running: np.ndarray, before: np.ndarray, h
 def outputs(p: dict[str, np.ndarray], states: np.ndarray, target: np.ndarray, grad: bool):
     """Log-probabilities of targets (in open classes: of the class); with grad, also gradients."""
     cls = np.where(target < WORDS, target // PER_CLASS, CLASSES + target - WORDS)
-    prob = softmax(states @ p["cls"] + p["cls_b"])
-    at = np.arange(len(target))
-    logp = np.log(prob[at, cls] + 1e-30)
+    g, dh, prob = None, None, None
+    if grad:
+        at = np.arange(len(target))
+        prob = softmax(states, p["cls"], p["cls_b"])
+        logp = np.log(prob[at, cls] + 1e-30)
+    else:
+        logp = log_softmax(states, p["cls"], p["cls_b"], cls)
     order = np.argsort(cls.astype(np.int8), kind="stable")
     bounds = np.searchsorted(cls[order], np.arange(CLASSES + 1))
-    g, dh = None, None
     if grad:
         prob[at, cls] -= 1
         g = {"cls": states.T @ prob, "cls_b": prob.sum(0), "word": np.zeros_like(p["word"]), "word_b": np.zeros_like(p["word_b"])}
@@ -104,10 +119,12 @@ def outputs(p: dict[str, np.ndarray], states: np.ndarray, target: np.ndarray, gr
         rows = order[bounds[c] : bounds[c + 1]]
         if len(rows):
             s = states[rows]
-            q = softmax(s @ p["word"][c] + p["word_b"][c])
             w, k = target[rows] - c * PER_CLASS, np.arange(len(rows))
-            logp[rows] += np.log(q[k, w] + 1e-30)
-            if grad:
+            if not grad:
+                logp[rows] += log_softmax(s, p["word"][c], p["word_b"][c], w)
+            else:
+                q = softmax(s, p["word"][c], p["word_b"][c])
+                logp[rows] += np.log(q[k, w] + 1e-30)
                 q[k, w] -= 1
                 g["word"][c], g["word_b"][c] = s.T @ q, q.sum(0)
                 dh[rows] += q @ p["word"][c].T

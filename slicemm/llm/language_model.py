@@ -123,25 +123,43 @@ def added_up(pieces: DataFrame) -> DataFrame:
     return pieces.repartition("part").sortWithinPartitions("part").mapInArrow(run, schema)
 
 
+def most_used(own: DataFrame) -> DataFrame:
+    """One row of the parts' lists: the end of a text, and the WORDS - 1 other words with the most uses.  There are at most as
+    many lists as parts, each no longer than the vocabulary; no more than two are held at a time."""
+    end = int(signed(END_HASH)[0])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best = [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int16)]
+        for batch in batches:
+            for i in range(batch.num_rows):
+                lists = [batch.column(k).slice(i, 1).flatten().to_numpy() for k in range(3)]
+                best = [np.concatenate(x) for x in zip(best, lists, strict=True)]
+                top = np.lexsort((best[0], -best[1], best[0] != end))[:WORDS]
+                best = [x[top] for x in best]
+        one = np.array([0, len(best[0])])
+        yield pa.RecordBatch.from_arrays([listed(x, one, t) for x, t in zip(best, (pa.int64(), pa.int64(), pa.int16()), strict=True)], names=["hash", "uses", "open"])
+
+    return own.where("part >= 0").select("hash", "uses", "open").repartition(1).mapInArrow(run, "hash array<bigint>, uses array<bigint>, open array<smallint>")
+
+
 class Lexicon:
     """Vocabulary by hash, corpus totals, and totals of the open classes."""
 
     def __init__(self, summed: DataFrame):
         end = int(signed(END_HASH)[0])
         own = summed.where("chunk is null")
-        words = own.where("part >= 0").select(F.explode(F.arrays_zip("hash", "uses", "open")).alias("w")).select("w.*").where("uses > 0")
-        ends = words.where(F.col("hash") == end).select("uses").first()
-        ends = ends.uses if ends else 0
-        top = words.where(F.col("hash") != end).orderBy(F.desc("uses"), "hash").limit(WORDS - 1).collect()
+        top = [(h, n, o) for row in most_used(own).collect() for h, n, o in zip(row.hash, row.uses, row.open, strict=True) if n > 0]
+        ends = sum(n for h, n, _ in top if h == end)
+        top = [x for x in top if x[0] != end][: WORDS - 1]
         self.count = np.zeros((2, OPEN))
         for i, n in own.where("part < 0").select(F.posexplode("uses").alias("i", "n")).groupBy("i").agg(F.sum("n")).collect():
             self.count[i // OPEN, i % OPEN] = n
         self.tokens, self.distinct = (int(x) for x in self.count.sum(1))
-        hashes = np.array([end] + [r.hash for r in top], np.int64)
+        hashes = np.array([end] + [h for h, *_ in top], np.int64)
         uses = np.zeros(WORDS)
-        uses[: len(hashes)] = [ends] + [r.uses for r in top]
-        for r in top:
-            self.count[:, r.open] -= r.uses, 1
+        uses[: len(hashes)] = [ends] + [n for _, n, _ in top]
+        for _, n, o in top:
+            self.count[:, o] -= n, 1
         self.count[:, 0] -= ends, bool(ends)
         self.order = np.argsort(hashes)
         self.hashes = hashes[self.order]

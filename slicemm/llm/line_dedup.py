@@ -40,7 +40,7 @@ from .packed import PIECE, by_part, pack, pieces, unpack
 
 PERCENT = 80
 BINS, BLOCK = 1 << 20, 1 << 16
-RARE = 8  # a word used more often is an item together with its successor
+RARE = 0  # a word used more often is an item together with its successor; 0: every word is, whatever the size of the corpus
 END = np.uint64(0xE0D)
 PART_WORDS, MOST_PARTS, PART_BYTES = 2_000_000, 1 << 14, 64 << 20
 IDS_IN_BROADCAST, LISTS_IN_BROADCAST, WAITING_IN_TASK = 200_000, 300_000, 2000
@@ -231,6 +231,12 @@ def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -
     packed columns in `body`, the entries of items that have an offer."""
 
     def solve(part: int, held: list[np.ndarray], whole: bool) -> Iterator[pa.RecordBatch]:
+        order = np.argsort(held[0])
+        by_item = held[0][order]
+        several = np.append(False, by_item[1:] == by_item[:-1])
+        several[:-1] |= several[1:].copy()
+        if whole:  # most items have one line; in a portion it may have others elsewhere
+            held = [c[order[several]] for c in held]
         # of equal sets only the first line is asked for and offered: all others are copies
         order = np.lexsort((held[2], held[1], held[7], held[0]))
         same = np.zeros(len(order), bool)
