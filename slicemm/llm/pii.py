@@ -14,6 +14,7 @@ Defined results: null text counts as empty; texts without a match have no spans;
 from __future__ import annotations
 
 import random
+import re
 from functools import lru_cache
 
 import numpy as np
@@ -35,10 +36,19 @@ GENERATORS = {
 # fixed values: words that speak for, or against, personal data before a number
 PERSONAL = "phone|tel|call|mobile|cell|fax|contact|ssn|social|passport|licen[cs]e|iban|account|card|born|whatsapp"
 IMPERSONAL = "order|invoice|isbn|issn|page|total|version|build|part|item|year|serial|model|pp|no|nr"
+# fixed values: beginnings of the sentences of labelled samples
+PERSONAL_LEADS = ("my phone", "call me on", "her mobile", "contact", "the fax number", "iban", "his passport", "account no", "ssn", "whatsapp me at")
+IMPERSONAL_LEADS = ("order", "invoice no", "isbn", "see page", "the total of", "version", "build", "part", "serial number", "in the year")
+PLAIN_LEADS = ("and then", "we saw", "the house at", "it was", "please note", "with about", "they said", "for the")
 FEATURES = ("digits", "letters", "length", "separators", "brackets", "luhn", "personal", "impersonal", "grouped", "kind")
 CONTEXT = 24
 
 
+def context(words: str) -> str:
+    """One of these words at the end, or a few characters without a digit before it; the same for Python and Java."""
+    return rf"(?:^|[^a-z])(?:{words})[^a-z0-9]*$|(?:^|[^a-z])(?:{words})[^0-9]{{0,12}}$"
+
+
 # ---------------------------------------------------------------- labelled samples, features in plain Python
 def luhn(digits: str) -> bool:
     total = 0
@@ -60,16 +70,18 @@ def sample(rng: random.Random) -> tuple[list[float], int]:
         value = rng.choice([f"({d(3)}) {d(3)}-{d(4)}", f"0{d(3)} {d(6)}", f"{d(3)}-{d(3)}-{d(4)}", f"{d(3)}-{d(2)}-{d(4)}", f"0{d(2)} {d(3)} {d(2)} {d(2)}"])
     else:
         value = rng.choice([d(8), d(10), d(12), f"{d(4)}-{d(2)}-{d(2)}", f"{d(4)} {d(4)} {d(4)} {d(4)}", f"{d(3)}.{d(3)}.{d(3)}", f"{d(4)} {d(4)}", f"978-{d(1)}-{d(4)}-{d(4)}-{d(1)}"])
-    personal = rng.random() < (0.6 if label else 0.08)
-    impersonal = not personal and rng.random() < (0.03 if label else 0.5)
+    said = rng.random()
+    lead = PERSONAL_LEADS if said < (0.6 if label else 0.08) else IMPERSONAL_LEADS if said < (0.63 if label else 0.55) else PLAIN_LEADS
+    before = f"{rng.choice(PLAIN_LEADS)} {rng.choice(lead)}{rng.choice([' ', ': ', ' is ', '. '])}".lower()[-CONTEXT:]
     digits = "".join(c for c in value if c.isdigit())
     letters, seps, brackets = sum(c.isalpha() for c in value), sum(c in " .-" for c in value), sum(c in "()" for c in value)
-    return [len(digits), letters, len(value), seps, brackets, float(luhn(digits)), float(personal), float(impersonal), len(digits) / (seps + brackets + 1), kind], int(label)
+    flags = [float(bool(re.search(context(words), before))) for words in (PERSONAL, IMPERSONAL)]
+    return [len(digits), letters, len(value), seps, brackets, float(luhn(digits)), *flags, len(digits) / (seps + brackets + 1), kind], int(label)
 
 
 @lru_cache
-def trees(samples: int = 6000, rounds: int = 40, rate: float = 0.3, precision: float = 0.98, seed: int = 5) -> tuple[tuple, float]:
-    """Boosted trees of depth two, as nested (feature, cut, below, above), and the calibrated threshold on their sum."""
+def trees(samples: int = 6000, rounds: int = 40, rate: float = 0.3, precision: float = 0.98, seed: int = 5) -> tuple[tuple, tuple[float, ...]]:
+    """Boosted trees of depth two, as nested (feature, cut, below, above), and for each generator the calibrated threshold on their sum."""
     rng = random.Random(seed)
     rows = [sample(rng) for _ in range(samples)]
     x, y = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float)
@@ -102,10 +114,14 @@ def trees(samples: int = 6000, rounds: int = 40, rate: float = 0.3, precision: f
             score[high] += b
             sides.append((k, round(e, 5), a, b))
         out.append((j, round(c, 5), *sides))
-    order = np.argsort(-score[held])
-    right = np.cumsum(y[held][order]) / np.arange(1, held.sum() + 1)
-    good = np.flatnonzero(right >= precision)
-    return tuple(out), float(score[held][order][good[-1]]) if len(good) else float("inf")
+    limits = []
+    for kind in range(len(GENERATORS)):  # the lowest score from which on enough of a generator's held-out samples are right
+        mine = held & (x[:, -1] == kind)
+        order = np.argsort(-score[mine])
+        right = np.cumsum(y[mine][order]) / np.arange(1, mine.sum() + 1)
+        good = np.flatnonzero(right >= precision)
+        limits.append(float(score[mine][order][good[-1]]) if len(good) else float("inf"))
+    return tuple(out), tuple(limits)
 
 
 # ---------------------------------------------------------------- the same in columns
@@ -139,7 +155,7 @@ def features(text: Column, s: Column, kind: int) -> list[Column]:
     before = F.lower(F.substring(text, F.greatest(F.lit(1), s["start"] + 1 - CONTEXT), F.least(F.lit(CONTEXT), s["start"])))
     n, seps, brackets = F.char_length(digits).cast("double"), count("[ .-]"), count("[()]")
     flag = lambda c: F.when(c, 1.0).otherwise(0.0)
-    hit = lambda words: flag(before.rlike(rf"(?:^|[^a-z])(?:{words})[^a-z0-9]*$|(?:^|[^a-z])(?:{words})[^0-9]{{0,12}}$"))
+    hit = lambda words: flag(before.rlike(context(words)))
     return [n, count("[A-Za-z]"), F.char_length(value).cast("double"), seps, brackets, flag(luhn_ok(digits)), hit(PERSONAL), hit(IMPERSONAL), n / (seps + brackets + 1), F.lit(float(kind))]
 
 
@@ -155,7 +171,7 @@ def score(f: Column) -> Column:
 @shielded
 def find_personal(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs with __base (fixed formats) and __spans (these and what the trees add): kind, order, start, end, value."""
-    threshold = trees()[1]
+    limits = trees()[1]
     df = docs.withColumn("__body", F.coalesce(F.col(text), F.lit("")))
     df = df.withColumns({"__base": base_spans("__body"), **{f"__{g}": spans("__body", p, g, 4 + i) for i, (g, p) in enumerate(GENERATORS.items())}})
     scored = []
@@ -165,9 +181,11 @@ def find_personal(docs: DataFrame, text: str = "text") -> DataFrame:
         with_features = F.transform(f"__{g}", lambda s: F.struct(s.alias("s"), F.array(*features(F.col("__body"), s, i)).alias("f")))  # noqa: B023
         df = df.withColumn(f"__f_{g}", with_features)
         scored.append(F.transform(f"__f_{g}", lambda c: F.struct(c["s"].alias("s"), score(c["f"]).alias("p"))))
-    df = df.withColumn("__scored", F.filter(F.concat(*scored), lambda c: c["p"] >= threshold))
-    beaten = lambda c: F.exists("__scored", lambda o: overlapping(c["s"], o["s"]) & ((o["p"] > c["p"]) | ((o["p"] == c["p"]) & (o["s"]["order"] < c["s"]["order"]))))
-    added = F.transform(F.filter("__scored", lambda c: ~beaten(c)), lambda c: c["s"]).cast(NONE)
+        scored[-1] = F.filter(scored[-1], lambda c: c["p"] >= limits[i])  # noqa: B023
+    df = df.withColumn("__scored", F.array_sort(F.transform(F.concat(*scored), lambda c: F.struct((-c["p"]).alias("p"), c["s"]["order"].alias("o"), c["s"]["start"].alias("at"), c["s"].alias("s")))))
+    # from the best score down: a candidate stays if it overlaps none that stays
+    take = lambda kept, c: F.when(F.exists(kept, lambda o: overlapping(c["s"], o)), kept).otherwise(F.concat(kept, F.array(c["s"])).cast(NONE))
+    added = F.aggregate("__scored", F.array().cast(NONE), take)
     out = df.withColumn("__spans", F.concat("__base", added))
     return out.drop("__body", "__scored", *[f"__{g}" for g in GENERATORS], *[f"__f_{g}" for g in GENERATORS])
 

@@ -82,12 +82,65 @@ def test_secret_tokens(spark):
     assert {r.doc_id: r.text for r in secrets.redact(df).collect()}[1] == "key [SECRET] end"
 
 
+def test_added_secrets(spark):
+    """Spans that the Markov models add, against plain Python."""
+    rng = random.Random(12)
+    some = lambda: rng.choice([secrets.randomised, secrets.ordinary, lambda r: "token = " + secrets.randomised(r), lambda r: "word " * r.randint(1, 4), lambda r: "AKIA" + "B7" * 10])(rng)
+    texts = [" ".join(some() for _ in range(rng.randint(1, 15))) for _ in range(80)]
+    ratio, limit = secrets.model()
+    n, at = len(secrets.ALPHABET), secrets.ALPHABET.index
+    got = secrets.find_secrets(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    added = 0
+    for r in got:
+        t = texts[r.doc_id]
+        base = [tuple(map(int, x.split(":")[1:])) for x in base_secrets(t)]
+        want = []
+        for m in re.finditer(secrets.TOKEN, t):
+            mean = sum(ratio[at(a) * n + at(b)] for a, b in zip(m[0], m[0][1:], strict=False)) / (len(m[0]) - 1)
+            if mean > limit and not any(m.start() < e and s < m.end() for s, e in base):
+                want.append((m.start(), m.end()))
+        assert [(s.start, s.end) for s in r["__spans"] if s.kind == "markov"] == want
+        added += len(want)
+    assert added > 50
+
+
 def test_personal_trees(spark):
     df = spark.createDataFrame([(1, "my phone: (212) 555-0147 thanks"), (2, "order no 1234567890 shipped"), (3, "write to jo.doe (at) mail (dot) com")], "doc_id long, text string")
     got = {r.doc_id: [s.kind for s in r["__spans"]] for r in pii.find_personal(df).collect()}
     assert got == {1: ["digits"], 2: [], 3: ["address"]}
 
 
+def test_personal_overlaps(spark):
+    """Of overlapping candidates the best stays, and one that only a beaten one overlaps stays too; checked against plain Python."""
+    rng = random.Random(8)
+    texts = [" ".join(rng.choice(["call (212) 555-0147", "0123 456789", "030 123 45 67", "iban DE12 3456 7890 1234 5678 90", "order 12345678", "phone 555-123-4567 8901 234", "a(at)b.com", "x"]) for _ in range(rng.randint(1, 12))) for _ in range(60)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    trees, limits = pii.trees()
+
+    def brute(text):
+        base = [tuple(map(int, x.split(":")[1:])) for x in base_personal(text)]
+        found = []
+        for kind, (name, pattern) in enumerate(pii.GENERATORS.items()):
+            for m in re.finditer(pattern, text):
+                if any(m.start() < e and s < m.end() for s, e in base):
+                    continue
+                v, before = m[0], text[max(0, m.start() - pii.CONTEXT) : m.start()].lower()
+                digits = re.sub("[^0-9]", "", v)
+                seps, brackets = sum(c in " .-" for c in v), sum(c in "()" for c in v)
+                f = [len(digits), sum(c.isalpha() for c in v), len(v), seps, brackets, float(bool(digits) and pii.luhn(digits)), *(float(bool(re.search(pii.context(w), before))) for w in (pii.PERSONAL, pii.IMPERSONAL)), len(digits) / (seps + brackets + 1), kind]
+                p = sum((lambda k, e, a, b: a if f[k] <= e else b)(*(low if f[j] <= c else high)) for j, c, low, high in trees)
+                if p >= limits[kind] - 1e-12:
+                    found.append((-round(p, 9), 4 + kind, m.start(), m.end(), name))
+        kept = []
+        for _, _, s, e, name in sorted(found):
+            if not any(s < y and x < e for x, y, _ in kept):
+                kept.append((s, e, name))
+        return sorted(kept)
+
+    for r in pii.find_personal(df).collect():
+        assert sorted((s.start, s.end, s.kind) for s in r["__spans"] if s.order >= 4) == brute(texts[r.doc_id]), texts[r.doc_id]
+
+
 def test_gradients():
     rng = np.random.default_rng(0)
     p = {k: v.astype(np.float64) for k, v in gru.initial(np.zeros(gru.CLASSES + gru.OPEN), np.zeros(gru.WORDS)).items()}
