@@ -59,9 +59,14 @@ def bucket_expr(nnz: Column, capacity: Column | int, buckets: int) -> Column:
     return ((n - n % capacity) / capacity).cast("int")
 
 
+def ranked(sub: DataFrame) -> DataFrame:
+    """Subrows with their rank among the non-empty ones of their strip, in row order: slices of any height follow from it."""
+    return sub if "rank" in sub.columns else banded_rank(sub, ["strip"], "row")
+
+
 def sliced(sub: DataFrame, height: int) -> DataFrame:
     """Subrows with the number of their slice: up to `height` non-empty subrows of a strip, in row order."""
-    return banded_rank(sub, ["strip"], "row").withColumn("slice", F.expr(f"rank div {height}"))
+    return ranked(sub).withColumn("slice", F.expr(f"rank div {height}"))
 
 
 def slices(sub: DataFrame, height: int, cfg: EngineConfig, n_cols: int | None = None) -> DataFrame:

@@ -5,12 +5,13 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..config import EngineConfig
 from ..plans import cost
 from ..plans.kernel_table import KernelTable
+from ..sources.scratch import kept
 from . import dense_path, layout, sparse_path
 from .matrix import RelMatrix, profile, transpose
 
@@ -45,8 +46,13 @@ class Prepared:
         return Prepared(spark.read.parquet(f"{path}/slices"), cells, height)
 
 
-def prepare(m: RelMatrix, height: int, cfg: EngineConfig) -> Prepared:
-    sub = layout.subrows(m.df, cfg.k_c)
+def ranks(m: RelMatrix, cfg: EngineConfig) -> DataFrame:
+    """Ranked subrows of an operand, computed once and kept: slices of both heights, the estimate and both routes read them."""
+    return kept(layout.ranked(layout.subrows(m.df, cfg.k_c)), "subrows")
+
+
+def prepare(m: RelMatrix, height: int, cfg: EngineConfig, sub: DataFrame | None = None) -> Prepared:
+    sub = layout.subrows(m.df, cfg.k_c) if sub is None else sub
     sl = layout.slices(sub, height, cfg, m.n_cols)
     return Prepared(sl, layout.label_cells(m.df, layout.label(sub, sl, height), cfg.k_c), height)
 
@@ -62,29 +68,44 @@ def as_abt(a: RelMatrix, b: RelMatrix, form: str) -> tuple[RelMatrix, RelMatrix]
     raise ValueError(f"unknown form {form}")
 
 
-def table_for(cfg: EngineConfig, table: KernelTable | None) -> KernelTable:
-    table = table or KernelTable.closed_form(2 if "buckets" in cfg.ablate else cfg.buckets)
+CALIBRATION = "spark.slicemm.calibration"
+
+
+def table_for(cfg: EngineConfig, table: KernelTable | None, spark: SparkSession | None = None) -> KernelTable:
+    """The table given; else that of the file that `calibrate` left and the session names, if it has as many classes; else the closed form."""
+    buckets = 2 if "buckets" in cfg.ablate else cfg.buckets
+    path = spark.conf.get(CALIBRATION, "") if spark and table is None else ""
+    if path:
+        table = KernelTable.load(path)
+        table = table if table.buckets == buckets else KernelTable(KernelTable.closed_form(buckets).kernel, table.min_dense)
+    table = table or KernelTable.closed_form(buckets)
     return table.binary() if "pairwise" in cfg.ablate else table
 
 
 def check(a: RelMatrix, b: RelMatrix) -> tuple[RelMatrix, RelMatrix, object, object]:
-    if a.df is b.df and (a.n_rows, a.n_cols) == (b.n_rows, b.n_cols):
-        pa = pb = profile(a).first()
+    if a.df is b.df:
+        pa = pb = profile(RelMatrix(a.df)).first()
     else:  # both in one job
-        rows = profile(a).withColumn("side", F.lit(0)).unionByName(profile(b).withColumn("side", F.lit(1))).collect()
+        rows = profile(RelMatrix(a.df)).withColumn("side", F.lit(0)).unionByName(profile(RelMatrix(b.df)).withColumn("side", F.lit(1))).collect()
         pa, pb = sorted(rows, key=lambda r: r.side)
+    for m, p in ((a, pa), (b, pb)):
+        for declared, measured, what in ((m.n_rows, p.n_rows, "rows"), (m.n_cols, p.n_cols, "columns")):
+            if declared is not None and declared < measured:
+                raise ValueError(f"a matrix declared with {declared} {what} has a cell in number {measured - 1}")
     if a.n_cols is not None and b.n_cols is not None and a.n_cols != b.n_cols:
         raise ValueError(f"common dimensions differ: {a.n_cols} and {b.n_cols}")
     for p in (pa, pb):
         if p.least_index < 0:
             raise ValueError("negative index in a matrix")
-    inner = max(pa.n_cols, pb.n_cols)
-    return RelMatrix(a.df, pa.n_rows, inner), RelMatrix(b.df, pb.n_rows, inner), pa, pb
+    inner = max(a.n_cols or pa.n_cols, b.n_cols or pb.n_cols)
+    return RelMatrix(a.df, a.n_rows or pa.n_rows, inner), RelMatrix(b.df, b.n_rows or pb.n_rows, inner), pa, pb
 
 
-def multiply(a: RelMatrix, b: RelMatrix, cfg: EngineConfig = EngineConfig(), form: str = "ABt", mode: str = "auto", table: KernelTable | None = None, emit: str = "structural", semiring: str = "plus_times") -> DataFrame:
+def multiply(a: RelMatrix, b: RelMatrix, cfg: EngineConfig = EngineConfig(), form: str = "ABt", mode: str = "auto", table: KernelTable | None = None, emit: str = "structural", semiring: str = "plus_times", prepared: tuple[Prepared | None, Prepared | None] | None = None) -> DataFrame:
     """(row, col, v) of the product; a cell exists where any pair of non-zeros meets (emit='nonzero': where v is not 0).
 
+    prepared: layouts of the operands (of A and B transposed) from `prepare`, if they are kept for several products.
+
     Two small answers reach the driver (profiles, estimate); the result is lazy.  Decimal values, whole numbers whose sums
     could leave the exact range of doubles, nulls and other semirings take the join-aggregate.
     """
@@ -97,7 +118,7 @@ def multiply(a: RelMatrix, b: RelMatrix, cfg: EngineConfig = EngineConfig(), for
     unfit = any(k.startswith("decimal") for k in kinds) or pa.nulls or pb.nulls or (whole and pa.most * pb.most * max(1, a.n_cols) >= EXACT)
     if semiring != "plus_times" or unfit:
         return finish(sparse_path.join_aggregate(a.df, b.df, semiring), emit)
-    cfg, table = cfg.fitted(a.n_cols), table_for(cfg, table)
+    cfg, table = cfg.fitted(a.n_cols), table_for(cfg, table, a.df.sparkSession)
     if mode == "auto" and cfg.min_products and cost.exact_products(a.df, b.df).first().products < cfg.min_products:
         mode = "spgemm"
     if mode == "spgemm":
@@ -107,7 +128,13 @@ def multiply(a: RelMatrix, b: RelMatrix, cfg: EngineConfig = EngineConfig(), for
     odd = bool(pa.odd or pb.odd)
     if mode == "gemm" and not odd:
         return finish(dense_path.block_gemm(a.df, b.df, a.n_rows, b.n_rows, cfg), emit)
-    left, right = prepare(a, cfg.m_r, cfg), prepare(b, cfg.n_r, cfg)
+    left, right = prepared or (None, None)
+    if left is None or right is None:
+        sub = None if left is not None else ranks(a, cfg)
+        left = left or prepare(a, cfg.m_r, cfg, sub)
+        right = right or prepare(b, cfg.n_r, cfg, sub if sub is not None and b.df is a.df else ranks(b, cfg))
+    if (left.height, right.height) != (cfg.m_r, cfg.n_r):
+        raise ValueError(f"prepared for slices of {left.height} and {right.height} rows, not {cfg.m_r} and {cfg.n_r}")
     if mode == "auto":
         made = cost.plan(left.slices, right.slices, float(a.n_rows) * a.n_cols * b.n_rows, cfg, table)
         mode = made.mode
@@ -126,6 +153,8 @@ def routes(left: Prepared, right: Prepared, n_rows: int, n_cols: int, cfg: Engin
         return sparse_path.sparse_route(left.cells, right.cells, table.without("dense"))
     if mode == "dense_only":
         table = table.without("SS")
+    if mode == "hybrid":  # both routes read the labelled cells
+        left, right = (Prepared(p.slices, kept(p.cells, "cells"), p.height) for p in (left, right))
     dense = dense_path.dense_route(left.cells, right.cells, n_rows, n_cols, cfg, table.kernel, structural)
     if mode == "dense_only" and not odd:
         return dense
@@ -141,7 +170,7 @@ def explain_plan(a: RelMatrix, b: RelMatrix, cfg: EngineConfig = EngineConfig(),
     """One row: the mode that multiply would choose, and the figures behind it."""
     a, b = as_abt(a, b, form)
     a, b, *_ = check(a, b)
-    cfg, table = cfg.fitted(a.n_cols), table_for(cfg, table)
+    cfg, table = cfg.fitted(a.n_cols), table_for(cfg, table, a.df.sparkSession)
     left, right = prepare(a, cfg.m_r, cfg), prepare(b, cfg.n_r, cfg)
     p = cost.plan(left.slices, right.slices, float(a.n_rows) * a.n_cols * b.n_rows, cfg, table)
     return a.df.sparkSession.createDataFrame([(p.mode, p.reason, float(p.dense_m), float(p.sparse_m), float(p.all_dense_m), float(p.volume))], "mode string, reason string, dense_m double, sparse_m double, all_dense_m double, volume double")

@@ -65,7 +65,7 @@ def tournament(spark: SparkSession, buckets: int = 100, n: int = 256, k_c: int =
     return np.exp(np.apply_along_axis(lambda v: np.interp(full, at, v), 2, rows))
 
 
-def tune_min_dense(spark: SparkSession, n: int = 2048, densities: tuple[float, ...] = (0.005, 0.01, 0.02, 0.05, 0.1)) -> float:
+def tune_min_dense(spark: SparkSession, n: int = 1024, densities: tuple[float, ...] = (0.02, 0.05, 0.1, 0.2, 0.5)) -> float:
     """Multiplications at the first density from which the dense route stays faster than the join-aggregate."""
     from ..config import EngineConfig
     from ..functions.patterns import pattern
@@ -85,9 +85,11 @@ def tune_min_dense(spark: SparkSession, n: int = 2048, densities: tuple[float, .
     return float("inf") if found is None else float(n) ** 3 * found * found
 
 
-def calibrate(spark: SparkSession, path: str, buckets: int = 100, n: int = 256, grid: int = 12) -> KernelTable:
-    """Tournament, closure, and one metadata file."""
+def calibrate(spark: SparkSession, path: str, buckets: int = 100, n: int = 256, grid: int = 12, route_rows: int = 1024) -> KernelTable:
+    """Tournament, closure, the least dense work that pays, and one metadata file, which multiply() reads where the session's
+    spark.slicemm.calibration names it."""
     table = KernelTable.measured(tournament(spark, buckets, n, grid=grid))
+    table = KernelTable(table.kernel, tune_min_dense(spark, route_rows))
     table.save(path, note=f"rows {n}, grid {grid}")
     return table
 

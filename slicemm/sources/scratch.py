@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _local: list[str] = []
 
@@ -14,6 +14,8 @@ def scratch(spark: SparkSession, name: str) -> str:
     """A new path below spark.checkpoint.dir, or below a temporary folder where that is unset (tests on one machine)."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         if not _local:
             _local.append("file://" + tempfile.mkdtemp(prefix="slicemm-"))
         base = _local[0]
@@ -21,3 +23,11 @@ def scratch(spark: SparkSession, name: str) -> str:
     jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
     jpath.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(jpath)
     return path
+
+
+def kept(df: DataFrame, name: str) -> DataFrame:
+    """df written once to a scratch folder: what reads it does not compute it again, nor does a lost executor matter."""
+    spark = df.sparkSession
+    path = scratch(spark, name)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
