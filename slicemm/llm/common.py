@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from functools import wraps
@@ -83,6 +85,18 @@ def shielded(f):
     return run
 
 
+def trim() -> None:
+    """Give freed memory back to the system: an idle Python worker would hold what its largest batch took."""
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def small_lists(lists: DataFrame, column: str, rows: int = 300_000) -> DataFrame:
+    """Mark rows with an array of numbers for broadcast if rows and numbers are within bounds: at most some 25 MB."""
+    n, numbers = lists.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.greatest(F.size(column), F.lit(0))), F.lit(0))).first()
+    return F.broadcast(lists) if n <= rows and numbers <= 4 * rows else lists
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

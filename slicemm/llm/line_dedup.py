@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ODD, SPACE_WORDS, Words, discard, documents, materialise, mix, ranges, signed, slices, small
+from .common import ODD, SPACE_WORDS, Words, discard, documents, materialise, mix, ranges, signed, slices, small, small_lists, trim
 from .minhash import distinct
 from .packed import PIECE, by_part, pack, pieces, unpack
 
@@ -42,8 +42,10 @@ PERCENT = 80
 BINS, BLOCK = 1 << 20, 1 << 16
 RARE = 0  # a word used more often is an item together with its successor; 0: every word is, whatever the size of the corpus
 END = np.uint64(0xE0D)
-PART_WORDS, MOST_PARTS, PART_BYTES = 2_000_000, 1 << 14, 64 << 20
-IDS_IN_BROADCAST, LISTS_IN_BROADCAST, WAITING_IN_TASK = 200_000, 300_000, 2000
+SHORT = 80  # lines of so many words have 64 bits of parity, longer ones 128
+LEAST_PARTS = 256
+PART_WORDS, MOST_PARTS, PART_BYTES, SLICE = 1_000_000, 1 << 14, 64 << 20, 2 << 20
+IDS_IN_BROADCAST, WAITING_IN_TASK = 200_000, 2000
 GROUP = 4096  # earlier lines of one item that a line is compared with at once
 MOST = (1 << 16) - 1
 
@@ -89,10 +91,12 @@ class Lines:
         return at_first_place(self.set1, self.set2, doc[self.doc], self.number)
 
     def parity(self) -> tuple[np.ndarray, np.ndarray]:
-        """128 bits, each the parity of the words that fall on it, in two halves."""
+        """128 bits, each the parity of the words that fall on it, in two halves; of a short line the halves fall together."""
         h = mix(self.item)
         bit, high = np.uint64(1) << (h >> np.uint64(58)), (h >> np.uint64(57) & np.uint64(1)).astype(bool)
-        return tuple(self.over(np.bitwise_xor, np.where(keep, bit, np.uint64(0))) for keep in (high, ~high))
+        even, odd = (self.over(np.bitwise_xor, np.where(keep, bit, np.uint64(0))) for keep in (high, ~high))
+        short = self.size <= SHORT
+        return np.where(short, even ^ odd, even), np.where(short, np.uint64(0), odd)
 
 
 # ---------------------------------------------------------------- first scan
@@ -109,7 +113,7 @@ def first_scan(docs: DataFrame, parts: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(BINS, np.int64)
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 x = Lines(batch.column(1))
                 total += np.bincount(signed(x.words.hash % np.uint64(BINS)), minlength=BINS)
                 ids = batch.column(0).to_numpy(zero_copy_only=False)
@@ -123,6 +127,7 @@ def first_scan(docs: DataFrame, parts: int) -> DataFrame:
                     yield pieces(np.full(len(copy), -1), (x.set1[copy], x.set2[copy], doc[copy], x.number[copy]))
         some = np.flatnonzero(total)
         yield pieces(parts + some // BLOCK, (some % BLOCK, total[some]))
+        trim()
 
     def solve(part: int, held: list[np.ndarray]) -> pa.RecordBatch:
         if part < parts:
@@ -188,6 +193,12 @@ def may_match(n, m, differ, at, their_at, percent: int):
     return sizes & parity & (all_of * at <= all_of * (n + both) - 3 * percent * both) & (all_of * their_at <= all_of * (m + both) - 3 * percent * both)
 
 
+def differing(even, odd, n, their_even, their_odd, m) -> np.ndarray:
+    """Bits that differ in the parities of two lines of n and m words: all numbers unsigned but n and m."""
+    even, odd = even ^ their_even, odd ^ their_odd
+    return np.where((n <= SHORT) | (m <= SHORT), np.bitwise_count(even ^ odd), np.bitwise_count(even) + np.bitwise_count(odd)).astype(np.int64)
+
+
 def items(x: Lines, doc: np.ndarray, levels: np.ndarray, percent: int, rare_uses: int = RARE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Hash, line and place of the prefix items of every distinct line of a batch; doc: ids of its texts."""
     level = levels[(x.item % np.uint64(BINS)).astype(np.int64)]
@@ -211,14 +222,15 @@ def entries(docs: DataFrame, levels: np.ndarray, parts: int, percent: int, rare_
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 x = Lines(batch.column(1))
                 doc = batch.column(0).to_numpy(zero_copy_only=False)
                 item, row, at = items(x, doc, shared.value, percent, rare_uses)
                 part = np.searchsorted(inner, item, "right")
-                order = np.argsort(part.astype(np.uint16), kind="stable")
+                order = np.lexsort((x.size[row], part))
                 item, row, at = item[order], row[order], at[order]
                 yield pieces(part[order], (signed(item & np.uint64(0xFFFFFFFF)), doc[x.doc][row], x.number[row], x.size[row], np.minimum(at, MOST), *(p[row] for p in x.parity()), signed(x.set1[row] & np.uint64(0xFFFFFFFF))))
+        trim()
 
     return docs.where("doc is not null").mapInArrow(run, PIECE)
 
@@ -259,7 +271,7 @@ def offers(shipped: DataFrame, percent: int, part_bytes: int, group_rows: int) -
             if not len(rows):
                 break
             other = rows - back
-            differ = np.bitwise_count(even[rows] ^ even[other]).astype(np.int64) + np.bitwise_count(odd[rows] ^ odd[other])
+            differ = differing(even[rows], odd[rows], n[rows], even[other], odd[other], n[other])
             near = np.flatnonzero((100 + percent) * differ <= (100 - percent) * (n[rows] + n[other]))
             rows_near, other, differ = rows[near], other[near], differ[near]
             good = may_match(n[rows_near], n[other], differ, at[rows_near], at[other], percent) & ((doc[rows_near] != doc[other]) | (line[rows_near] != line[other]))
@@ -292,7 +304,7 @@ def line_sets(docs: DataFrame, places: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 x = Lines(batch.column(1))
                 wanted = batch.column(2)
                 of = np.repeat(np.arange(batch.num_rows), np.diff(wanted.offsets.to_numpy()))
@@ -306,12 +318,6 @@ def line_sets(docs: DataFrame, places: DataFrame) -> DataFrame:
     return sets
 
 
-def small_lists(lists: DataFrame, column: str) -> DataFrame:
-    """Mark (doc, list of line numbers) for broadcast if documents and numbers are within bounds: at most some 25 MB."""
-    docs, numbers = lists.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size(column)), F.lit(0))).first()
-    return F.broadcast(lists) if docs <= LISTS_IN_BROADCAST and numbers <= 4 * LISTS_IN_BROADCAST else lists
-
-
 PLACE, THEIRS = ["doc", "line"], ["their_doc", "their_line"]
 
 
@@ -341,7 +347,7 @@ def entry_rows(bodies: DataFrame) -> DataFrame:
 def similar_lines(docs: DataFrame, found: DataFrame, copies: DataFrame, percent: int, rare_uses: int, part_words: int, part_bytes: int, group_rows: int) -> DataFrame:
     """(doc, line): lines, but for `copies`, with an earlier line that is alike enough."""
     levels, words = word_levels(found)
-    parts = max(1, min(MOST_PARTS, words // part_words))
+    parts = max(LEAST_PARTS, min(MOST_PARTS, words // part_words))
     offered = materialise(offers(entries(docs, levels, parts, percent, rare_uses), percent, part_bytes, group_rows), "offers")
     their = F.struct("differ", *THEIRS)
     best = offered.where("body is null").groupBy(*PLACE).agg(F.min(F.when(F.col("their_doc").isNotNull(), their)).alias("b"), F.max("more").alias("more"), F.min(F.struct(*THEIRS)).alias("low"), F.max(F.struct(*THEIRS)).alias("high"))
@@ -366,55 +372,82 @@ def settled_late(docs: DataFrame, rows: DataFrame, waiting: DataFrame, percent:
     """
     waiting = small(waiting, IDS_IN_BROADCAST)
     asked = rows.join(waiting, PLACE, "left_semi").groupBy("item").agg(F.ceil(F.count(F.lit(1)) / WAITING_IN_TASK).cast("int").alias("salts"))
-    members = materialise(rows.join(small(materialise(asked, "open-items"), IDS_IN_BROADCAST), "item"), "open-members")
-    sets = line_sets(docs, members.select(*PLACE).distinct())
-    members = members.join(sets, PLACE)
-    theirs = members.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).withColumn("role", F.lit(1))
-    mine = members.join(waiting, PLACE, "left_semi").withColumn("salt", F.pmod(F.xxhash64(*PLACE), F.col("salts")).cast("int")).withColumn("role", F.lit(0))
-    columns = ["item", "salt", "role", *PLACE, "n", "at", "even", "odd", "items"]
-    schema = T.StructType([T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType())])
-
-    def meet(xs: list[tuple], ys: pa.RecordBatch) -> set[int]:
-        """Numbers of the waiting lines of xs that a line of ys is like."""
+    asked = materialise(asked, "open-items")
+    members = materialise(rows.join(small(asked, IDS_IN_BROADCAST), "item"), "open-members")
+    columns = ["item", "salt", "role", *PLACE, "n", "at", "even", "odd"]
+
+    def dealt(members: DataFrame, *more: str) -> DataFrame:
+        """Rows by item and salt, the waiting lines (role 0) first."""
+        theirs = members.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).withColumn("role", F.lit(1))
+        mine = members.join(waiting, PLACE, "left_semi").withColumn("salt", F.pmod(F.xxhash64(*PLACE), F.col("salts")).cast("int")).withColumn("role", F.lit(0))
+        both = mine.select(*columns, *more).union(theirs.select(*columns, *more))
+        return both.repartition("item", "salt").sortWithinPartitions("item", "salt", "role")
+
+    # first without sets: the lines of an item that the filters leave to a waiting one, and that one
+    near = materialise(dealt(members).mapInArrow(lambda batches: meetings(batches, percent, None), NEAR).distinct(), "near-lines")
+    sets = line_sets(docs, near.select(*PLACE).distinct())
+    members = materialise(members.join(near, ["item", *PLACE], "left_semi"), "near-members")
+    with_sets = members.join(sets, PLACE)
+    out = materialise(dealt(with_sets, "items").mapInArrow(lambda batches: meetings(batches, percent, 9), NEAR).select(*PLACE).distinct(), "settled-late")
+    discard(sets, asked, near, members)
+    return out
+
+
+NEAR = T.StructType([T.StructField("item", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("line", T.IntegerType())])
+
+
+def meetings(batches: Iterator[pa.RecordBatch], percent: int, sets: int | None) -> Iterator[pa.RecordBatch]:
+    """Rows as dealt.  sets: number of the column with the sets: waiting lines that a line of their item and salt is like;
+    None: waiting lines and lines that the filters leave to each other."""
+
+    def meet(xs: list[tuple], ys: pa.RecordBatch) -> tuple[set[int], np.ndarray]:
+        """Numbers of the waiting lines of xs that a line of ys is like, or may be, and a flag for each of ys that may."""
         doc, line, n, at, even, odd = (ys.column(k).to_numpy() for k in range(3, 9))
-        lists = ys.column(9)
-        off, words = lists.offsets.to_numpy(), lists.values.to_numpy()
-        done = set()
-        for i, (x_doc, x_line, x_n, x_at, x_even, x_odd, x_words) in enumerate(xs):
-            differ = np.bitwise_count((even ^ x_even).view(np.uint64)).astype(np.int64) + np.bitwise_count((odd ^ x_odd).view(np.uint64))  # of signed numbers numpy counts the absolute
+        even, odd = even.view(np.uint64), odd.view(np.uint64)  # of signed numbers numpy counts the bits of the absolute
+        if sets is not None:
+            lists = ys.column(sets)
+            off, words = lists.offsets.to_numpy(), lists.values.to_numpy()
+        done, asked = set(), np.zeros(len(doc), bool)
+        for i, (x_doc, x_line, x_n, x_at, x_even, x_odd, *x_words) in enumerate(xs):
+            differ = differing(even, odd, n, np.uint64(x_even % (1 << 64)), np.uint64(x_odd % (1 << 64)), x_n)
             earlier = (doc < x_doc) | ((doc == x_doc) & (line < x_line))
             near = np.flatnonzero(earlier & may_match(x_n, n, differ, x_at, at, percent))
-            if len(near):
+            if not len(near):
+                continue
+            asked[near] = True
+            if sets is not None:
                 size = off[near + 1] - off[near]
-                same = np.isin(words[ranges(off[near].astype(np.int64), size)], x_words)
+                same = np.isin(words[ranges(off[near].astype(np.int64), size)], x_words[0])
                 common = np.add.reduceat(same, np.cumsum(size) - size, dtype=np.int64)
-                if ((100 + percent) * common >= percent * (size + len(x_words))).any():
-                    done.add(i)
-        return done
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, xs = None, []
-        for batch in batches:
-            mark = np.stack([batch.column(k).to_numpy() for k in range(3)])
-            edges = np.append(np.flatnonzero((np.diff(mark, axis=1) != 0).any(0)) + 1, batch.num_rows)
-            last = 0
-            for e in edges[: batch.num_rows]:
-                part = batch.slice(last, e - last)
-                if key != (mark[0, last], mark[1, last]):
-                    key, xs = (mark[0, last], mark[1, last]), []
-                if mark[2, last] == 0:
-                    xs += zip(*(part.column(k).to_pylist() for k in range(3, 9)), (np.array(v.values) for v in part.column(9)), strict=True)
-                elif xs:
-                    done = meet(xs, part)
-                    if done:
-                        yield pa.RecordBatch.from_arrays([pa.array([xs[i][0] for i in done], pa.int64()), pa.array([xs[i][1] for i in done], pa.int32())], names=schema.fieldNames())
-                        xs = [x for i, x in enumerate(xs) if i not in done]
-                last = e
-
-    dealt = mine.select(columns).union(theirs.select(columns))
-    out = materialise(dealt.repartition("item", "salt").sortWithinPartitions("item", "salt", "role").mapInArrow(run, schema).distinct(), "settled-late")
-    discard(sets)
-    return out
+                if not ((100 + percent) * common >= percent * (size + len(x_words[0]))).any():
+                    continue
+            done.add(i)
+        return done, asked
+
+    def rows(item: int, places: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array([item] * len(places), pa.int64()), *(pa.array([x[k] for x in places], t) for k, t in ((0, pa.int64()), (1, pa.int32())))], names=NEAR.fieldNames())
+
+    key, xs = None, []
+    for batch in batches:
+        mark = np.stack([batch.column(k).to_numpy() for k in range(3)])
+        edges = np.append(np.flatnonzero((np.diff(mark, axis=1) != 0).any(0)) + 1, batch.num_rows)
+        last = 0
+        for e in edges[: batch.num_rows]:
+            part = batch.slice(last, e - last)
+            if key != (mark[0, last], mark[1, last]):
+                key, xs = (mark[0, last], mark[1, last]), []
+            if mark[2, last] == 0:
+                more = [] if sets is None else [(np.array(v.values) for v in part.column(sets))]
+                xs += zip(*(part.column(k).to_pylist() for k in range(3, 9)), *more, strict=True)
+            elif xs:
+                done, asked = meet(xs, part)
+                if done:
+                    yield rows(int(key[0]), [xs[i] for i in done])
+                if sets is None:
+                    yield rows(int(key[0]), list(zip(part.column(3).filter(pa.array(asked)).to_pylist(), part.column(4).filter(pa.array(asked)).to_pylist(), strict=True)))
+                else:
+                    xs = [x for i, x in enumerate(xs) if i not in done]
+            last = e
 
 
 def removed_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", percent: int = PERCENT, rare_uses: int = RARE, part_words: int = PART_WORDS, part_bytes: int = PART_BYTES, group_rows: int = GROUP) -> DataFrame:

@@ -13,6 +13,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from .common import trim
+
 PIECE = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("body", T.BinaryType())])
 TYPES = (np.uint8, np.uint16, np.uint32, np.uint64)
 
@@ -76,5 +78,6 @@ def by_part(df: DataFrame, schema: T.StructType, solve: Callable[[int, list[np.n
                 size += len(held[-1])
         if held:
             yield from flush(not cut)
+        trim()
 
     return df.repartition("part").sortWithinPartitions("part").mapInArrow(run, schema)

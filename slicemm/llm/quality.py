@@ -17,12 +17,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACE_RE, discard, documents, materialise, shielded, small
+from .common import SPACE_RE, discard, documents, materialise, shielded, small, small_lists
 
 WHITE = " \t\n\x0b\x0c\r"
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS, REPEAT_PERCENT, RUN = 10, 20, 5
-FREQUENT_IN_BROADCAST, TEXTS_IN_BROADCAST = 500_000, 100_000
+FREQUENT_IN_BROADCAST = 500_000
 
 
 def words(text) -> Column:
@@ -151,7 +151,7 @@ def without(lines: Column, gone: str) -> Column:
 def remove_frequent_lines(docs: DataFrame, text: str = "text", host: str = "source", **limits) -> DataFrame:
     """docs with their frequent lines gone from `text`; order and all other columns stay."""
     gone = verdicts(docs, text, host, 0.0, **limits).where("gone is not null").select(HOST, "__text_hash", F.col("gone").alias("__gone"))
-    joined = keyed(docs, text, host).join(small(gone, TEXTS_IN_BROADCAST), [HOST, "__text_hash"], "left")
+    joined = keyed(docs, text, host).join(small_lists(gone, "__gone"), [HOST, "__text_hash"], "left")
     return joined.withColumn(text, F.when(F.col("__gone").isNull(), F.col(text)).otherwise(without(F.split(F.col(text), "\n"), "__gone"))).select(*docs.columns)
 
 
@@ -159,7 +159,7 @@ def remove_frequent_lines(docs: DataFrame, text: str = "text", host: str = "sour
 def accept(docs: DataFrame, text: str = "text", host: str = "source", left: float = 0.2, **limits) -> DataFrame:
     """The documents that pass, with the columns they came with, their frequent lines gone."""
     found = verdicts(docs, text, host, left, **limits).withColumnsRenamed({"kept": "__kept", "gone": "__gone"})
-    joined = keyed(docs, text, host).join(small(found, TEXTS_IN_BROADCAST), [HOST, "__text_hash"], "left").where("__kept is null or __kept")
+    joined = keyed(docs, text, host).join(small_lists(found, "__gone"), [HOST, "__text_hash"], "left").where("__kept is null or __kept")
     cut = F.when(F.col("__gone").isNull(), F.col(text)).otherwise(without(F.split(F.col(text), "\n"), "__gone"))
     return joined.withColumn(text, cut).select(*docs.columns)
 
