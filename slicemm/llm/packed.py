@@ -48,7 +48,7 @@ def unpack(body: bytes) -> list[np.ndarray]:
 def pieces(parts: np.ndarray, columns: tuple[np.ndarray, ...]) -> pa.RecordBatch:
     """One row for each part that occurs in `parts`, which is sorted."""
     head = np.flatnonzero(np.append(True, parts[1:] != parts[:-1])) if len(parts) else np.zeros(0, np.int64)
-    tail = np.append(head[1:], len(parts))
+    tail = np.append(head[1:], len(parts)) if len(parts) else head
     bodies = [pack(tuple(c[a:b] for c in columns)) for a, b in zip(head.tolist(), tail.tolist(), strict=True)]
     return pa.RecordBatch.from_arrays([pa.array(parts[head].astype(np.int32)), pa.array(bodies, pa.binary())], names=PIECE.fieldNames())
 

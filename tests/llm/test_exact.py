@@ -223,6 +223,12 @@ def test_lines_random(spark, options):
     assert got == want and cut.columns == frame.columns and cut.count() == 403 and 50 < len(want) < 390
 
 
+def test_lines_empty_partitions(spark):
+    """Tasks without a document, or with texts of no word only, change nothing."""
+    frame = spark.createDataFrame([(1, "a b c d e"), (2, "a b c d e"), (3, None), (4, "")], "doc_id long, text string").repartition(9, "doc_id")
+    assert {r.doc: r.lines for r in line_dedup.removed_lines(frame).collect()} == {2: [0]}
+
+
 def test_lines_count_later_shared_items(spark):
     """18 of 20 words in common, found by an item whose earliest line is unlike: items after the first shared one count too."""
     shared = [f"x{i}" for i in range(1, 19)]
