@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import documents, shielded
-from .spans import NONE, digest, number, overlapping, spans
+from .spans import NONE, apart, clusters, digest, let, number, overlapping, spans
 
 EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
 IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
@@ -42,6 +42,7 @@ IMPERSONAL_LEADS = ("order", "invoice no", "isbn", "see page", "the total of", "
 PLAIN_LEADS = ("and then", "we saw", "the house at", "it was", "please note", "with about", "they said", "for the")
 FEATURES = ("digits", "letters", "length", "separators", "brackets", "luhn", "personal", "impersonal", "grouped", "kind")
 CONTEXT = 24
+SHORTEST = 8  # characters of the shortest match of any generator
 
 
 def context(words: str) -> str:
@@ -148,11 +149,11 @@ def base_spans(text: str) -> Column:
     return F.concat(spans(text, EMAIL, "email", 0, "@"), ips, cards, phones)
 
 
-def features(text: Column, s: Column, kind: int) -> list[Column]:
+def features(s: Column, kind: int) -> list[Column]:
     value = s["value"]
     digits = digits_of(value)
     count = lambda p: (F.char_length(value) - F.char_length(F.regexp_replace(value, p, ""))).cast("double")
-    before = F.lower(F.substring(text, F.greatest(F.lit(1), s["start"] + 1 - CONTEXT), F.least(F.lit(CONTEXT), s["start"])))
+    before = F.lower(s["before"])
     n, seps, brackets = F.char_length(digits).cast("double"), count("[ .-]"), count("[()]")
     flag = lambda c: F.when(c, 1.0).otherwise(0.0)
     hit = lambda words: flag(before.rlike(context(words)))
@@ -168,25 +169,33 @@ def score(f: Column) -> Column:
     return total
 
 
+def best_apart(scored: Column) -> Column:
+    """Spans of candidates (p: minus the score, o, start, end, s) from the best score down: one stays if it overlaps none that stays.
+
+    Candidates of different clusters never overlap, so each cluster is settled by itself.
+    """
+    take = lambda kept, c: F.when(F.exists(kept, lambda o: overlapping(c["s"], o)), kept).otherwise(F.concat(kept, F.array(c["s"])))
+    ranked = lambda cluster: F.array_sort(F.transform(cluster, lambda c: F.struct(c["p"].alias("p"), c["o"].alias("o"), c["start"].alias("start"), c["s"].alias("s"))))
+    settled = lambda ordered: F.flatten(F.transform(clusters(ordered), lambda c: F.aggregate(ranked(c), F.array().cast(NONE), take)))
+    return F.when(F.size(scored) == 0, F.array().cast(NONE)).otherwise(let(F.array_sort(scored), settled))
+
+
 @shielded
 def find_personal(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs with __base (fixed formats) and __spans (these and what the trees add): kind, order, start, end, value."""
     limits = trees()[1]
     df = docs.withColumn("__body", F.coalesce(F.col(text), F.lit("")))
-    df = df.withColumns({"__base": base_spans("__body"), **{f"__{g}": spans("__body", p, g, 4 + i) for i, (g, p) in enumerate(GENERATORS.items())}})
+    df = df.withColumns({"__base": base_spans("__body"), **{f"__{g}": spans("__body", p, g, 4 + i, lead=CONTEXT, shortest=SHORTEST) for i, (g, p) in enumerate(GENERATORS.items())}})
     scored = []
+    plain = lambda s: F.struct(*[s[f].alias(f) for f in ("kind", "order", "start", "end", "value")])
     for i, g in enumerate(GENERATORS):
-        free = F.filter(f"__{g}", lambda s: ~F.exists("__base", lambda b: overlapping(s, b)))
-        df = df.withColumn(f"__{g}", free)
-        with_features = F.transform(f"__{g}", lambda s: F.struct(s.alias("s"), F.array(*features(F.col("__body"), s, i)).alias("f")))  # noqa: B023
+        df = df.withColumn(f"__{g}", apart(F.col(f"__{g}"), F.col("__base")))
+        with_features = F.transform(f"__{g}", lambda s: F.struct(plain(s).alias("s"), F.array(*features(s, i)).alias("f")))  # noqa: B023
         df = df.withColumn(f"__f_{g}", with_features)
-        scored.append(F.transform(f"__f_{g}", lambda c: F.struct(c["s"].alias("s"), score(c["f"]).alias("p"))))
-        scored[-1] = F.filter(scored[-1], lambda c: c["p"] >= limits[i])  # noqa: B023
-    df = df.withColumn("__scored", F.array_sort(F.transform(F.concat(*scored), lambda c: F.struct((-c["p"]).alias("p"), c["s"]["order"].alias("o"), c["s"]["start"].alias("at"), c["s"].alias("s")))))
-    # from the best score down: a candidate stays if it overlaps none that stays
-    take = lambda kept, c: F.when(F.exists(kept, lambda o: overlapping(c["s"], o)), kept).otherwise(F.concat(kept, F.array(c["s"])).cast(NONE))
-    added = F.aggregate("__scored", F.array().cast(NONE), take)
-    out = df.withColumn("__spans", F.concat("__base", added))
+        scored.append(F.transform(f"__f_{g}", lambda c: F.struct(c["s"]["start"].alias("start"), c["s"]["end"].alias("end"), c["s"]["order"].alias("o"), (-score(c["f"])).alias("p"), c["s"].alias("s"))))
+        scored[-1] = F.filter(scored[-1], lambda c: -c["p"] >= limits[i])  # noqa: B023
+    df = df.withColumn("__scored", F.concat(*scored))
+    out = df.withColumn("__spans", F.concat("__base", best_apart(F.col("__scored"))))
     return out.drop("__body", "__scored", *[f"__{g}" for g in GENERATORS], *[f"__f_{g}" for g in GENERATORS])
 
 

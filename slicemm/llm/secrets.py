@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import documents, shielded
-from .spans import digest, number, overlapping, spans
+from .spans import apart, blocks_of, clusters, digest, let, number, spans
 
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]{16,}+"
@@ -64,9 +64,9 @@ def model(samples: int = 6000, seed: int = 11, false_share: float = 0.001) -> tu
 def mean_ratio(value: Column) -> Column:
     ratio, _ = model()
     table = F.split(F.lit(",".join(map(str, ratio))), ",").cast("array<double>")
-    at = lambda i: F.instr(F.lit(ALPHABET), F.substring(value, i, F.lit(1))) - 1
-    pairs = F.transform(F.sequence(F.lit(1), F.char_length(value) - 1), lambda i: F.get(table, at(i) * len(ALPHABET) + at(i + 1)))
-    return F.aggregate(pairs, F.lit(0.0), lambda acc, x: acc + x) / (F.char_length(value) - 1)
+    codes = F.transform(F.split(value, ""), lambda c: F.instr(F.lit(ALPHABET), c) - 1)
+    pairs = lambda c: F.transform(F.sequence(F.lit(1), F.size(c) - 1), lambda i: F.get(table, c[i - 1] * len(ALPHABET) + c[i]))
+    return F.aggregate(let(codes, pairs), F.lit(0.0), lambda acc, x: acc + x) / (F.char_length(value) - 1)
 
 
 def base_spans(text: str) -> Column:
@@ -80,7 +80,7 @@ def find_secrets(docs: DataFrame, text: str = "text") -> DataFrame:
     threshold = model()[1]
     df = docs.withColumn("__body", F.coalesce(F.col(text), F.lit("")))
     df = df.withColumns({"__base": base_spans("__body"), "__tokens": spans("__body", TOKEN, "markov", 3)})
-    added = F.filter("__tokens", lambda t: (mean_ratio(t["value"]) > threshold) & ~F.exists("__base", lambda b: overlapping(t, b)))
+    added = F.filter(apart(F.col("__tokens"), F.col("__base")), lambda t: mean_ratio(t["value"]) > threshold)
     return df.withColumn("__spans", F.concat("__base", added)).drop("__body", "__tokens")
 
 
@@ -88,16 +88,22 @@ def find_secrets(docs: DataFrame, text: str = "text") -> DataFrame:
 def redact(docs: DataFrame, text: str = "text", mark: str = "[SECRET]") -> DataFrame:
     """docs with every span replaced by a mark; overlapping spans become one mark."""
     df = find_secrets(docs, text)
-    ordered = F.array_sort(F.transform("__spans", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"))))
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     body = F.col(text)
+    ordered = F.array_sort(F.transform("__spans", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"))))
+    ends = lambda c: F.array_max(F.transform(c, lambda s: s["end"]))
+    merged = let(ordered, lambda o: F.transform(clusters(o), lambda c: F.struct(c[0]["start"].alias("start"), ends(c).alias("end"))))
+
+    def with_gaps(marks: Column) -> Column:
+        return F.transform(marks, lambda m, i: F.struct(F.when(i > 0, F.get(marks, i - 1)["end"]).otherwise(F.lit(0)).alias("after"), m["start"].alias("start"), m["end"].alias("end")))
 
-    def step(a: Column, s: Column) -> Column:
-        gap = F.concat(F.substring(body, a["at"] + 1, F.greatest(F.lit(0), s["start"] - a["at"])), F.when(s["start"] < a["at"], F.lit("")).otherwise(F.lit(mark)))
-        return F.struct(F.greatest(a["at"], s["end"]).alias("at"), F.concat(a["out"], gap).alias("out"))
+    def block(marks: Column) -> Column:
+        """The text of one block of marks; places are counted within it, not from the start of a very long text."""
+        first = marks[0]["after"]
+        part = F.substring(body, first + 1, F.element_at(marks, -1)["end"] - first)
+        return let(part, lambda p: F.array_join(F.transform(marks, lambda m: F.concat(F.substring(p, m["after"] - first + 1, m["start"] - m["after"]), F.lit(mark))), ""))
 
-    rest = lambda a: F.concat(a["out"], F.substring(body, a["at"] + 1, F.char_length(body)))
-    return df.withColumn(text, F.when(F.size("__spans") > 0, F.aggregate(ordered, zero, step, rest)).otherwise(body)).select(*docs.columns)
+    whole = lambda marks: F.concat(F.array_join(F.transform(blocks_of(marks), block), ""), F.substring(body, F.element_at(marks, -1)["end"] + 1, F.char_length(body)))
+    return df.withColumn(text, F.when(F.size("__spans") > 0, let(let(merged, with_gaps), whole)).otherwise(body)).select(*docs.columns)
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -65,6 +65,55 @@ def test_spans(spark, hard, find, base, order, by):
     assert find(hard.limit(0)).count() == 0
 
 
+def test_running_folds_and_clusters(spark):
+    from slicemm.llm.spans import apart, clusters, let, running
+    from pyspark.sql import functions as F
+
+    rng = random.Random(6)
+    span = lambda: (lambda a: (a, a + rng.randint(1, 9)))(rng.randrange(300))
+    rows = [(i, [rng.randint(0, 50) for _ in range(i)], [span() for _ in range(i)], [span() for _ in range(rng.randint(0, 20))]) for i in range(40)]
+    df = spark.createDataFrame(rows, "id int, n array<int>, x array<struct<start:int,end:int>>, y array<struct<start:int,end:int>>")
+    grouped = F.when(F.size("x") > 0, let(F.array_sort("x"), clusters))
+    out = df.select("id", running(F.col("n"), lambda a, b: a + b).alias("sums"), running(F.col("n"), F.greatest).alias("tops"), apart(F.col("x"), F.col("y")).alias("free"), grouped.alias("groups")).collect()
+    for r in out:
+        _, n, x, y = rows[r.id]
+        assert r.sums == [sum(n[:i]) for i in range(len(n))] and r.tops == [max(n[:i], default=0) for i in range(len(n))]
+        assert [tuple(s) for s in r.free] == [s for s in x if not any(s[0] < e and a < s[1] for a, e in y)]
+        want = []
+        for s in sorted(x):
+            if want and s[0] < max(e for _, e in want[-1]):
+                want[-1].append(s)
+            else:
+                want.append([s])
+        assert [[tuple(s) for s in g] for g in r.groups or []] == want
+
+
+@pytest.mark.parametrize(("find", "base", "by"), [(secrets.find_secrets, base_secrets, ("start", "order")), (pii.find_personal, base_personal, ("order", "start"))])
+def test_very_many_matches(spark, find, base, by):
+    """One text with tens of thousands of matches of either sort."""
+    from slicemm.llm.spans import digest as native
+    from pyspark.sql import functions as F
+
+    text = " ".join(f"call u{i}@mail.example.com (212) 555-{i % 10000:04d} or {i * 2654435761:032x} zX9kQ2vB7mN4pL8rT{i}" for i in range(20000))
+    r = find(spark.createDataFrame([(1, text)], "doc_id long, text string")).select(native(F.col("__base"), by).alias("base"), F.size("__spans").alias("n")).first()
+    want = base(text)
+    assert r.base == ",".join(want) and r.n > len(want) + 15000
+
+
+def test_redaction(spark):
+    rng = random.Random(3)
+    some = lambda: rng.choice(["plain words é😀", "token = " + secrets.randomised(rng), secrets.randomised(rng), "AKIA" + "B7" * 10, f"{rng.getrandbits(128):032x}"])
+    texts = ["", "x", *(" ".join(some() for _ in range(rng.randint(1, 40))) for _ in range(40))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.text for r in secrets.redact(df).collect()}
+    for r in secrets.find_secrets(df).collect():
+        out, at = "", 0
+        for s in sorted(r["__spans"], key=lambda s: (s.start, s.end)):
+            out += r.text[at : s.start] + ("[SECRET]" if s.start >= at else "")
+            at = max(at, s.end)
+        assert got[r.doc_id] == out + r.text[at:]
+
+
 def test_markov_model():
     ratio, limit = secrets.model()
     n = len(secrets.ALPHABET)
