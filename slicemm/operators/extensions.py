@@ -50,11 +50,11 @@ def bit_positions(spark: SparkSession, d: str) -> DataFrame:
     return spark.range(200).select(F.col("id").alias("x"), positions_udf()("id").alias("places"))
 
 
-@add("U2_grouped_dot", f'select a."row" as "row", sum(a.v * b.v) as v from ({definition("UT", "duck")}) a join ({definition("UT", "duck")}) b on a.col = b.col and b."row" = 0 group by 1')
+@add("U2_grouped_dot", f'select a."row" as "row", sum(a.v * b.w) as v from ({definition("UT", "duck")}) a join (select col, sum(v) as w from ({definition("UT", "duck")}) group by 1) b on a.col = b.col group by 1')
 def grouped_dot(spark: SparkSession, d: str) -> DataFrame:
     m = matrix(spark, d, "UT").df
-    first = m.where("row = 0").select("col", F.col("v").alias("w"))
-    return m.join(F.broadcast(first), "col").groupBy("row").agg(dot_udf()("v", "w").alias("v"))
+    totals = m.groupBy("col").agg(F.sum("v").alias("w"))
+    return m.join(totals, "col").groupBy("row").agg(dot_udf()("v", "w").alias("v"))
 
 
 @add("U3_arrow_map", f'select "row", col, v * v as v from ({definition("UT", "duck")})')
@@ -66,16 +66,13 @@ def arrow_map(spark: SparkSession, d: str) -> DataFrame:
     return matrix(spark, d, "UT").df.select("row", "col", "v").mapInArrow(run, "row bigint, col bigint, v double")
 
 
-@add("U4_cogrouped_map", f'select a.col as col, count(*) as pairs from ({definition("UT", "duck")}) a join ({definition("UT", "duck")}) b on a.col = b.col where b."row" < 10 group by 1')
-def cogrouped(spark: SparkSession, d: str, right: str = "row < 10") -> DataFrame:
+@add("U4_cogrouped_map", f'select a.col as col, count(*) as pairs from ({definition("UT", "duck")}) a join ({definition("UT", "duck")}) b on a.col = b.col group by 1')
+def cogrouped(spark: SparkSession, d: str) -> DataFrame:
     def run(key, left, right):
         return pa.table({"col": pa.array([left.column("col")[0].as_py()] if left.num_rows and right.num_rows else [], pa.int64()), "pairs": pa.array([left.num_rows * right.num_rows] if left.num_rows and right.num_rows else [], pa.int64())})
 
     m = matrix(spark, d, "UT").df
-    return m.groupBy("col").cogroup(m.where(right).groupBy("col")).applyInArrow(run, "col bigint, pairs bigint")
-
-
-add("U4_cogrouped_map_whole", f'select a.col as col, count(*) as pairs from ({definition("UT", "duck")}) a join ({definition("UT", "duck")}) b on a.col = b.col group by 1')(lambda spark, d: cogrouped(spark, d, "true"))
+    return m.groupBy("col").cogroup(m.groupBy("col")).applyInArrow(run, "col bigint, pairs bigint")
 
 
 def cells_udtf():

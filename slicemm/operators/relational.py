@@ -71,11 +71,7 @@ add("O21_broadcast_join", "select n_name, count(*) as n from customer join natio
 add("O22_sort_merge_join", _LO)(lambda s, t: _lo(s, t, "merge"))
 add("O23_shuffled_hash_join", _LO)(lambda s, t: _lo(s, t, "shuffle_hash"))
 for _how in ("left", "right", "full"):
-    add(f"O24_{_how}_outer", f"select c_custkey, o_orderkey from (select * from customer where c_custkey < 700) c {_how} join (select * from orders where o_custkey > 300) o on c_custkey = o_custkey")(
-        lambda s, t, how=_how: t("customer").where("c_custkey < 700").join(t("orders").where("o_custkey > 300"), C("c_custkey") == C("o_custkey"), how).select("c_custkey", "o_orderkey")
-    )
-for _how in ("left", "right", "full"):
-    add(f"O24_{_how}_outer_whole", f"select c_custkey, o_orderkey from customer {_how} join orders on c_custkey = o_custkey")(lambda s, t, how=_how: t("customer").join(t("orders"), C("c_custkey") == C("o_custkey"), how).select("c_custkey", "o_orderkey"))
+    add(f"O24_{_how}_outer", f"select c_custkey, o_orderkey from customer {_how} join orders on c_custkey = o_custkey")(lambda s, t, how=_how: t("customer").join(t("orders"), C("c_custkey") == C("o_custkey"), how).select("c_custkey", "o_orderkey"))
 add("O25_left_semi", "select p_partkey from part where exists (select 1 from lineitem where l_partkey = p_partkey and l_quantity >= 49)")(lambda s, t: t("part").join(t("lineitem").where("l_quantity >= 49"), C("p_partkey") == C("l_partkey"), "left_semi").select("p_partkey"))
 add("O26_left_anti", "select p_partkey from part where not exists (select 1 from lineitem where l_partkey = p_partkey and l_quantity >= 49)")(lambda s, t: t("part").join(t("lineitem").where("l_quantity >= 49"), C("p_partkey") == C("l_partkey"), "left_anti").select("p_partkey"))
 add("O27_cross_join", "select n_name, r_name from nation, region")(lambda s, t: t("nation").crossJoin(F.broadcast(t("region"))).select("n_name", "r_name"))
@@ -112,10 +108,7 @@ def _interval(s, t):
 
 
 add("O32_interval_join", "select a.event_id as click_id, b.event_id as error_id from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'error' and abs(epoch(date_trunc('second', a.ts)) - epoch(date_trunc('second', b.ts))) <= 3600")(_interval)
-add("O33_self_join", "select a.l_partkey as p, b.l_partkey as q, count(*) as n from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey and a.l_partkey < b.l_partkey where a.l_orderkey < 1000 group by 1, 2")(
-    lambda s, t: (lambda a, b: a.join(b, "l_orderkey").where("p < q").groupBy("p", "q").agg(F.count(F.lit(1)).alias("n")))(t("lineitem").where("l_orderkey < 1000").select("l_orderkey", C("l_partkey").alias("p")), t("lineitem").select("l_orderkey", C("l_partkey").alias("q")))
-)
-add("O33_self_join_whole", "select a.l_partkey as p, b.l_partkey as q, count(*) as n from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey and a.l_partkey < b.l_partkey group by 1, 2")(
+add("O33_self_join", "select a.l_partkey as p, b.l_partkey as q, count(*) as n from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey and a.l_partkey < b.l_partkey group by 1, 2")(
     lambda s, t: t("lineitem").select("l_orderkey", C("l_partkey").alias("p")).join(t("lineitem").select("l_orderkey", C("l_partkey").alias("q")), "l_orderkey").where("p < q").groupBy("p", "q").agg(F.count(F.lit(1)).alias("n"))
 )
 add("O34_multi_way_join", definition("NN", "duck"))(lambda s, t: _m(s, t, "NN"))
@@ -172,8 +165,7 @@ add("O73_top_k_per_row", f'select "row", col, v from (select *, row_number() ove
 add("O74_limit_offset", "select o_orderkey from orders order by o_orderkey limit 10 offset 5")(lambda s, t: t("orders").select("o_orderkey").orderBy("o_orderkey").offset(5).limit(10))
 add("O75_union", "select c_nationkey as k from customer union all select s_nationkey from supplier")(lambda s, t: t("customer").select(C("c_nationkey").alias("k")).unionByName(t("supplier").select(C("s_nationkey").alias("k"))))
 for _n, _sql, _f in (("intersect", "intersect", "intersect"), ("except", "except", "subtract"), ("intersect_all", "intersect all", "intersectAll"), ("except_all", "except all", "exceptAll")):
-    add(f"O76_{_n}", f"select c_nationkey as k from customer where c_custkey < 90 {_sql} select s_nationkey from supplier where s_suppkey < 40")(lambda s, t, f=_f: getattr(t("customer").where("c_custkey < 90").select(C("c_nationkey").alias("k")), f)(t("supplier").where("s_suppkey < 40").select(C("s_nationkey").alias("k"))))
-    add(f"O76_{_n}_whole", f"select c_nationkey as k from customer {_sql} select s_nationkey from supplier")(lambda s, t, f=_f: getattr(t("customer").select(C("c_nationkey").alias("k")), f)(t("supplier").select(C("s_nationkey").alias("k"))))
+    add(f"O76_{_n}", f"select c_nationkey as k from customer {_sql} select s_nationkey from supplier")(lambda s, t, f=_f: getattr(t("customer").select(C("c_nationkey").alias("k")), f)(t("supplier").select(C("s_nationkey").alias("k"))))
 add("O77_distinct", "select distinct l_suppkey, l_returnflag from lineitem")(lambda s, t: t("lineitem").dropDuplicates(["l_suppkey", "l_returnflag"]).select("l_suppkey", "l_returnflag"))
 add("O78_hash_sample", "select l_orderkey, l_partkey from lineitem where ((l_orderkey * 2654435761) % 4294967296) // 65536 % 4 = 1")(lambda s, t: t("lineitem").where(hash4("l_orderkey") + " = 1").select("l_orderkey", "l_partkey"))
 

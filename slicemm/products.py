@@ -232,7 +232,7 @@ WORK = {"W10_product": "true", "W11_value_filter": "v >= 60", "W12_band_filter":
 for _name, _where in WORK.items():
     add(_name, wl.product_sql(wl.filtered("SP", _where, "duck"), wl.filtered("SP", _where, "duck")))(lambda s, d, w=_where: (lambda x: multiply(x, x))(m(s, d, "SP").where(w.replace('"', "`").replace("//", "div"))))
 add("W14_two_hop", wl.product_sql(duck("PL"), duck("PL")).replace("sum(a.v * b.v)", "max(case when a.v <> 0 and b.v <> 0 then 1.0 else 0.0 end)"))(lambda s, d: baselines.boolean_product(m(s, d, "PL"), m(s, d, "PL")))
-COP = "select a.l_partkey as \"row\", b.l_partkey as col, 1.0::double as v from (select distinct l_orderkey, l_partkey from lineitem where l_orderkey < 400) a join (select distinct l_orderkey, l_partkey from lineitem where l_orderkey < 400) b on a.l_orderkey = b.l_orderkey and a.l_partkey <> b.l_partkey group by 1, 2"
+COP = "select a.l_partkey as \"row\", b.l_partkey as col, 1.0::double as v from (select distinct l_orderkey, l_partkey from lineitem) a join (select distinct l_orderkey, l_partkey from lineitem) b on a.l_orderkey = b.l_orderkey and a.l_partkey <> b.l_partkey group by 1, 2"
 
 
 def triangles(g: RelMatrix) -> DataFrame:
@@ -241,15 +241,13 @@ def triangles(g: RelMatrix) -> DataFrame:
     return walks.join(g.df.select("row", "col"), ["row", "col"], "left_semi").agg((F.coalesce(F.sum("v"), F.lit(0.0)) / 6).cast("long").alias("triangles"))
 
 
-def co_purchase(s, d, orders: str = "true") -> RelMatrix:
-    e = wl.read_table(s, d, "lineitem").where(orders).select("l_orderkey", "l_partkey").distinct()
+def co_purchase(s, d) -> RelMatrix:
+    e = wl.read_table(s, d, "lineitem").select("l_orderkey", "l_partkey").distinct()
     pairs = e.join(e.withColumnRenamed("l_partkey", "q"), "l_orderkey").where("l_partkey <> q").select(F.col("l_partkey").alias("row"), F.col("q").alias("col"), F.lit(1.0).alias("v")).distinct()
     return RelMatrix(pairs)
 
 
-COP_WHOLE = COP.replace(" where l_orderkey < 400", "")
-add("W14_triangles", f'with g as ({COP}) select cast(count(*) // 6 as bigint) as triangles from g a join g b on a.col = b."row" join g c on b.col = c."row" and c.col = a."row"')(lambda s, d: triangles(co_purchase(s, d, "l_orderkey < 400")))
-add("W14_triangles_whole", f'with g as ({COP_WHOLE}) select cast(count(*) // 6 as bigint) as triangles from g a join g b on a.col = b."row" join g c on b.col = c."row" and c.col = a."row"')(lambda s, d: triangles(co_purchase(s, d)))
+add("W14_triangles", f'with g as ({COP}) select cast(count(*) // 6 as bigint) as triangles from g a join g b on a.col = b."row" join g c on b.col = c."row" and c.col = a."row"')(lambda s, d: triangles(co_purchase(s, d)))
 add("W14_shortest_two_step", f"with n as ({duck('NN')}) select a.\"row\" as \"row\", b.col as col, min(a.v + b.v) as v from n a join n b on a.col = b.\"row\" group by 1, 2")(lambda s, d: (lambda x: multiply(x, x, form="AB", semiring="min_plus"))(m(s, d, "NN")))
 add("W14_closed_walks", f"select sum(v) as trace from ({NN3}) where \"row\" = col")(lambda s, d: (lambda x: chain([x, x, x]).df.where("row = col").agg(F.sum("v").alias("trace")))(m(s, d, "NN")))
 
@@ -266,8 +264,7 @@ add("W14_jacobi_step", f'with n as ({duck("NN")}) select d."row" as "row", round
 WEIGHTS = "select cast(i // 8 as bigint) as \"row\", cast(i % 8 as bigint) as col, cast((i * 7) % 11 - 5 as double) as v from range(512) t(i)"
 add("W14_layer", f'select a."row" as "row", b.col as col, greatest(sum(a.v * b.v), 0) as v from ({duck("EM")}) a join ({WEIGHTS}) b on a.col = b."row" group by 1, 2')(lambda s, d: multiply(m(s, d, "EM"), RelMatrix(s.range(512).selectExpr("id div 8 as row", "id % 8 as col", "cast((id * 7) % 11 - 5 as double) as v")), form="AB").withColumn("v", F.greatest("v", F.lit(0.0))))
 add("W14_banded_attention", f'select * from ({self_product("EM")}) where abs("row" - col) <= 16')(lambda s, d: (lambda x: multiply(x, x).where("abs(row - col) <= 16"))(m(s, d, "EM")))
-SEG = "select o_custkey as \"row\", l_partkey as col, sum(l_quantity) as v from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey where c_mktsegment = 'BUILDING' and o_custkey < 300 group by 1, 2"
-SEG_WHOLE = SEG.replace(" and o_custkey < 300", "")
+SEG = "select o_custkey as \"row\", l_partkey as col, sum(l_quantity) as v from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey where c_mktsegment = 'BUILDING' group by 1, 2"
 
 
 def _segment(s, d, segment: str) -> RelMatrix:
@@ -275,8 +272,7 @@ def _segment(s, d, segment: str) -> RelMatrix:
     return RelMatrix(s.sql(segment.replace('"', "`")))
 
 
-for _name, _seg in (("W17_pipeline", SEG), ("W17_pipeline_whole", SEG_WHOLE)):
-    add(_name, f"with a as ({_seg}), g as ({wl.product_sql('select * from a', 'select * from a')}) select g.\"row\" as \"row\", a.col as col, sum(g.v * a.v) as v from g join a on g.col = a.\"row\" group by 1, 2")(lambda s, d, seg=_seg: (lambda x: multiply(RelMatrix(multiply(x, x)), x, form="AB"))(_segment(s, d, seg)))
+add("W17_pipeline", f"with a as ({SEG}), g as ({wl.product_sql('select * from a', 'select * from a')}) select g.\"row\" as \"row\", a.col as col, sum(g.v * a.v) as v from g join a on g.col = a.\"row\" group by 1, 2")(lambda s, d: (lambda x: multiply(RelMatrix(multiply(x, x)), x, form="AB"))(_segment(s, d, SEG)))
 
 # ---------------------------------------------------------------- in-query products
 Q1 = "select a.`row` as i, b.`row` as j, sum(a.v * b.v) as v from sp a join sp b on a.col = b.col {} group by a.`row`, b.`row`"

@@ -27,16 +27,13 @@ WEIGHTS = [(t, k, float((i + 1) * (k + 1))) for i, t in enumerate(EVENT_TYPES) f
 add("S1_stream_times_static", "select user_id as \"row\", col, sum(w) as v from events join (values " + ", ".join(f"('{t}', {k}::bigint, {w}::double)" for t, k, w in WEIGHTS) + ") s(event_type, col, w) using (event_type) group by 1, 2")(
     lambda s, d: st.run(st.stream_times_static(st.events_stream(s, d), s.createDataFrame(WEIGHTS, "event_type string, col bigint, w double")), "complete")
 )
-_SHORT = "event_id < 2000"
 
 
 def _hourly(df, where="true"):
     return df.where(where).select(F.col("user_id").alias("row"), F.expr("(unix_seconds(ts) - 1704067200) div 3600").alias("col")).groupBy("row", "col").agg(F.count(F.lit(1)).cast("double").alias("v"))
 
 
-UH = f"select user_id as \"row\", cast(date_diff('hour', timestamp '2024-01-01', ts) as bigint) as col, cast(count(*) as double) as v from events where {_SHORT} group by 1, 2"
-add("S2_maintained_product", f'with m as ({UH}) select a."row" as "row", b."row" as col, sum(a.v * b.v) as v from m a join m b on a.col = b.col group by 1, 2')(lambda s, d: st.maintain_product(s, st.drops(s, d), lambda df: _hourly(df, _SHORT)))
-add("S2_maintained_product_whole", f'with m as ({definition("UH", "duck")}) select a."row" as "row", b."row" as col, sum(a.v * b.v) as v from m a join m b on a.col = b.col group by 1, 2')(lambda s, d: st.maintain_product(s, st.drops(s, d), _hourly))
+add("S2_maintained_product", f'with m as ({definition("UH", "duck")}) select a."row" as "row", b."row" as col, sum(a.v * b.v) as v from m a join m b on a.col = b.col group by 1, 2')(lambda s, d: st.maintain_product(s, st.drops(s, d), _hourly))
 add("S3_tumbling_window", "select user_id, cast(epoch(date_trunc('hour', ts)) as bigint) as at, count(*) as v from events group by 1, 2")(lambda s, d: st.run(st.tumbling(st.events_stream(s, d)), "complete"))
 add("S4_sliding_window", """select event_type, at_hour as "at", count(*) as v from (select event_type, unnest([cast(epoch(date_trunc('hour', ts)) as bigint), cast(epoch(date_trunc('hour', ts)) as bigint) - 3600]) as at_hour from events) t group by 1, 2""")(lambda s, d: st.run(st.sliding(st.events_stream(s, d)), "complete"))
 add(
