@@ -213,6 +213,25 @@ def test_gradients():
         assert abs((up - loss(q)) / 0.02 - g[n][i]) < 2e-2 * max(1, abs(g[n][i])), n
 
 
+def test_softmax_of_large_weights():
+    """Rows are shifted only where an exponential could overflow; either way the log-probabilities are those of the sums."""
+    rng = np.random.default_rng(5)
+    states, target = rng.uniform(-1, 1, (5000, gru.HIDDEN)).astype(np.float32), rng.integers(0, gru.WORDS + gru.OPEN, 5000)
+    for factor in (1, 1000):
+        p = gru.initial(np.zeros(gru.CLASSES + gru.OPEN), np.zeros(gru.WORDS))
+        p["cls"], p["word"] = p["cls"] * np.float32(factor), p["word"] * np.float32(factor)
+        got = gru.outputs(p, states, target, False)[0]
+        cls = np.where(target < gru.WORDS, target // gru.PER_CLASS, gru.CLASSES + target - gru.WORDS)
+        for i in range(0, 5000, 97):
+            x = states[i].astype(float)
+            parts = [(x @ p["cls"].astype(float), cls[i])] + ([(x @ p["word"][cls[i]].astype(float), target[i] % gru.PER_CLASS)] if target[i] < gru.WORDS else [])
+            want = sum(z[k] - z.max() - math.log(np.exp(z - z.max()).sum()) for z, k in parts)
+            assert math.isclose(got[i], want, rel_tol=1e-3, abs_tol=1e-3)
+        far = {k: v * np.float32(1e4) if k in ("emb", "u") else v for k, v in p.items()}
+        ends = gru.forward(far, np.array([2, 1]), np.array([0, 5, 7]), np.zeros((2, gru.HIDDEN), np.float32), False)[0]
+        assert np.isfinite(ends).all() and np.abs(ends).max() <= 1
+
+
 def test_state_is_carried():
     """Windows of any length give the same probability of a whole text."""
     p = gru.initial(np.zeros(gru.CLASSES + gru.OPEN), np.zeros(gru.WORDS))
