@@ -87,3 +87,18 @@ def test_columns_of_one_side_only(spark):
     for mode in ("auto", "hybrid", "dense_only"):
         df = multiply(a, b, mode=mode)
         assert df.count() == 0 and "InArrow" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_copies_travel_as_arrays(spark, monkeypatch):
+    """Where a column has many cells in a band, copies of them are one row each; nothing is lost, nulls and repeated cells included."""
+    rows = [(r * 100 if r % 9 else None, c, float(r % 5) if r % 7 else None) for r in range(60) for c in range(6) if (r + c) % 3] + [(100, 1, 2.0), (-5, 2, 3.0)]
+    m = spark.createDataFrame(rows, "row long, col long, v double")
+    order = lambda df: sorted((tuple(r) for r in df.collect()), key=repr)
+    want, whole = order(sparse_path.join_aggregate(m, m)), order(sparse_path.rowwise_spgemm(m, m))
+    monkeypatch.setattr(sparse_path, "PLAIN", 0)
+    monkeypatch.setattr(sparse_path, "BAND", 1000)
+    x, y, keys = sparse_path.by_bands(sparse_path.prefixed(m, "a_"), sparse_path.prefixed(m, "b_"))
+    assert keys and all("explode" in df._jdf.queryExecution().toString() for df in (x, y))
+    assert x.columns == ["a_row", "a_col", "a_v", "a_a", "a_b"] and y.columns == ["b_row", "b_col", "b_v", "b_b", "b_a"]
+    assert order(sparse_path.join_aggregate(m, m)) == want and order(sparse_path.rowwise_spgemm(m, m)) == whole
+    assert order(sparse_path.join_aggregate(m, m, hint="merge")) == want == order(sparse_path.join_aggregate(m, m, hint="shuffle_hash"))
