@@ -102,3 +102,27 @@ def test_copies_travel_as_arrays(spark, monkeypatch):
     assert x.columns == ["a_row", "a_col", "a_v", "a_a", "a_b"] and y.columns == ["b_row", "b_col", "b_v", "b_b", "b_a"]
     assert order(sparse_path.join_aggregate(m, m)) == want and order(sparse_path.rowwise_spgemm(m, m)) == whole
     assert order(sparse_path.join_aggregate(m, m, hint="merge")) == want == order(sparse_path.join_aggregate(m, m, hint="shuffle_hash"))
+
+
+def test_groups_of_blocks_bound_copies(spark, monkeypatch):
+    """Thirty-two bands that all meet are copied once a group of the opposite side, not once a band, and no block is lost."""
+    rng = np.random.default_rng(3)
+    x = np.where(rng.random((32, 40)) < 0.5, rng.integers(1, 9, (32, 40)), 0).astype(float)
+    m = spark.createDataFrame([(int(i), int(j), float(x[i, j])) for i, j in zip(*np.nonzero(x), strict=True)], "row long, col long, v double")
+    want = x @ x.T
+    cfg = EngineConfig(band=1, k_c=8)
+    labelled = m.selectExpr("row", "col", "v", "col div 8 as strip", "0 as bucket", "false as slice_odd")
+    packed = dense_path.pack(labelled, 1, 8)
+    assert sum(r["count"] for r in dense_path.blocks(packed, packed).count().collect()) <= 2 * 32 * 4
+    monkeypatch.setattr(dense_path, "HELD", 1)  # bands are unpacked anew
+    monkeypatch.setattr(dense_path, "SPLITS", (5, 2))
+    for way in (dense_path.block_gemm(m, m, cfg), multiply(RelMatrix(m), RelMatrix(m), EngineConfig(band=7, k_c=8), mode="hybrid")):
+        assert cells(way) == {(int(i), int(j)): want[i, j] for i, j in zip(*np.nonzero(want), strict=True)}
+
+
+def test_nothing_is_shuffled_for_columns_that_lie_apart(spark):
+    a = RelMatrix(spark.range(30).selectExpr("id as row", "id % 5 as col", "1.0d as v"))
+    b = RelMatrix(spark.range(30).selectExpr("id as row", "10 + id % 5 as col", "2 as v"))
+    df = multiply(a, b)
+    assert df.collect() == [] and "Exchange" not in df._jdf.queryExecution().optimizedPlan().toString() + df._jdf.queryExecution().executedPlan().toString()
+    assert df.schema == sparse_path.join_aggregate(a.df, b.df).schema
