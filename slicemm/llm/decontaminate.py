@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM_WORDS, Words, documents, ranges, shielded, slices, table
+from .common import ALNUM_WORDS, Words, documents, ranges, shielded, slices, table, trimmed
 
 WINDOW = 10
 BLOCK_CHARS = 8 << 20
@@ -147,7 +147,7 @@ def annotate(df: DataFrame, index: Suffixes, text: str, first_block: bool) -> Da
                 keep = batch.columns if first_block else batch.columns[:-2]
                 yield pa.RecordBatch.from_arrays([*keep, pa.array(words.n, pa.int64()), pa.array(rows, kind)], names=[f.name for f in schema])
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(trimmed(run), schema)
 
 
 def blocks(benchmark: DataFrame, item_id: str, text: str, limit: int):

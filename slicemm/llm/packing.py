@@ -29,12 +29,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE_WORDS, Words, documents, materialise, ranges, slices, small
+from .common import SPACE_WORDS, Words, documents, materialise, ranges, slices, small, trimmed
 
 CAPACITY = 2048
 GROUPS = (96, 192, 384)
 LARGE = 3  # lengths above capacity / LARGE count as large
-CACHE_WORDS = 1_500_000
+CACHE_WORDS = 600_000  # some 35 MB a worker
 SEPARATOR, WORDS_IN_CALL = "<|endoftext|>", 20_000
 
 
@@ -53,7 +53,7 @@ class ChunkTokens:
         self.clear()
 
     def clear(self) -> None:
-        self.keys, self.at, self.size = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.keys, self.at, self.size = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32)
         self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
 
     @classmethod
@@ -102,7 +102,7 @@ class ChunkTokens:
             self.keys, self.at, self.size = (np.insert(x, place, y) for x, y in ((self.keys, unique[new]), (self.at, self.used + np.cumsum(size) - size), (self.size, size)))
             self.used += len(ids)
             slot = np.searchsorted(self.keys, unique)
-        at, size = self.at[slot][inverse], self.size[slot][inverse]
+        at, size = self.at[slot][inverse], self.size[slot][inverse].astype(np.int64)
         begin = np.cumsum(size) - size
         return self.pool[np.arange(int(size.sum())) + np.repeat(at - begin, size)], size
 
@@ -117,7 +117,7 @@ def tokenised_pieces(docs: DataFrame, path: str, capacity: int, doc_id: str = "d
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache, seen, chunk = ChunkTokens.of(path), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
         for whole in batches:
-            for batch in slices(whole, text, 2 << 20):
+            for batch in slices(whole, text, 1 << 20):
                 words = Words(batch.column(batch.schema.get_field_index(text)), SPACE_WORDS)
                 ids, size = cache.ids(words)
                 bound = np.concatenate([[0], np.cumsum(size)])[words.first]
@@ -132,7 +132,7 @@ def tokenised_pieces(docs: DataFrame, path: str, capacity: int, doc_id: str = "d
                     types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32())]
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=False)], names=schema.fieldNames())
 
-    return docs.select(F.col(doc_id).cast("long").alias(doc_id), text).mapInArrow(run, schema)
+    return docs.select(F.col(doc_id).cast("long").alias(doc_id), text).mapInArrow(trimmed(run), schema)
 
 
 # ---------------------------------------------------------------- the plan
@@ -304,7 +304,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
             at = np.searchsorted(key, length * wide + rank, "right") - 1
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(rows[at, 3] + rank - rows[at, 1]), pa.array(rows[at, 4])], names=[f.name for f in schema])
 
-    return ranked.mapInArrow(place, schema).drop("rank")
+    return ranked.mapInArrow(trimmed(place), schema).drop("rank")
 
 
 def pack_documents(docs: DataFrame, path: str, capacity: int = CAPACITY, with_ids: bool = True) -> DataFrame:

@@ -15,6 +15,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import trimmed
+
 BINS = 1 << 16
 
 
@@ -49,7 +51,7 @@ def prefixes(items: DataFrame, node: str, column: str, counts: np.ndarray, perce
     def emit(nodes, item, row, at, size):
         return pa.RecordBatch.from_arrays([pa.array(item), nodes.cast(pa.int64()).take(pa.array(row)), pa.array(size[row].astype(np.int32)), pa.array(at.astype(np.int32))], names=schema.fieldNames())
 
-    return items.select(node, column).mapInArrow(run, schema)
+    return items.select(node, column).mapInArrow(trimmed(run), schema)
 
 
 def first_items(x: np.ndarray, size: np.ndarray, counts: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
